@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import packing, sstable, tokencount
+from . import chat, decontam, packing, sstable, tokencount
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -14,10 +14,15 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op3_pack_hilbert": packing.query,
         "op4_token_counts": tokencount.query,
+        "op6_perspective_rotation": chat.query,
+        "op8_positional_index": decontam.query,
         "op9_sorted_shards": sstable.query,
     }
 
 
 def oracle_sql() -> dict[str, str]:
     """DuckDB SQL where SQL can express a query."""
-    return {}
+    return {
+        "op6_perspective_rotation": chat.ORACLE,
+        "op8_positional_index": decontam.ORACLE,
+    }
