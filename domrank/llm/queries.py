@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, decontam, packing, sstable, tokencount
+from . import chat, decontam, packing, simhash, sstable, tokencount
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -15,6 +15,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op3_pack_hilbert": packing.query,
         "op4_token_counts": tokencount.query,
         "op6_perspective_rotation": chat.query,
+        "op7_segment_popcounts": simhash.query,
         "op8_positional_index": decontam.query,
         "op9_sorted_shards": sstable.query,
     }
