@@ -58,12 +58,8 @@ def _distinct(batches: Iterator[pa.RecordBatch], path: str) -> Iterator[pa.Recor
 def _count(batches: Iterator[pa.RecordBatch], path: str) -> Iterator[pa.RecordBatch]:
     enc = encoder(path, True, 4)
     for b in batches:
-        pieces = b.column(0).to_pylist()
-        tails = [p for p in pieces if not p.startswith(HEAD)]
-        enc.young, enc.old = {}, {}
-        known = enc.know(set(tails))
-        n = [len(enc.whole(p[len(HEAD) :])) // 4 if p.startswith(HEAD) else len(known[p]) // 4 for p in pieces]
-        enc.young, enc.old = {}, {}
+        n = [len(enc.head(p[len(HEAD) :]) if p.startswith(HEAD) else enc.segment(p)) // 4 for p in b.column(0).to_pylist()]
+        enc.memo.clear()  # each comes once
         yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(n, pa.int64())], ["piece", "df", "n"])
 
 

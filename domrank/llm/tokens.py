@@ -3,11 +3,13 @@
 The pre-tokenisers used here never join characters across a single space that ends a white-space
 run, so a text is a concatenation of segments that can be encoded on their own. Texts where that
 does not hold (a space followed by more white space, special strings) go to the library whole.
-Segments repeat far more often than texts; each worker remembers a bounded number of them.
+Segments repeat far more often than texts; each worker remembers a bounded number of them. A new
+segment of Latin letters goes straight to the library's model, which skips its per-call work.
 """
 
 from __future__ import annotations
 
+import json
 import os
 import re
 
@@ -16,11 +18,13 @@ import numpy as np
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 
 #: Entries in each of the two generations of a memo.
-MEMO = 500_000
+MEMO = 300_000
 #: Longer segments are encoded each time.
 LONGEST = 64
 
 _UNEVEN = re.compile(r" \s")
+_WORD = re.compile("([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,]?)")
+_LATIN = re.compile("[\n!-~À-ÖØ-öø-ÿ]+")
 
 
 def public_path(name: str) -> str:
@@ -29,25 +33,67 @@ def public_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def byte_letters() -> dict[int, str]:
+    """The printable stand-in of each byte in byte-level vocabularies: printable Latin-1 stands for
+    itself, the rest follow from U+0100 on."""
+    own = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in set(own)]
+    return {b: chr(b) for b in own} | {b: chr(256 + i) for i, b in enumerate(rest)}
+
+
+class _Memo(dict):
+    """Segments after a space and their ids; what is missing is taken from the old generation or encoded."""
+
+    def __init__(self, encode):
+        self.encode, self.old = encode, {}
+
+    def __missing__(self, segment: str) -> bytes:
+        x = self.old.get(segment)
+        if x is None:
+            x = self.encode(segment)
+        if len(segment) <= LONGEST:
+            self[segment] = x
+        return x
+
+    def next(self, most: int) -> "_Memo":
+        """This memo, or where it is full an empty one that looks here for what it misses."""
+        if len(self) <= most:
+            return self
+        self.old = {}
+        young = _Memo(self.encode)
+        young.old = self
+        return young
+
+
 class SegmentEncoder:
     """Encode texts to little-endian id bytes, equal to ``Tokenizer.encode(add_special_tokens=False)``.
 
     ``keeps_space``: the tokeniser glues a space to the next word (byte-level BPE); otherwise white
-    space only separates. ``width``: bytes per id.
+    space only separates and letters are lower-cased. ``width``: bytes per id.
     """
 
     def __init__(self, path: str, keeps_space: bool, width: int = 4, memo: int = MEMO):
+        import regex
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
         self.tok.no_truncation()
         self.tok.no_padding()
-        self.keeps_space, self.dtype, self.memo = keeps_space, f"<u{width}", memo
+        self.model = self.tok.model
+        self.keeps_space, self.dtype, self.size, self.width = keeps_space, np.dtype(f"<u{width}"), memo, width
         self.special = [t.content for t in self.tok.get_added_tokens_decoder().values()]
         self.marks = sorted({s[:2] for s in self.special})
-        self.young: dict[str, bytes] = {}
-        self.old: dict[str, bytes] = {}
-        self.heads: dict[str, bytes] = {}
+        self.letters = byte_letters()
+        self.glue = self.letters[32] if keeps_space else ""
+        if keeps_space:
+            from domrank import _tokenizer_assets
+
+            self.pieces = regex.compile(_tokenizer_assets.PATTERN).findall
+        else:
+            pre = json.loads(self.tok.to_str())["pre_tokenizer"]["pretokenizers"][0]
+            self.pieces = regex.compile(pre["pattern"]["Regex"]).findall
+        self.memo = _Memo(self.segment)
+        self.heads = _Memo(self.head)
 
     def plain(self, text: str) -> bool:
         """Whether the segments of ``text`` can be encoded on their own."""
@@ -58,58 +104,43 @@ class SegmentEncoder:
     def whole(self, text: str) -> bytes:
         return np.array(self.tok.encode(text, add_special_tokens=False).ids, dtype=self.dtype).tobytes()
 
-    def _fresh(self, missing: list[str]) -> None:
-        """Learn segments that follow a space, most of them by one call on their concatenation."""
-        joined = [s for s in missing if s]
-        if len(joined) < len(missing):
-            self.young[""] = self.whole(" ")
-        for at in range(0, len(joined), 20_000):
-            part = joined[at : at + 20_000]
-            lengths = np.fromiter(map(len, part), dtype=np.int64, count=len(part)) + 1
-            ends = np.cumsum(lengths)
-            e = self.tok.encode(" " + " ".join(part), add_special_tokens=False)
-            ids = np.array(e.ids, dtype=self.dtype)
-            first = np.fromiter((o[0] for o in e.offsets), dtype=np.int64, count=len(ids))
-            at_byte = (np.concatenate([[0], np.searchsorted(first, ends[:-1], "left"), [len(ids)]]) * ids.itemsize).tolist()
-            raw = ids.tobytes()
-            self.young.update(zip(part, [raw[a:b] for a, b in zip(at_byte, at_byte[1:])]))
-
-    def know(self, wanted: set[str]) -> dict[str, bytes]:
-        """A dict that holds every wanted segment."""
-        missing = wanted - self.young.keys()
-        if missing:
-            get = self.old.get
-            found = {s: x for s in missing if (x := get(s)) is not None}
-            self.young.update(found)
-            self._fresh([s for s in missing if s not in found])
-        known = self.young
-        if len(known) > self.memo:
-            self.old, self.young = {k: v for k, v in known.items() if len(k) <= LONGEST}, {}
-        return known
+    def piece(self, piece: str, glue: str = "") -> bytes:
+        """Ids of one pre-token."""
+        if not piece.isascii() or not piece.isalnum():
+            piece = piece.encode().decode("latin-1").translate(self.letters)
+        return b"".join([t.id.to_bytes(self.width, "little") for t in self.model.tokenize(glue + piece)])
+
+    def segment(self, text: str) -> bytes:
+        """Ids of ``text`` after a space."""
+        m = _WORD.fullmatch(text)
+        if m:
+            word, mark = m.groups()
+            if not mark:
+                return self.piece(word if self.keeps_space else word.lower(), self.glue)
+            return self.memo[word] + self.piece(mark)
+        if _LATIN.fullmatch(text):
+            return b"".join(map(self.piece, self.pieces(" " + text if self.keeps_space else text.lower())))
+        return self.whole(" " + text if self.keeps_space else text)
 
     def head(self, text: str) -> bytes:
-        """Ids of the segment at a text's start, which no space precedes."""
-        x = self.heads.get(text)
-        if x is None:
-            x = self.whole(text)
-            if len(text) <= LONGEST:
-                if len(self.heads) >= self.memo // 8:
-                    self.heads.clear()
-                self.heads[text] = x
-        return x
+        """Ids of ``text`` where no space precedes."""
+        if not text:
+            return b""
+        if _LATIN.fullmatch(text):
+            return b"".join(map(self.piece, self.pieces(text if self.keeps_space else text.lower())))
+        return self.whole(text)
+
+    def ids(self, text: str) -> bytes:
+        if not self.plain(text):
+            return self.whole(text)
+        parts = iter(text.split(" "))
+        return self.heads[next(parts)] + b"".join(map(self.memo.__getitem__, parts))
 
     def encode_batch(self, texts: list[str]) -> list[bytes]:
         """Id bytes of each text."""
-        parts = [t.split(" ") if self.plain(t) else None for t in texts]
-        known = self.know(set().union(*[p for p in parts if p is not None]))
-        get = known.__getitem__
-        out = []
-        for t, p in zip(texts, parts):
-            if p is None:
-                out.append(self.whole(t))
-            else:
-                it = iter(p)
-                out.append(self.head(next(it)) + b"".join(map(get, it)))
+        out = [self.ids(t) for t in texts]
+        self.memo = self.memo.next(self.size)
+        self.heads = self.heads.next(self.size // 8)
         return out
 
 
