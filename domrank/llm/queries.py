@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, decontam, packing, simhash, sstable, tokencount
+from . import chat, decontam, packing, pii, simhash, sstable, tokencount
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -18,6 +18,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op7_segment_popcounts": simhash.query,
         "op8_positional_index": decontam.query,
         "op9_sorted_shards": sstable.query,
+        "op10_personal_data": pii.query,
     }
 
 
