@@ -6,14 +6,16 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, decontam, packing, pii, simhash, sstable, tokencount
+from . import chat, decontam, packing, pii, quality, simhash, sstable, tokencount, toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     """opN_<name>: each operator over its whole table."""
     return {
+        "op2_toxic_neighbours": toxicity.query,
         "op3_pack_hilbert": packing.query,
         "op4_token_counts": tokencount.query,
+        "op5_quality_trees": quality.query,
         "op6_perspective_rotation": chat.query,
         "op7_segment_popcounts": simhash.query,
         "op8_positional_index": decontam.query,
