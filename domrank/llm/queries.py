@@ -6,12 +6,13 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, decontam, packing, pii, quality, simhash, sstable, tokencount, toxicity
+from . import ann, chat, decontam, packing, pii, quality, simhash, sstable, tokencount, toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     """opN_<name>: each operator over its whole table."""
     return {
+        "op1_pruned_graph": ann.query,
         "op2_toxic_neighbours": toxicity.query,
         "op3_pack_hilbert": packing.query,
         "op4_token_counts": tokencount.query,
