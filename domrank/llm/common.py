@@ -18,6 +18,9 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
 PACKAGE = Path(__file__).resolve().parents[1]
+#: Rows of an Arrow batch: whole texts make the default of 10,000 rows several tens of MB, held by
+#: the executor and the worker at once.
+ARROW_ROWS = 2000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -26,8 +29,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def ship(spark: SparkSession) -> None:
-    """Make this package importable in Python workers, whatever their working folder is."""
+    """Make this package importable in Python workers, whatever their working folder is, and keep
+    their Arrow batches small."""
     sc = spark.sparkContext
+    rows = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(rows, "10000")) <= ARROW_ROWS:
+        spark.conf.set(rows, ARROW_ROWS)
     if getattr(sc, "_domrank_shipped", False):
         return
     buf = io.BytesIO()

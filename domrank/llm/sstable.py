@@ -32,7 +32,7 @@ from .tokens import encoder, public_path
 
 MAGIC = b"DRSST\x00\x00\x01"
 BLOCK_BYTES = 32 << 10
-SHARD_BYTES = 32 << 20
+SHARD_BYTES = 16 << 20
 BLOOM_BITS, BLOOM_HASHES = 10, 7
 FOOTER = struct.Struct("<QQQQQQQIB3x8s")
 
@@ -103,14 +103,14 @@ class ShardWriter:
     def size(self) -> int:
         return len(self.out) + len(self.block)
 
-    def finish(self) -> bytes:
+    def finish(self) -> bytearray:
         self._flush()
         at_index = len(self.out)
         for key, at, size, crc in self.index:
             self.out += struct.pack("<B", len(key)) + key + struct.pack("<QII", at, size, crc)
         at_bloom = len(self.out)
         docs = set(self.keys)
-        bits = max(64, BLOOM_BITS * len(docs) + 7 & ~7)
+        bits = max(64, (BLOOM_BITS * len(docs) + 7) // 8 * 8)
         bloom = np.zeros(bits // 8, np.uint8)
         for k in docs:
             for p in _probes(k, bits):
@@ -118,7 +118,7 @@ class ShardWriter:
         self.out += bloom.tobytes()
         crc = zlib.crc32(memoryview(self.out)[at_index:])
         self.out += FOOTER.pack(at_index, at_bloom - at_index, len(self.index), at_bloom, bits, self.n, self.tokens, crc, self.width, MAGIC)
-        return bytes(self.out)
+        return self.out
 
 
 class ShardReader:
@@ -228,11 +228,12 @@ def _read(batches: Iterable[pa.RecordBatch], folder: str) -> Iterator[pa.RecordB
             yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (docs, starts, counts, crcs)], ["doc_id", "start", "n_tokens", "ids_crc32"])
 
 
-def write_shards(docs: DataFrame, folder: str | None = None, tokenizer: str | None = None, end_id: int = 2, keeps_space: bool = True, width: int = 4) -> DataFrame:
+def write_shards(docs: DataFrame, folder: str | None = None, tokenizer: str | None = None, end_id: int = 2, keeps_space: bool = True, width: int = 2) -> DataFrame:
     """Encode ``docs(doc_id, text)`` and write shards; the manifest (part, no, file, n_docs, n_ids, folder, base).
 
     ``base`` is the number of ids in all shards before. The order is range-partitioned by
     identifier and text hash, so one identifier with many rows spreads over partitions too.
+    ``width`` is the bytes stored per id; the vocabulary must fit it.
     """
     spark = docs.sparkSession
     folder = folder or common.workdir(spark, "sstable")
