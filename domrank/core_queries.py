@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 from functools import partial
 
@@ -10,6 +11,7 @@ from pyspark.sql import functions as F
 
 from . import workloads as W
 from .functions import geometry
+from .functions.hashing import uniform_sql
 from .operators import bounds as B
 from .operators import contrast, exact, grouping, metrics, sketch
 from .plans import approx, search
@@ -94,7 +96,7 @@ def _sensor(spark, sf_dir, **how):
     return W.index_of(spark, sf_dir, "sensor_uniform", lambda: datagen.family(spark, sf_dir, "sensor_uniform"), **how)
 
 
-def _sensor_queries(spark, sf_dir, n=4):
+def _sensor_queries(spark, sf_dir, n=2):
     return search.materialize(datagen.query_points(datagen.centers(spark, sf_dir, "sensor_uniform"), n), "queries")
 
 
@@ -169,6 +171,24 @@ def contrast_scores(s, d) -> DataFrame:
     return exact.scores(_small_points(s, d), _q(s))
 
 
+def sensor_sql(n_queries: int, k: int, rmax: float = 3.0, n: int = 6) -> str:
+    """The sensor family with uniform radii, its query points and its top k in DuckDB SQL."""
+    raw = ("value", "CAST(json_extract(props, '$.k') AS DOUBLE)", "CAST(hour(ts) * 3600 + minute(ts) * 60 + second(ts) AS DOUBLE)")
+    dims = range(1, 4)
+    u = uniform_sql
+    normal = lambda i: f"sqrt(-2 * ln(greatest({u('key', f'g{i}')}, 1e-12))) * cos({2 * math.pi!r} * {u('key', f'h{i}')})"
+    return f"""WITH raw AS (SELECT CAST(event_id AS VARCHAR) AS ck, {', '.join(f'{x} AS r{i}' for i, x in enumerate(raw, 1))} FROM events),
+lim AS (SELECT {', '.join(f'min(r{i}) AS mn{i}, max(r{i}) AS mx{i}' for i in dims)} FROM raw),
+cent AS (SELECT ck, {', '.join(f'(r{i} - mn{i}) / (mx{i} - mn{i}) * 100 AS a{i}' for i in dims)} FROM raw, lim),
+q AS (SELECT row_number() OVER (ORDER BY h, ck) - 1 AS query_id, a1 AS q1, a2 AS q2, a3 AS q3 FROM (SELECT *, CAST('0x' || substr(md5(ck || ':query'), 1, 8) AS BIGINT) AS h FROM cent ORDER BY h, ck LIMIT {n_queries})),
+keyed AS (SELECT ck, a1, a2, a3, ck || '/' || CAST(i AS VARCHAR) AS key, {rmax!r}::DOUBLE * {u('ck', 'r')} AS radius FROM cent, range(1, {n + 1}) AS r(i)),
+g AS (SELECT *, {', '.join(f'{normal(i)} AS g{i}' for i in dims)}, radius * power({u('key', 'u')}, 1.0::DOUBLE / 3) AS len FROM keyed),
+y AS (SELECT query_id, ck AS object_id, {', '.join(f'abs(a{i} + len * g{i} / sqrt(g1 * g1 + g2 * g2 + g3 * g3) - q{i}) AS y{i}' for i in dims)} FROM g, q),
+pairs AS (SELECT t.query_id, t.object_id, count(*) / {float(n * n)!r}::DOUBLE AS s FROM y t JOIN y s ON t.query_id = s.query_id AND t.object_id <> s.object_id AND {W.dominance_sql(3)} GROUP BY 1, 2),
+scored AS (SELECT o.query_id, o.object_id, round(coalesce(s, 0), 6) AS score FROM (SELECT DISTINCT query_id, object_id FROM y) o LEFT JOIN pairs USING (query_id, object_id))
+SELECT * FROM (SELECT CAST(query_id AS INTEGER) AS query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, object_id) AS INTEGER) AS rank, object_id, score FROM scored) WHERE rank <= {k}"""
+
+
 def oracle_sql() -> dict[str, str]:
     out = {n: W.topk_sql(W.instances_sql(m), len(m.attrs), W.values_sql([m.q]), m.k) for n, m in W.MAPPINGS.items()}
     users, brands = W.instances_sql(W.MAPPINGS["edt_users_d2"]), W.MAPPINGS["edt_brands_d2"]
@@ -203,7 +223,10 @@ SELECT query_id, object_id, round(sum(agg), 6) AS cur_agg, round(sum(agg * lb),
     cells = f"""WITH inst AS ({users}), k AS (SELECT 1 AS dim, CAST(floor(a1 / 50) AS INTEGER) AS bin, CAST(object_id AS VARCHAR) || ':' || format('{{:,.3f}}', a1) || ':' || format('{{:,.3f}}', a2) AS key, p FROM inst),
 r AS (SELECT dim, bin, 0 AS hash_no, CAST(least(10, CASE WHEN {h} = 0 THEN 33 ELSE 33 - length(bin({h})) END) AS INTEGER) AS cell, p FROM k)"""
     sums = "round(coalesce(sum(CASE WHEN p < 1 THEN ln(1 - p) END), 0), 6) AS log_survive, count(*) FILTER (p >= 1) AS n_certain FROM r GROUP BY ALL"
+    out |= {name: sensor_sql(2, 10) for name in ("sensor_scan_topk", "sensor_descent_topk", "sensor_grid_topk")}
     out |= {
+        "pyramid_mass": "SELECT CAST(level AS INTEGER) AS level, round(CAST(count(*) AS DOUBLE), 6) AS mass, CAST(sum(least(3, n)) AS BIGINT) AS n_groups FROM (SELECT user_id, count(*) AS n FROM events GROUP BY 1), range(7) AS r(level) GROUP BY 1",
+        "inverse_slabs": "WITH inst AS (SELECT * FROM (VALUES " + ", ".join(f"('{o}', {n}, {a}::DOUBLE, {b}::DOUBLE)" for o, n, a, b, _ in TABLE1) + f") AS t(object_id, inst_no, a1, a2)) SELECT query_id, object_id, inst_no, CAST(dim AS INTEGER) AS dim, CASE dim WHEN 1 THEN q1 - abs(a1 - q1) ELSE q2 - abs(a2 - q2) END AS lo, CASE dim WHEN 1 THEN q1 + abs(a1 - q1) ELSE q2 + abs(a2 - q2) END AS hi FROM inst, {W.values_sql(TABLE1_Q)}, range(1, 3) AS d(dim)",
         "edt_batch_queries": batch,
         "edt_ties_all": W.scores_sql(pts, 2, W.values_sql(BATCH[:1])) + " SELECT * FROM (SELECT query_id, CAST(rank() OVER (PARTITION BY query_id ORDER BY round(score, 6) DESC) AS INTEGER) AS rank, object_id, round(score, 6) AS score FROM scored) WHERE rank <= 10",
         "edt_static": f"WITH y AS ({static}), c AS (SELECT t.object_id, CAST(count(s.object_id) AS DOUBLE) AS score FROM y t LEFT JOIN y s ON t.object_id <> s.object_id AND {W.dominance_sql(2)} GROUP BY 1) SELECT * FROM (SELECT 0 AS query_id, CAST(row_number() OVER (ORDER BY score DESC, object_id) AS INTEGER) AS rank, object_id, score FROM c) WHERE rank <= 10",

@@ -2,11 +2,41 @@
 
 from __future__ import annotations
 
+import atexit
+import io
+import os
+import shutil
 import tempfile
 import uuid
+import zipfile
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
+PACKAGE = Path(__file__).resolve().parents[1]
+
+
+def ship(spark: SparkSession) -> None:
+    """Make this package importable in Python workers, whatever their working folder is."""
+    sc = spark.sparkContext
+    if getattr(sc, "_domrank_shipped", False):
+        return
+    buf = io.BytesIO()
+    with zipfile.ZipFile(buf, "w", zipfile.ZIP_DEFLATED) as z:
+        for f in sorted(PACKAGE.rglob("*.py")):
+            z.write(f, f"{PACKAGE.name}/{f.relative_to(PACKAGE)}")
+    path = os.path.join(own_folder("domrank_code_"), "domrank_pkg.zip")
+    Path(path).write_bytes(buf.getvalue())
+    sc.addPyFile(path)
+    sc._domrank_shipped = True
+
+
+def own_folder(prefix: str) -> str:
+    """A folder of this process alone, removed at its end."""
+    path = tempfile.mkdtemp(prefix=prefix)
+    atexit.register(shutil.rmtree, path, ignore_errors=True)
+    return path
+
 
 def shared_folder(spark: SparkSession) -> str:
     """The folder ``spark.checkpoint.dir`` names; a local one only where that is unset."""
@@ -14,7 +44,7 @@ def shared_folder(spark: SparkSession) -> str:
     if not base:
         base = getattr(spark, "_domrank_tables", None)
         if not base:
-            base = spark._domrank_tables = "file://" + tempfile.mkdtemp(prefix="domrank_tables_")
+            base = spark._domrank_tables = "file://" + own_folder("domrank_tables_")
     return base.rstrip("/")
 
 
