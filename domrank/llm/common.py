@@ -5,19 +5,15 @@ Nothing outside this subpackage imports it.
 
 from __future__ import annotations
 
-import io
-import os
-import tempfile
 import uuid
-import zipfile
 from collections.abc import Callable, Iterator
-from pathlib import Path
 
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
-PACKAGE = Path(__file__).resolve().parents[1]
+from ..plans import storage
+
 #: Rows of an Arrow batch: whole texts make the default of 10,000 rows several tens of MB, held by
 #: the executor and the worker at once.
 ARROW_ROWS = 2000
@@ -31,20 +27,10 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def ship(spark: SparkSession) -> None:
     """Make this package importable in Python workers, whatever their working folder is, and keep
     their Arrow batches small."""
-    sc = spark.sparkContext
     rows = "spark.sql.execution.arrow.maxRecordsPerBatch"
     if not 0 < int(spark.conf.get(rows, "10000")) <= ARROW_ROWS:
         spark.conf.set(rows, ARROW_ROWS)
-    if getattr(sc, "_domrank_shipped", False):
-        return
-    buf = io.BytesIO()
-    with zipfile.ZipFile(buf, "w", zipfile.ZIP_DEFLATED) as z:
-        for f in sorted(PACKAGE.rglob("*.py")):
-            z.write(f, f"{PACKAGE.name}/{f.relative_to(PACKAGE)}")
-    path = os.path.join(tempfile.mkdtemp(prefix="domrank"), "domrank_pkg.zip")
-    Path(path).write_bytes(buf.getvalue())
-    sc.addPyFile(path)
-    sc._domrank_shipped = True
+    storage.ship(spark)
 
 
 def workdir(spark: SparkSession, what: str) -> str:
@@ -52,13 +38,7 @@ def workdir(spark: SparkSession, what: str) -> str:
 
     Only where that setting is absent (tests, local mode) a local folder is used.
     """
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        base = getattr(spark, "_domrank_workdir", None)
-        if not base:
-            base = "file://" + tempfile.mkdtemp(prefix="domrank_work_")
-            spark._domrank_workdir = base
-    return f"{base.rstrip('/')}/{what}-{uuid.uuid4().hex[:12]}"
+    return f"{storage.shared_folder(spark)}/{what}-{uuid.uuid4().hex[:12]}"
 
 
 def materialize(df: DataFrame, what: str, partition_by: str | None = None) -> DataFrame:
