@@ -73,7 +73,7 @@ class Index:
         pad = -n % BLOCK
         w = np.pad(self.weights, ((0, 0), (0, pad))) if pad else self.weights
         self.weights = w
-        self.maxima = w.reshape(len(w), -1, BLOCK).max(axis=2)
+        self.maxima = w.reshape(len(w), w.shape[1] // BLOCK, BLOCK).max(axis=2)
         self.heads = {k: {t[1:] for t in self.term if t[:1] == b"^" and len(t) == k + 1} for k in STEMS}
         return self
 
