@@ -7,8 +7,6 @@ refinement of the objects whose upper bound reaches the k-th largest lower bound
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -87,20 +85,21 @@ def descend(index: Index, queries: DataFrame, k: int, trace: list | None = None,
     own = index.cells(level).select("cell", "whole_objects", *[f"{n}{i}" for i in range(1, d + 1) for n in ("lo", "hi")])
     start = B.anchored(own, queries, d).withColumn("fix", F.lit(0.0)).repartition("query_id", "cell")
     pairs = start.join(F.broadcast(B.targets(index.cells(level), d)), may_dominate(d), "left")
-    best = None
+    best: dict = {}
     while True:
         pairs = materialize(pairs.select("query_id", "cell", "whole_objects", "fix", "target", "mass", F.coalesce(must_dominate(d), F.lit(False)).alias("whole")), "frontier")
         cand = pairs.groupBy("query_id", "cell", "whole_objects", "fix").agg(F.coalesce(F.sum(F.when(F.col("whole"), F.col("mass"))), F.lit(0.0)).alias("sure"), F.coalesce(F.sum("mass"), F.lit(0.0)).alias("all"))
         cand = materialize(cand.select("query_id", "cell", "whole_objects", (F.col("fix") + F.col("sure")).alias("lb"), (F.col("fix") + F.col("all")).alias("ub")), "cells")
-        found = _cell_threshold(cand, k)
-        best = materialize(found if best is None else best.unionByName(found).groupBy("query_id").agg(F.max("thr").alias("thr")), "threshold")
-        live = materialize(B.prune(cand, best).select("query_id", "cell", F.col("lb").alias("fix")), "live")
-        cut = pairs.where(F.col("target").isNotNull() & ~F.col("whole")).join(live.select("query_id", "cell"), ["query_id", "cell"], "left_semi").select("query_id", "cell", "target")
+        for r in _cell_threshold(cand, k).collect():  # a row per query of the batch
+            best[r.query_id] = max(r.thr, best.get(r.query_id, 0.0))
+        thr = cand.sparkSession.createDataFrame([*best.items()], f"query_id {cand.schema['query_id'].dataType.simpleString()}, thr double")
+        live = B.prune(cand, thr).select("query_id", "cell", F.col("lb").alias("fix"))
+        cut = pairs.where(F.col("target").isNotNull() & ~F.col("whole")).join(F.broadcast(live.select("query_id", "cell")), ["query_id", "cell"], "left_semi").select("query_id", "cell", "target")
         n_live, n_cut = live.count(), cut.count()
         if trace is not None:
             trace.append({"step": f"level {level}", "reads": pairs.count(), "live": n_live, "cut": n_cut})
         if level == index.levels or not n_cut or n_cut << (2 * d) > max_frontier:
-            return level, live, cut, best
+            return level, live, cut, thr
         level += 1
         below = index.cells(level)
         kids = below.select(F.col("cell").alias("kid"), "parent_cell", "whole_objects", *[f"{n}{i}" for i in range(1, d + 1) for n in ("lo", "hi")])
@@ -129,6 +128,8 @@ def descent_bounds(index: Index, queries: DataFrame, k: int, trace: list | None
     near = B.targets(index.cells(level), d)
     reach = cut.select(F.col("query_id").alias("query_c"), F.col("cell").alias("cell_c"), "target").join(F.broadcast(near), "target")
     pairs = mine.join(reach, (F.col("query_id") == F.col("query_c")) & (F.col("at") == F.col("cell_c")) & may_dominate(d), "left")
+    if trace is not None:
+        trace.append({"step": "groups", "reads": pairs.count()})
     g = pairs.groupBy("query_id", "object_id", "group_no", "agg", "fix").agg(F.coalesce(F.sum(F.when(must_dominate(d), F.col("mass"))), F.lit(0.0)).alias("sure"), F.coalesce(F.sum("mass"), F.lit(0.0)).alias("all"))
     g = g.select("query_id", "object_id", "group_no", "agg", (F.col("fix") + F.col("sure")).alias("lb"), (F.col("fix") + F.col("all")).alias("ub"))
     seen = B.object_bounds(g).join(F.broadcast(best), "query_id", "left")
