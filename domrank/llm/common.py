@@ -41,13 +41,12 @@ def workdir(spark: SparkSession, what: str) -> str:
     return f"{storage.shared_folder(spark)}/{what}-{uuid.uuid4().hex[:12]}"
 
 
-def materialize(df: DataFrame, what: str, partition_by: str | None = None) -> DataFrame:
+def materialize(df: DataFrame, what: str, small: bool = False) -> DataFrame:
     """Write ``df`` as Parquet into shared storage and read it back: lineage is cut and the files
-    outlive any executor."""
+    outlive any executor. ``small`` relations are rebalanced into few files first."""
     spark = df.sparkSession
     path = workdir(spark, what)
-    w = df.write.mode("overwrite").option("compression", "zstd")
-    (w.partitionBy(partition_by) if partition_by else w).parquet(path)
+    (df.hint("rebalance") if small else df).write.mode("overwrite").option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 

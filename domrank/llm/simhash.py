@@ -232,7 +232,7 @@ def links(fps: DataFrame, radius: int = RADIUS, chunk: int = CHUNK, blocks: int
     chosen = masks(blocks or blocks_for(fps.count(), radius), radius)
     cells = common.arrow_map(fps, partial(_cells, chosen=chosen), "cell long, fp long")
     by_cell = cells.repartition("cell").sortWithinPartitions("cell")
-    found = common.materialize(common.arrow_map(by_cell, partial(_links, radius=radius, chunk=chunk), "a long, b long, cell long, chunk int"), "simhash-links")
+    found = common.materialize(common.arrow_map(by_cell, partial(_links, radius=radius, chunk=chunk), "a long, b long, cell long, chunk int"), "simhash-links", small=True)
     out = found.where("b is not null").select("a", "b")
     split = found.where("b is null").select("cell", "chunk", F.col("a").alias("fp"))
     if split.head(1):
@@ -269,13 +269,13 @@ def classes(edges: DataFrame) -> DataFrame:
 def near_duplicates(docs: DataFrame, radius: int = RADIUS, shingle: int = SHINGLE, keep: tuple[str, ...] = (), chunk: int = CHUNK) -> DataFrame:
     """doc_id, fingerprint (hex), component_id, root (smallest fingerprint of the class) and the kept
     columns for each row of ``docs``."""
-    rows = common.materialize(fingerprints(docs.withColumn("doc_id", F.col("doc_id").cast("long")), shingle, ("doc_id", *keep)), "simhash")
+    rows = common.materialize(fingerprints(docs.withColumn("doc_id", F.col("doc_id").cast("long")), shingle, ("doc_id", *keep)), "simhash", small=True)
     distinct = rows.groupBy("fp").agg(F.min("doc_id").alias("low"))
     found = classes(links(distinct.select("fp"), radius, chunk))
     few = found.count() <= BROADCAST_ROWS
     known = distinct.join(F.broadcast(found) if few else found, "fp", "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
     lows = known.groupBy("root").agg(F.min("low").alias("component_id"))
-    member = known.join(lows, "root").select("fp", "root", "component_id")
+    member = common.materialize(known.join(lows, "root").select("fp", "root", "component_id"), "simhash-members")  # a side of its own: a hot fingerprint's rows can be split
     return rows.join(member, "fp").select("doc_id", *keep, F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id", "root")
 
 

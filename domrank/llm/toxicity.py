@@ -181,7 +181,7 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS) -> Index:
     """The index of labelled examples outside the held-out fold."""
     spark = docs.sparkSession
     chosen = training_labels(labels, "toxic", FOLDS, HELD, rows)
-    sample = common.materialize(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id"), "toxicity-examples").select("text", "label", "doc_id")
+    sample = common.materialize(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id"), "toxicity-examples", small=True).select("text", "label", "doc_id")
     totals = {r.label: r["n"] for r in sample.groupBy("label").agg(F.count("*").alias("n")).collect()}  # two rows
     toxic, clean = totals.get(1, 0), totals.get(0, 0)
     prior = (toxic + 0.5) / (toxic + clean + 1)
