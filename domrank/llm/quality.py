@@ -76,11 +76,11 @@ def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([b.column(1), pa.array(x, pa.list_(pa.float64()))], ["label", "x"])
 
 
-def _scores(batches: Iterator[pa.RecordBatch], at: int, model) -> Iterator[pa.RecordBatch]:
+def _scores(batches: Iterator[pa.RecordBatch], at: int, model, names: list[str]) -> Iterator[pa.RecordBatch]:
     forest = model.value
     for b in common.slices(batches, "text"):
         x = np.array([statistics(t) for t in b.column(at).to_pylist()], float).reshape(b.num_rows, len(FEATURES))
-        yield b.append_column("score", pa.array(forest.probability(x)))
+        yield pa.RecordBatch.from_arrays([*b.columns, pa.array(forest.probability(x))], names)
 
 
 def training_labels(labels: DataFrame, column: str, folds: int, held: int, rows: int) -> DataFrame:
@@ -101,11 +101,11 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS, column: str
     return gbdt.fit(x[order], y[order])
 
 
-def scored(docs: DataFrame, forest: gbdt.Forest) -> DataFrame:
-    """``docs`` with a ``score`` from 0 to 1 for its whole ``text``."""
+def scored(docs: DataFrame, forest: gbdt.Forest, name: str = "score") -> DataFrame:
+    """``docs`` with a score from 0 to 1 for its whole ``text`` in a column of that name."""
     model = docs.sparkSession.sparkContext.broadcast(forest)
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
-    return common.arrow_map(docs, partial(_scores, at=docs.columns.index("text"), model=model), f"{schema}, score double")
+    return common.arrow_map(docs, partial(_scores, at=docs.columns.index("text"), model=model, names=[*docs.columns, name]), f"{schema}, `{name}` double")
 
 
 def classify(docs: DataFrame, labels: DataFrame) -> DataFrame:
