@@ -13,7 +13,7 @@ from . import workloads as W
 from .functions import geometry
 from .functions.hashing import uniform_sql
 from .operators import bounds as B
-from .operators import contrast, exact, grouping, metrics, sketch
+from .operators import contrast, exact, grouping, metrics, model, sketch
 from .plans import approx, search
 from .sources import datagen
 
@@ -22,13 +22,13 @@ BATCH = [(35.0, 50.0), (10.0, 20.0), (90.0, 75.0)]
 FUZZY = [(30.0, 45.0), (35.0, 50.0), (42.0, 53.0)]
 FUZZY_P = [(0, 0.25), (0, 0.5), (0, 0.25)]
 #: The three objects of the worked example and its two query points.
-TABLE1 = [("u", 1, 6.0, 2.0, 1.0), ("v", 1, 6.0, 4.0, 0.3), ("v", 2, 4.0, 3.0, 0.7), ("w", 1, 3.0, 3.0, 0.5), ("w", 2, 2.0, 2.0, 0.5)]
-TABLE1_Q = [(0.0, 0.0), (7.0, 5.0)]
-TABLE1_SQL = "SELECT * FROM (VALUES " + ", ".join(f"('{o}', {a}::DOUBLE, {b}::DOUBLE, {p}::DOUBLE)" for o, _, a, b, p in TABLE1) + ") AS t(object_id, a1, a2, p)"
+TRIO = [("u", 1, 6.0, 2.0, 1.0), ("v", 1, 6.0, 4.0, 0.3), ("v", 2, 4.0, 3.0, 0.7), ("w", 1, 3.0, 3.0, 0.5), ("w", 2, 2.0, 2.0, 0.5)]
+TRIO_Q = [(0.0, 0.0), (7.0, 5.0)]
+TRIO_SQL = "SELECT * FROM (VALUES " + ", ".join(f"('{o}', {a}::DOUBLE, {b}::DOUBLE, {p}::DOUBLE)" for o, _, a, b, p in TRIO) + ") AS t(object_id, a1, a2, p)"
 
 
-def table1(spark: SparkSession) -> DataFrame:
-    return spark.createDataFrame(TABLE1, "object_id string, inst_no int, a1 double, a2 double, p double")
+def trio(spark: SparkSession) -> DataFrame:
+    return spark.createDataFrame(TRIO, "object_id string, inst_no int, a1 double, a2 double, p double")
 
 
 def _edt(name: str, spark, sf_dir) -> DataFrame:
@@ -105,6 +105,23 @@ def _recall(spark, sf_dir):
     return metrics.recall(approx.topk_sketch(ix, q, 10), search.topk_descent(ix, q, 10))
 
 
+def _additivity(spark, sf_dir):
+    """Objects whose group scores do not add up to their score (none)."""
+    m = W.MAPPINGS["edt_brands_d2"]
+    q = W.query_frame(spark, [m.q])
+    g = _grouped(spark, sf_dir)
+    mass = exact.instance_region_sums(g.drop("group_no"), q).join(g.select("object_id", "inst_no", "group_no"), ["object_id", "inst_no"])
+    by_group = mass.groupBy("object_id", "group_no").agg(F.sum(F.col("p") * F.col("mass")).alias("s")).groupBy("object_id").agg(F.sum("s").alias("s"))
+    return by_group.join(exact.scores(g.drop("group_no"), q), "object_id").where(F.abs(F.col("s") - F.col("score")) > 1e-9).select("object_id")
+
+
+def _unions(spark, sf_dir):
+    """Mass in a union of three slabs by each union of sketches, and exactly."""
+    groups = _sensor(spark, sf_dir).groups
+    rows = [(v, approx.union_estimate(groups, 3, [(20.0, 40.0), (30.0, 45.0), (50.0, 60.0)], v)) for v in ("merge", "hll_world", "theta_world", "grid")]
+    return spark.createDataFrame(rows, "variant string, mass double")
+
+
 def _sketch_rows(spark, sf_dir):
     rows = _users(spark, sf_dir).withColumn("dim", F.lit(1)).withColumn("bin", F.floor(F.col("a1") / 50).cast("int"))
     return sketch.build(rows, F.concat_ws(":", "object_id", F.format_number("a1", 3), F.format_number("a2", 3)), F.col("p"), ["dim", "bin"], 10, 1, "md5")
@@ -125,12 +142,12 @@ def queries() -> dict[str, Query]:
         "edt_batch_queries": lambda s, d: exact.nested_loop_topk(_users(s, d), _q(s, BATCH), 5),
         "edt_ties_all": lambda s, d: exact.select_topk(contrast_scores(s, d), 10, "all"),
         "edt_static": lambda s, d: contrast.certain_topk(_static(s, d), 10),
-        "worlds_table1": lambda s, d: _six(exact.score_by_worlds(table1(s), _q(s, TABLE1_Q)), "score"),
-        "rewritten_table1": lambda s, d: _six(exact.scores(table1(s), _q(s, TABLE1_Q)), "score"),
+        "worlds_table1": lambda s, d: _six(exact.score_by_worlds(trio(s), _q(s, TRIO_Q)), "score"),
+        "rewritten_trio": lambda s, d: _six(exact.scores(trio(s), _q(s, TRIO_Q)), "score"),
         "pair_probability": _pairs,
-        "instance_region_sums": lambda s, d: _six(exact.instance_region_sums(table1(s), _q(s, TABLE1_Q)), "mass"),
-        "mirror_corners": lambda s, d: table1(s).crossJoin(_q(s, TABLE1_Q)).select("query_id", "object_id", F.posexplode(geometry.mirror_corners(2)).alias("side", "c")).select("query_id", "object_id", "side", F.col("c")[0].alias("x"), F.col("c")[1].alias("y")),
-        "inverse_slabs": lambda s, d: geometry.to_query_space(table1(s), _q(s, TABLE1_Q), 2).join(_q(s, TABLE1_Q), "query_id").select("query_id", "object_id", "inst_no", F.inline(geometry.slabs(2))),
+        "instance_region_sums": lambda s, d: _six(exact.instance_region_sums(trio(s), _q(s, TRIO_Q)), "mass"),
+        "mirror_corners": lambda s, d: trio(s).crossJoin(_q(s, TRIO_Q)).select("query_id", "object_id", F.posexplode(geometry.mirror_corners(2)).alias("side", "c")).select("query_id", "object_id", "side", F.col("c")[0].alias("x"), F.col("c")[1].alias("y")),
+        "inverse_slabs": lambda s, d: geometry.to_query_space(trio(s), _q(s, TRIO_Q), 2).join(_q(s, TRIO_Q), "query_id").select("query_id", "object_id", "inst_no", F.inline(geometry.slabs(2))),
         "nesting_violations": lambda s, d: geometry.check_nesting(_grouped(s, d), grouping.boxes(_grouped(s, d)), W.query_frame(s, [W.MAPPINGS["edt_brands_d2"].q]), 2).select("object_id"),
         "groups_boxes": lambda s, d: _six(grouping.boxes(_grouped(s, d)), "agg"),
         "groups_space": lambda s, d: _six(grouping.boxes(grouping.make_groups(W.instances(s, d, W.MAPPINGS["edt_brands_d2"]), 4, "space")), "agg"),
@@ -157,6 +174,12 @@ def queries() -> dict[str, Query]:
         "sensor_grid_topk": lambda s, d: search.topk_grid(_sensor(s, d), _sensor_queries(s, d), 10),
         "recall": _recall,
         "answers_lost": lambda s, d: search.survivors_check(exact.nested_loop_topk(_users(s, d), _q(s), 5), B.prune(b := search.scan_bounds(W.mapped_index(s, d, "edt_users_d2"), _q(s)), B.threshold(b, 5))).select("query_id", "object_id"),
+        "validate_objects": lambda s, d: model.validate(_users(s, d)).select("object_id"),
+        "pruning_ratio": lambda s, d: metrics.pruning(b := search.scan_bounds(W.mapped_index(s, d, "edt_users_d2"), _q(s)), B.prune(b, B.threshold(b, 5))),
+        "interval_width": lambda s, d: metrics.interval_width(_bounds(s, d, 1, "instances")).select("query_id", "mean_width"),
+        "group_additivity": _additivity,
+        "union_variants": _unions,
+        "index_size": lambda s, d: s.createDataFrame([(k, int(v)) for k, v in metrics.index_size(W.mapped_index(s, d, "edt_users_d2")).items()], "what string, n long"),
         "prob_skyline": lambda s, d: _six(contrast.prob_skyline(W.instances(s, d, W.MAPPINGS["edt_brands_d2"]), W.query_frame(s, [(25.0, 950.0)]), 1e-4), "prob"),
         "skyline_dynamic": lambda s, d: contrast.skyline(_small_points(s, d), _q(s)),
         "skyline_static": lambda s, d: contrast.skyline(_static(s, d)).select("object_id"),
@@ -193,7 +216,7 @@ def oracle_sql() -> dict[str, str]:
     out = {n: W.topk_sql(W.instances_sql(m), len(m.attrs), W.values_sql([m.q]), m.k) for n, m in W.MAPPINGS.items()}
     users, brands = W.instances_sql(W.MAPPINGS["edt_users_d2"]), W.MAPPINGS["edt_brands_d2"]
     batch = W.topk_sql(users, 2, W.values_sql(BATCH), 5)
-    t1 = W.scores_sql(TABLE1_SQL, 2, W.values_sql(TABLE1_Q)) + " SELECT query_id, object_id, round(score, 6) AS score FROM scored"
+    t1 = W.scores_sql(TRIO_SQL, 2, W.values_sql(TRIO_Q)) + " SELECT query_id, object_id, round(score, 6) AS score FROM scored"
     y2 = "SELECT query_id, object_id, p, abs(a1 - q1) AS y1, abs(a2 - q2) AS y2 FROM inst, "
     pts = "SELECT event_id AS object_id, value AS a1, CAST(json_extract(props, '$.k') AS DOUBLE) AS a2, 1.0::DOUBLE AS p FROM events WHERE event_id % 5 = 0"
     binst, bq = W.instances_sql(brands), W.values_sql([brands.q])
@@ -226,15 +249,15 @@ r AS (SELECT dim, bin, 0 AS hash_no, CAST(least(10, CASE WHEN {h} = 0 THEN 33 EL
     out |= {name: sensor_sql(2, 10) for name in ("sensor_scan_topk", "sensor_descent_topk", "sensor_grid_topk")}
     out |= {
         "pyramid_mass": "SELECT CAST(level AS INTEGER) AS level, round(CAST(count(*) AS DOUBLE), 6) AS mass, CAST(sum(least(3, n)) AS BIGINT) AS n_groups FROM (SELECT user_id, count(*) AS n FROM events GROUP BY 1), range(7) AS r(level) GROUP BY 1",
-        "inverse_slabs": "WITH inst AS (SELECT * FROM (VALUES " + ", ".join(f"('{o}', {n}, {a}::DOUBLE, {b}::DOUBLE)" for o, n, a, b, _ in TABLE1) + f") AS t(object_id, inst_no, a1, a2)) SELECT query_id, object_id, inst_no, CAST(dim AS INTEGER) AS dim, CASE dim WHEN 1 THEN q1 - abs(a1 - q1) ELSE q2 - abs(a2 - q2) END AS lo, CASE dim WHEN 1 THEN q1 + abs(a1 - q1) ELSE q2 + abs(a2 - q2) END AS hi FROM inst, {W.values_sql(TABLE1_Q)}, range(1, 3) AS d(dim)",
+        "inverse_slabs": "WITH inst AS (SELECT * FROM (VALUES " + ", ".join(f"('{o}', {n}, {a}::DOUBLE, {b}::DOUBLE)" for o, n, a, b, _ in TRIO) + f") AS t(object_id, inst_no, a1, a2)) SELECT query_id, object_id, inst_no, CAST(dim AS INTEGER) AS dim, CASE dim WHEN 1 THEN q1 - abs(a1 - q1) ELSE q2 - abs(a2 - q2) END AS lo, CASE dim WHEN 1 THEN q1 + abs(a1 - q1) ELSE q2 + abs(a2 - q2) END AS hi FROM inst, {W.values_sql(TRIO_Q)}, range(1, 3) AS d(dim)",
         "edt_batch_queries": batch,
         "edt_ties_all": W.scores_sql(pts, 2, W.values_sql(BATCH[:1])) + " SELECT * FROM (SELECT query_id, CAST(rank() OVER (PARTITION BY query_id ORDER BY round(score, 6) DESC) AS INTEGER) AS rank, object_id, round(score, 6) AS score FROM scored) WHERE rank <= 10",
         "edt_static": f"WITH y AS ({static}), c AS (SELECT t.object_id, CAST(count(s.object_id) AS DOUBLE) AS score FROM y t LEFT JOIN y s ON t.object_id <> s.object_id AND {W.dominance_sql(2)} GROUP BY 1) SELECT * FROM (SELECT 0 AS query_id, CAST(row_number() OVER (ORDER BY score DESC, object_id) AS INTEGER) AS rank, object_id, score FROM c) WHERE rank <= 10",
         "worlds_table1": t1,
-        "rewritten_table1": t1,
+        "rewritten_trio": t1,
         "pair_probability": f"WITH inst AS ({binst}), y AS ({y2}{bq}) SELECT t.query_id, t.object_id, s.object_id AS other, round(sum(t.p * s.p), 6) AS prob FROM y t JOIN y s ON t.object_id <> s.object_id AND {W.dominance_sql(2)} GROUP BY 1, 2, 3",
-        "instance_region_sums": "WITH inst AS (SELECT * FROM (VALUES " + ", ".join(f"('{o}', {n}, {a}::DOUBLE, {b}::DOUBLE, {p}::DOUBLE)" for o, n, a, b, p in TABLE1) + f") AS t(object_id, inst_no, a1, a2, p)), y AS (SELECT inst_no, query_id, object_id, p, abs(a1 - q1) AS y1, abs(a2 - q2) AS y2 FROM inst, {W.values_sql(TABLE1_Q)}) SELECT t.query_id, t.object_id, t.inst_no, t.p, round(coalesce(sum(s.p), 0), 6) AS mass FROM y t LEFT JOIN y s ON t.query_id = s.query_id AND t.object_id <> s.object_id AND {W.dominance_sql(2)} GROUP BY 1, 2, 3, 4",
-        "mirror_corners": f"WITH inst AS ({TABLE1_SQL}) SELECT query_id, object_id, CAST(side AS INTEGER) AS side, q1 + (a1 - q1) * (CASE WHEN side % 2 = 1 THEN -1 ELSE 1 END) AS x, q2 + (a2 - q2) * (CASE WHEN side >= 2 THEN -1 ELSE 1 END) AS y FROM inst, {W.values_sql(TABLE1_Q)}, range(4) AS r(side)",
+        "instance_region_sums": "WITH inst AS (SELECT * FROM (VALUES " + ", ".join(f"('{o}', {n}, {a}::DOUBLE, {b}::DOUBLE, {p}::DOUBLE)" for o, n, a, b, p in TRIO) + f") AS t(object_id, inst_no, a1, a2, p)), y AS (SELECT inst_no, query_id, object_id, p, abs(a1 - q1) AS y1, abs(a2 - q2) AS y2 FROM inst, {W.values_sql(TRIO_Q)}) SELECT t.query_id, t.object_id, t.inst_no, t.p, round(coalesce(sum(s.p), 0), 6) AS mass FROM y t LEFT JOIN y s ON t.query_id = s.query_id AND t.object_id <> s.object_id AND {W.dominance_sql(2)} GROUP BY 1, 2, 3, 4",
+        "mirror_corners": f"WITH inst AS ({TRIO_SQL}) SELECT query_id, object_id, CAST(side AS INTEGER) AS side, q1 + (a1 - q1) * (CASE WHEN side % 2 = 1 THEN -1 ELSE 1 END) AS x, q2 + (a2 - q2) * (CASE WHEN side >= 2 THEN -1 ELSE 1 END) AS y FROM inst, {W.values_sql(TRIO_Q)}, range(4) AS r(side)",
         "nesting_violations": none.format("'x'"),
         "groups_boxes": f"WITH inst AS ({binst}), {grouped} SELECT * REPLACE (round(agg, 6) AS agg) FROM b",
         "groups_space": space,
@@ -251,6 +274,9 @@ r AS (SELECT dim, bin, 0 AS hash_no, CAST(least(10, CASE WHEN {h} = 0 THEN 33 EL
         "fuzzy_bounds_violations": "SELECT user_id AS object_id FROM events WHERE false",
         "sketch_cells": f"{cells} SELECT dim, bin, hash_no, cell, {sums}",
         "sketch_merge": f"{cells} SELECT dim, hash_no, cell, {sums.replace('FROM r', 'FROM (SELECT * EXCLUDE (bin) FROM r)')}",
+        "validate_objects": "SELECT user_id AS object_id FROM events WHERE false",
+        "group_additivity": none.format("'x'"),
+        "interval_width": f"{single} SELECT query_id, round(avg(ub - lb), 6) AS mean_width FROM bounded GROUP BY 1",
         "answers_lost": "SELECT 0 AS query_id, user_id AS object_id FROM events WHERE false",
         "prob_skyline": f"""WITH inst AS ({binst}), n AS (SELECT *, row_number() OVER () AS rid FROM inst), y AS (SELECT rid, {y2[7:].replace('FROM inst', 'FROM n')}{W.values_sql([(25.0, 950.0)])}),
 m AS (SELECT t.query_id, t.object_id, t.rid, t.p, s.object_id AS other, coalesce(sum(s.p), 0) AS m FROM y t LEFT JOIN y s ON t.object_id <> s.object_id AND {W.dominance_sql(2, 's', 't')} GROUP BY 1, 2, 3, 4, 5),

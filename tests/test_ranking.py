@@ -47,8 +47,8 @@ def as_dict(df, value="score"):
     return {(r.query_id, r.object_id): r[value] for r in df.collect()}
 
 
-def test_table1_worlds_and_scores(spark):
-    t, q = C.table1(spark), W.query_frame(spark, C.TABLE1_Q)
+def test_trio_worlds_and_scores(spark):
+    t, q = C.trio(spark), W.query_frame(spark, C.TRIO_Q)
     want = {(0, "w"): 1.5, (0, "u"): 0.3, (0, "v"): 0.0, (1, "v"): 1.3, (1, "u"): 0.5, (1, "w"): 0.0}
     for got in (exact.score_by_worlds(t, q), exact.scores(t, q)):
         assert as_dict(got) == pytest.approx(want)
@@ -56,8 +56,8 @@ def test_table1_worlds_and_scores(spark):
     assert as_dict(search.fuzzy_scores(t, fuzzy)) == pytest.approx({(0, "v"): 0.78, (0, "w"): 0.6, (0, "u"): 0.42})
 
 
-def test_table1_bounds_pruning_and_skyline(spark):
-    t, q = C.table1(spark).withColumn("group_no", F.lit(1)), W.query_frame(spark, C.TABLE1_Q[:1])
+def test_trio_bounds_pruning_and_skyline(spark):
+    t, q = C.trio(spark).withColumn("group_no", F.lit(1)), W.query_frame(spark, C.TRIO_Q[:1])
     got = {}
     for targets in ("instances", "boxes"):
         b = B.object_bounds(B.group_bounds(t, q, "box", targets))
@@ -66,7 +66,7 @@ def test_table1_bounds_pruning_and_skyline(spark):
         assert kept == ({"w", "u"} if targets == "boxes" else {"w"})
     assert got["instances"] == {"w": pytest.approx((1, 2)), "u": pytest.approx((0.3, 0.3)), "v": (0, 0)}
     assert got["boxes"] == {"w": pytest.approx((1, 2)), "u": pytest.approx((0, 1)), "v": (0, 0)}
-    sky = {r.object_id: r.prob for r in contrast.prob_skyline(C.table1(spark), q, -1).collect()}
+    sky = {r.object_id: r.prob for r in contrast.prob_skyline(C.trio(spark), q, -1).collect()}
     assert sky == {"w": pytest.approx(1), "u": pytest.approx(0.5), "v": pytest.approx(0)}
 
 
