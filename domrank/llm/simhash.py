@@ -36,22 +36,27 @@ BROADCAST_ROWS = 500_000
 _PAIRS = np.uint64(0x5555555555555555)
 
 
-def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
-    """64-bit fingerprint of a text's word shingles, as a signed integer."""
+def shingles(text: str | None, shingle: int) -> np.ndarray:
+    """Hashes of a text's word shingles in their order; none of a text without words."""
     import xxhash
 
     words = (text or "").encode().lower().split()
     if not words:
-        return 0
+        return np.zeros(0, "<u8")
     buf = b" ".join(words)
     if len(words) <= shingle:
-        h = [xxhash.xxh64_intdigest(buf, SEED)]
-    else:
-        ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
-        begins = np.concatenate([[0], ends[:-1] + 1])
-        digest = xxhash.xxh64_intdigest
-        h = [digest(buf[a:b], SEED) for a, b in zip(begins[: len(words) - shingle + 1].tolist(), ends[shingle - 1 :].tolist())]
-    a = np.array(h, "<u8")
+        return np.array([xxhash.xxh64_intdigest(buf, SEED)], "<u8")
+    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
+    begins = np.concatenate([[0], ends[:-1] + 1])
+    digest = xxhash.xxh64_intdigest
+    return np.array([digest(buf[a:b], SEED) for a, b in zip(begins[: len(words) - shingle + 1].tolist(), ends[shingle - 1 :].tolist())], "<u8")
+
+
+def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
+    """64-bit fingerprint of a text's word shingles, as a signed integer."""
+    a = shingles(text, shingle)
+    if not len(a):
+        return 0
     on = np.zeros(64, np.int64)
     for at in range(0, len(a), 100_000):
         part = a[at : at + 100_000]
