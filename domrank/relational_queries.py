@@ -415,7 +415,7 @@ def stream_dedup(s, d):
 @query()
 def stream_window_topk(s, d):
     m = W.MAPPINGS["edt_users_d2"]
-    objects = S.windowed(t(s, d, "events").where("user_id < 40"), "user_id", [F.col("value"), k_of()], "7 days")
+    objects = S.windowed(t(s, d, "events"), "user_id", [F.col("value"), k_of()], "7 days")
     return S.score_window(S.as_instances(objects, 2), W.query_frame(s, [m.q]), 3)
 
 
