@@ -39,6 +39,13 @@ def _edt(name: str, spark, sf_dir) -> DataFrame:
     return exact.nested_loop_topk(inst, q, m.k)
 
 
+def _whole(name: str, spark, sf_dir) -> DataFrame:
+    """A mapping over its whole table, by the scan search: SQL would pair all rows."""
+    m = W.WHOLE[name]
+    ix = W.index_of(spark, sf_dir, name, lambda: W.instances(spark, sf_dir, m))
+    return search.topk_scan(ix, W.query_frame(spark, [m.q]), m.k)
+
+
 def _users(spark, sf_dir) -> DataFrame:
     return W.instances(spark, sf_dir, W.MAPPINGS["edt_users_d2"])
 
@@ -138,6 +145,7 @@ def _small_points(spark, sf_dir):
 
 def queries() -> dict[str, Query]:
     out: dict[str, Query] = {name: partial(_edt, name) for name in W.MAPPINGS}
+    out |= {name: partial(_whole, name) for name in W.WHOLE}
     out |= {
         "edt_batch_queries": lambda s, d: exact.nested_loop_topk(_users(s, d), _q(s, BATCH), 5),
         "edt_ties_all": lambda s, d: exact.select_topk(contrast_scores(s, d), 10, "all"),

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -50,6 +50,9 @@ MAPPINGS: dict[str, Mapping] = {
     "edt_sources_d2": Mapping("documents", "source", ("n_chars", "size(split(text, ' '))"), (2000, 300), ("n_chars", "len(string_split(text, ' '))")),
 }
 
+#: The mappings whose conditions keep the pairs of the nested loop and of SQL few, over all line items.
+WHOLE = {f"{n}_whole": replace(MAPPINGS[n], where="true") for n in ("edt_suppliers_d3", "edt_parts_d5", "edt_weighted")}
+
 
 def instances(spark: SparkSession, sf_dir: str, m: Mapping) -> DataFrame:
     """The mapping's instance table."""

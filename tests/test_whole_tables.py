@@ -2,10 +2,12 @@
 
 from collections import defaultdict
 
+import pytest
 from pyspark.sql import functions as F
 
-from domrank import relational_queries
+from domrank import core_queries, relational_queries
 from domrank import workloads as W
+from domrank.operators import exact
 
 
 def test_windows_rank_every_user(spark, tmp_path):
@@ -22,3 +24,16 @@ def test_windows_rank_every_user(spark, tmp_path):
         windows[r.window_start].append((r["rank"], round(r.score, 6), -r.object_id))
     assert [sorted(w) for w in windows.values()] == [[(i, *x) for i, x in enumerate(want, 1)]]
     assert want[0][1] == -45
+
+
+@pytest.mark.parametrize("name", ["edt_suppliers_d3_whole", "edt_parts_d5_whole", "edt_weighted_whole"])
+def test_all_line_items_count(spark, tmp_path, name):
+    li = spark.read.parquet("/root/testdata/sf0.001/lineitem.parquet").where("l_orderkey % 4 = 0").withColumn("l_suppkey", F.col("l_suppkey") * 5)
+    li.write.parquet(f"{tmp_path}/lineitem.parquet")
+    m = W.WHOLE[name]
+    inst = W.instances(spark, str(tmp_path), m)
+    assert inst.count() == li.count() and li.where(f"not ({W.MAPPINGS[name.removesuffix('_whole')].where})").count() > 0
+    want = exact.nested_loop_topk(inst, W.query_frame(spark, [m.q]), m.k).collect()
+    got = core_queries.queries()[name](spark, str(tmp_path)).collect()
+    assert sorted((r["rank"], r.object_id) for r in got) == sorted((r["rank"], r.object_id) for r in want)
+    assert sorted(r.score for r in got) == pytest.approx(sorted(r.score for r in want), abs=2e-6)
