@@ -10,7 +10,8 @@ from tokenizers import Tokenizer
 import corpus_pipeline as P
 from domrank.llm import common, pii, quality, simhash, tokens
 
-from .test_operators import components, plain_contamination, plain_fingerprint
+from .test_operators import plain_contamination
+from .test_overlap import plain_first
 
 SF = "/root/testdata/sf0.001"
 
@@ -27,11 +28,7 @@ def test_stages_equal_plain_python(spark):
     kept = [r for r, s in zip(source, forest.probability(x)) if s >= 0.3]
     one = common.materialize(P.quality_stage(spark, docs, SF), "one")
     assert rows(one) == kept and one.columns == docs.columns
-    comp = components([plain_fingerprint(t) for _, t in kept])
-    first = {}
-    for c, r in zip(comp, kept):
-        first.setdefault(c, r)
-    kept = sorted(first.values())
+    kept = plain_first(kept)
     two = common.materialize(P.near_duplicate_stage(spark, one, SF), "two")
     assert rows(two) == kept
     items = [(r.item_id, r.text) for r in common.table(spark, SF, "benchmark").collect()]
@@ -69,6 +66,25 @@ def test_edge_rows_pass_every_stage(spark, tmp_path):
                 assert at.where(F.col("text").contains("plain")).count() <= 1
 
 
+def test_rows_are_dropped_whatever_the_splits_of_a_read(spark, tmp_path, monkeypatch):
+    """Jobs of one stage that split the files otherwise still mean the same rows."""
+    path = str(tmp_path / "docs")
+    common.table(spark, SF, "documents").repartition(9).write.parquet(path)
+    docs, plain, write, calls = spark.read.parquet(path), rows(common.table(spark, SF, "documents")), common.materialize, []
+
+    def resplit(df, what, small=False):
+        calls.append(what)
+        spark.conf.set("spark.sql.files.maxPartitionBytes", "1k" if len(calls) % 2 else "128m")
+        return write(df, what, small)
+
+    monkeypatch.setattr(common, "materialize", resplit)
+    try:
+        assert rows(P.near_duplicate_stage(spark, docs, SF)) == plain_first(plain)
+    finally:
+        spark.conf.unset("spark.sql.files.maxPartitionBytes")
+    assert len(calls) > 4
+
+
 def test_run(spark):
     assert [n for n, _ in P.STAGES] == ["quality", "near_duplicates", "decontamination", "personal_data", "packing"]
     assert P.run(spark, SF).count() > 0
