@@ -90,11 +90,18 @@ def training_labels(labels: DataFrame, column: str, folds: int, held: int, rows:
     return learn.orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
 
 
+def training_texts(docs: DataFrame, chosen: DataFrame) -> DataFrame:
+    """doc_id, text, label of the chosen labels' documents; of rows with one identifier the text of
+    smallest hash, so there are no more rows than labels and they do not depend on the order of rows."""
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id")
+    return rows.groupBy("doc_id").agg(F.min_by("text", F.struct(F.xxhash64("text"), "text")).alias("text"), F.first("label").alias("label"))
+
+
 def fit(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS, column: str = "quality", folds: int = FOLDS, held: int = HELD) -> gbdt.Forest:
     """Trees fitted on labelled documents outside the held-out fold."""
     chosen = training_labels(labels, column, folds, held, rows)  # at most ``rows`` rows of two numbers
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id").select("text", "label")
-    got = common.arrow_map(texts, _features, "label int, x array<double>").limit(2 * rows).toArrow()
+    texts = training_texts(docs, chosen).select("text", "label")
+    got = common.arrow_map(texts, _features, "label int, x array<double>").toArrow()
     x = np.array(got.column("x").to_pylist(), float).reshape(got.num_rows, len(FEATURES))
     y = np.array(got.column("label").to_pylist(), float)
     order = np.lexsort((*x.T, y))  # rows come in any order

@@ -1,18 +1,22 @@
 """Toxicity from the nearest labelled examples by exact TF-IDF cosine, found in block-max inverted
 indexes.
 
-The terms of the vectors are words and word beginnings that labelled toxic documents hold far more
-often than others, and the corpus-wide document frequencies weigh them. Examples are at most
-``TRAIN_ROWS`` labelled documents, those of smallest hash. Their index keeps, for each term and each
-block of examples, the largest weight; a query visits blocks from the largest bound down and stops
-when no block can hold a nearer example, so the neighbours are the exact ones. Neighbours vote by
-closeness; votes become scores by an isotonic fit on votes of the examples themselves, each without
-itself. A document without any term takes the rate among examples without terms.
+Every word of a text counts, cut to its first ``STEM`` bytes, by its frequency there and by the
+inverse of the number of documents of the whole corpus that hold it. The dimensions are the terms of
+the examples: a word that no example holds would scale all cosines of a text alike and leave the order
+of its neighbours. Examples are at most ``TRAIN_ROWS`` labelled documents, those of smallest hash.
+
+The index keeps a posting list for each term and, for each term and block of examples that holds it,
+the largest weight. A query adds up the postings of its weightiest terms until what is left cannot
+lift an unseen example among the nearest; the block maxima then say which examples are still
+possible, and those are compared exactly. Neighbours vote by closeness; votes become scores by an
+isotonic fit on the votes of all examples, each without itself. A document that shares no term with
+an example takes the rate among examples that share none.
 
 Defined results: a null text is empty and has no term; labels that are null are not learned from; of
-repeated labels the largest counts; without labels of both classes every score is the smoothed
-prior; ties in closeness go to the smaller example; repeated rows each get a row; an empty table
-gives no row; further columns are ignored.
+repeated labels the largest counts, and of documents with one identifier that of smallest hash; without
+labels of both classes every score is the smoothed prior; ties in closeness go to the example of smaller
+identifier; repeated rows each get a row; an empty table gives no row; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -28,98 +32,109 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import common
-from .quality import training_labels
+from .quality import training_labels, training_texts
 
 TRAIN_ROWS = 12_000
 FOLDS, HELD = 4, 2
 THRESHOLD = 0.3
-NEIGHBOURS, BLOCK = 15, 64
-#: Terms are kept if at least so many toxic examples hold them, so many times as often as others.
-LEAST, LIFT, MOST_TERMS = 5, 8.0, 4096
-STEMS = (4, 6)
+NEIGHBOURS, BLOCK, STEM = 10, 64, 4
+#: Distinct terms of a task after which their counts are handed on.
+SPILL = 500_000
+#: Texts whose result a worker remembers, for copies.
+MEMO = 20_000
 
 _SPLIT = bytes(c + 32 if 65 <= c <= 90 else c if 48 <= c < 58 or 97 <= c < 123 or c > 127 else 32 for c in range(256))
 
 
-def words(text: str | None) -> list[bytes]:
-    """Words of a text: runs of ASCII letters, digits and other characters, A-Z in lower case."""
-    return (text or "").encode("utf-8", "surrogatepass").translate(_SPLIT).split()
-
-
-def terms(distinct: set[bytes]) -> set[bytes]:
-    """Words, and the beginnings of longer ones behind a mark."""
-    out = set(distinct)
-    for k in STEMS:
-        out |= {b"^" + w[:k] for w in distinct if len(w) > k}
-    return out
+def terms(text: str | None) -> Counter:
+    """How often a text has each term: runs of ASCII letters, digits and other characters, A-Z in lower
+    case, cut to their first bytes."""
+    return Counter(w[:STEM] for w in (text or "").encode("utf-8", "surrogatepass").translate(_SPLIT).split())
 
 
 @dataclass
 class Index:
-    """Examples, their term vectors of length one, and the block maxima."""
-
-    term: dict[bytes, int]
-    idf: np.ndarray
-    weights: np.ndarray  # (terms, examples), dense: both are bounded parameters
-    label: np.ndarray
-    doc_id: np.ndarray
-    maxima: np.ndarray = field(default=None)
-    heads: dict = field(default_factory=dict)
+    """Examples and their term vectors of length one, by example and by term, with the block maxima."""
+
+    term: dict[bytes, int] = field(default_factory=dict)
+    idf: np.ndarray = field(default_factory=lambda: np.zeros(0))
+    label: np.ndarray = field(default_factory=lambda: np.zeros(0))
+    doc_id: np.ndarray = field(default_factory=lambda: np.zeros(0, np.int64))
+    rows: tuple = ()  # of examples: begins, terms, weights
+    lists: tuple = ()  # of terms: begins, examples, weights
+    maxima: tuple = ()  # of terms: begins, blocks, largest weights
+    most: np.ndarray = field(default_factory=lambda: np.zeros(0))  # of terms
     empty_rate: float = 0.0
     steps: tuple = ((), ())
 
-    def build(self) -> "Index":
-        n = len(self.label)
-        pad = -n % BLOCK
-        w = np.pad(self.weights, ((0, 0), (0, pad))) if pad else self.weights
-        self.weights = w
-        self.maxima = w.reshape(len(w), w.shape[1] // BLOCK, BLOCK).max(axis=2)
-        self.heads = {k: {t[1:] for t in self.term if t[:1] == b"^" and len(t) == k + 1} for k in STEMS}
+    def vector(self, text: str | None) -> tuple[np.ndarray, np.ndarray]:
+        """Term numbers and weights of a text, of length one."""
+        tf = terms(text)
+        known = sorted((i, n) for i, n in ((self.term.get(t), n) for t, n in tf.items()) if i is not None)
+        ids = np.array([i for i, _ in known], np.int64)
+        v = np.array([n for _, n in known], float) * self.idf[ids] if len(ids) else np.zeros(0)
+        length = np.sqrt((v * v).sum())
+        return (ids, v / length) if length > 0 else (ids[:0], v[:0])
+
+    def build(self, vectors: list[tuple[np.ndarray, np.ndarray]]) -> "Index":
+        """Posting lists and block maxima of the examples' vectors."""
+        n, sizes = len(self.term), [len(i) for i, _ in vectors]
+        at = np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64)
+        ids = np.concatenate([i for i, _ in vectors]) if vectors else np.zeros(0, np.int64)
+        w = np.concatenate([v for _, v in vectors]) if vectors else np.zeros(0)
+        ex = np.repeat(np.arange(len(vectors)), sizes)
+        by_term = np.lexsort((ex, ids))
+        begins = np.searchsorted(ids[by_term], np.arange(n + 1))
+        self.rows, self.lists = (at, ids, w), (begins, ex[by_term], w[by_term])
+        key = ids[by_term] * (len(vectors) // BLOCK + 1) + ex[by_term] // BLOCK
+        first = np.flatnonzero(np.diff(key, prepend=-1))
+        self.maxima = (np.searchsorted(first, begins), ex[by_term][first] // BLOCK, np.maximum.reduceat(w[by_term], first) if len(first) else w)
+        self.most = np.array([w[by_term][a:b].max() if b > a else 0.0 for a, b in zip(begins, begins[1:])])
         return self
 
-    def vector(self, text: str | None) -> tuple[tuple[int, ...], tuple[float, ...]]:
-        """Term numbers and weights of a text, of length one."""
-        ws = words(text)
-        distinct = set(ws)
-        known = {w for w in distinct if w in self.term}
-        stems = {k: {w for w in distinct if len(w) > k and w[:k] in h} for k, h in self.heads.items() if h}
-        if not known and not any(stems.values()):
-            return (), ()
-        tf: Counter = Counter()
-        for w in ws:
-            if w in known:
-                tf[self.term[w]] += 1
-            for k, s in stems.items():
-                if w in s:
-                    tf[self.term[b"^" + w[:k]]] += 1
-        ids = tuple(sorted(tf))
-        v = np.array([(1 + np.log(tf[i])) * self.idf[i] for i in ids])
-        return ids, tuple(v / np.sqrt((v * v).sum()))
-
-    def nearest(self, ids, values, k: int = NEIGHBOURS, but: int = -1) -> tuple[np.ndarray, np.ndarray]:
-        """The k nearest examples with a positive cosine, nearest first, and their cosines."""
-        rows, q = np.array(ids, np.int64), np.array(values)
-        bound = q @ self.maxima[rows]
-        order = np.argsort(-bound, kind="stable")
-        found, cos = np.zeros(0, np.int64), np.zeros(0)
-        for at in range(0, len(order), 8):
-            blocks = order[at : at + 8]
-            kth = cos[k - 1] if len(cos) >= k else 0.0
-            blocks = blocks[bound[blocks] >= max(kth, 1e-12) - 1e-12]
-            if not len(blocks):
-                break
-            ex = (blocks[:, None] * BLOCK + np.arange(BLOCK)).ravel()
-            c = q @ self.weights[np.ix_(rows, ex)]
-            keep = (c > 0) & (ex != but)
-            found, cos = np.concatenate([found, ex[keep]]), np.concatenate([cos, c[keep]])
-            best = np.lexsort((found, -np.round(cos, 12)))[:k]
-            found, cos = found[best], cos[best]
-        return found, cos
+    @staticmethod
+    def _gather(table: tuple, wanted: np.ndarray, scale: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The entries of some rows of a table, values scaled by row."""
+        begins, places, values = table
+        sizes = begins[wanted + 1] - begins[wanted]
+        at = np.arange(sizes.sum()) + np.repeat(begins[wanted] - np.concatenate([[0], np.cumsum(sizes)[:-1]]), sizes)
+        return places[at], values[at] * np.repeat(scale, sizes)
+
+    def nearest(self, ids: np.ndarray, q: np.ndarray, k: int = NEIGHBOURS, but: int = -1) -> tuple[np.ndarray, np.ndarray]:
+        """The k nearest examples with a positive cosine, nearest first, and their cosines; ``but`` is left out."""
+        n = len(self.label)
+        if not len(ids) or not n:
+            return np.zeros(0, np.int64), np.zeros(0)
+        order = np.argsort(-q * self.most[ids], kind="stable")
+        ids, q = ids[order], q[order]
+        rest = np.concatenate([np.cumsum((q * self.most[ids])[::-1])[::-1], [0.0]])
+        seen, done, kth = np.zeros(n), 0, 0.0
+        while done < len(ids) and (rest[done] > kth or kth <= 0):
+            upto = min(len(ids), max(8, 2 * done))
+            seen += np.bincount(*self._gather(self.lists, ids[done:upto], q[done:upto]), minlength=n)
+            done = upto
+            if but >= 0:
+                seen[but] = 0
+            kth = np.partition(seen, n - k)[n - k] if n > k else 0.0
+        blocks, most = self._gather(self.maxima, ids[done:], q[done:])
+        bound = np.bincount(blocks, most, minlength=n // BLOCK + 1)
+        possible = np.flatnonzero((seen > 0) & (seen + bound[np.arange(n) // BLOCK] >= kth - 1e-9))
+        possible = possible[possible != but]
+        if not len(possible):
+            return np.zeros(0, np.int64), np.zeros(0)
+        dense = np.zeros(len(self.term))
+        dense[ids] = q
+        begins, places, weights = self.rows
+        sizes = begins[possible + 1] - begins[possible]
+        at = np.arange(sizes.sum()) + np.repeat(begins[possible] - np.concatenate([[0], np.cumsum(sizes)[:-1]]), sizes)
+        cos = np.add.reduceat(dense[places[at]] * weights[at], np.concatenate([[0], np.cumsum(sizes)[:-1]]))
+        best = np.lexsort((self.doc_id[possible], -np.round(cos, 12)))[:k]
+        return possible[best], cos[best]
 
     def vote(self, found: np.ndarray, cos: np.ndarray) -> float:
         """Share of toxic neighbours, nearer ones counting more."""
         w = 1 / (1.05 - np.minimum(cos, 1))
-        return float((w * self.label[found]).sum() / w.sum()) if len(found) else self.empty_rate
+        return float((w * self.label[found]).sum() / w.sum())
 
     def calibrated(self, vote: float) -> float:
         edges, rates = self.steps
@@ -138,21 +153,40 @@ def isotonic(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.array([p[0] / p[2] for p in pools]), np.array([(p[1] + 0.25) / (p[2] + 1) for p in pools])
 
 
-def _examples(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in common.slices(batches, "text"):
-        sets = [terms(set(words(t))) for t in b.column(0).to_pylist()]
-        for i, s in enumerate(sets):
-            yield pa.RecordBatch.from_arrays([pa.array(list(s), pa.binary()), pa.array([b.column(1)[i].as_py()] * len(s), pa.int32())], ["term", "label"])
+def _frequencies(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """In how many texts of the task each term occurs; the number of texts behind the empty term."""
+    df: Counter = Counter()
 
+    def out():
+        return pa.RecordBatch.from_arrays([pa.array([*df], pa.binary()), pa.array([*df.values()], pa.int64())], ["term", "n"])
 
-def _frequencies(batches: Iterator[pa.RecordBatch], chosen) -> Iterator[pa.RecordBatch]:
-    index, df, n = chosen.value, Counter(), 0
     for b in common.slices(batches, "text"):
         for t in b.column(0).to_pylist():
-            df.update(index.vector(t)[0])
-        n += b.num_rows
-    ids = [*df, -1]
-    yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int32()), pa.array([*df.values(), n], pa.int64())], ["term", "n"])
+            df.update(terms(t).keys())
+        df[b""] += b.num_rows
+        if len(df) > SPILL:
+            yield out()
+            df.clear()
+    yield out()
+
+
+def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Terms and frequencies of the examples."""
+    for b in common.slices(batches, "text"):
+        tf = [terms(t) for t in b.column(0).to_pylist()]
+        yield pa.RecordBatch.from_arrays([b.column(2), b.column(1), pa.array([[*c] for c in tf], pa.list_(pa.binary())), pa.array([[*c.values()] for c in tf], pa.list_(pa.int32()))], ["doc_id", "label", "terms", "tf"])
+
+
+def _votes(batches: Iterator[pa.RecordBatch], model) -> Iterator[pa.RecordBatch]:
+    """Each example's vote without itself; null where it shares no term with another."""
+    index = model.value
+    begins, ids, w = index.rows
+    for b in batches:
+        votes = []
+        for e in b.column(0).to_pylist():
+            found, cos = index.nearest(ids[begins[e] : begins[e + 1]], w[begins[e] : begins[e + 1]], but=e)
+            votes.append(index.vote(found, cos) if len(found) else None)
+        yield pa.RecordBatch.from_arrays([b.column(0), pa.array(votes, pa.float64())], ["id", "vote"])
 
 
 def _score(batches: Iterator[pa.RecordBatch], model) -> Iterator[pa.RecordBatch]:
@@ -161,17 +195,13 @@ def _score(batches: Iterator[pa.RecordBatch], model) -> Iterator[pa.RecordBatch]
     for b in common.slices(batches, "text"):
         scores, evidence = [], []
         for t in b.column(1).to_pylist():
-            key = index.vector(t)
-            got = memo.get(key)
+            got = memo.get(t)
             if got is None:
-                if key[0]:
-                    found, cos = index.nearest(*key)
-                    got = index.calibrated(index.vote(found, cos)) if len(found) else index.empty_rate, [{"doc_id": int(index.doc_id[e]), "cosine": float(c), "toxic": int(index.label[e])} for e, c in zip(found[:3], cos[:3])]
-                else:
-                    got = index.empty_rate, []
-                if len(memo) > 20_000:
+                found, cos = index.nearest(*index.vector(t))
+                got = index.calibrated(index.vote(found, cos)) if len(found) else index.empty_rate, [{"doc_id": int(index.doc_id[e]), "cosine": float(c), "toxic": int(index.label[e])} for e, c in zip(found[:3], cos[:3])]
+                if len(memo) >= MEMO:
                     memo.clear()
-                memo[key] = got
+                memo[t] = got
             scores.append(got[0])
             evidence.append(got[1])
         yield pa.RecordBatch.from_arrays([b.column(0), pa.array(scores, pa.float64()), pa.array(evidence, pa.list_(pa.struct([("doc_id", pa.int64()), ("cosine", pa.float64()), ("toxic", pa.int32())])))], ["doc_id", "score", "evidence"])
@@ -181,53 +211,36 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS) -> Index:
     """The index of labelled examples outside the held-out fold."""
     spark = docs.sparkSession
     chosen = training_labels(labels, "toxic", FOLDS, HELD, rows)
-    sample = common.materialize(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id"), "toxicity-examples", small=True).select("text", "label", "doc_id")
-    totals = {r.label: r["n"] for r in sample.groupBy("label").agg(F.count("*").alias("n")).collect()}  # two rows
-    toxic, clean = totals.get(1, 0), totals.get(0, 0)
-    prior = (toxic + 0.5) / (toxic + clean + 1)
-    if not toxic or not clean:
-        return Index({}, np.zeros(0), np.zeros((0, 0)), np.zeros(0), np.zeros(0, np.int64), empty_rate=prior).build()
-    held = common.arrow_map(sample.select("text", "label"), _examples, "term binary, label int").groupBy("term").agg(F.sum("label").alias("t"), F.sum(1 - F.col("label")).alias("c"))
-    lift = (F.col("t") / toxic) / (F.greatest(F.col("c"), F.lit(0.5)) / clean)
-    best = held.where((F.col("t") >= LEAST) & (lift >= LIFT)).orderBy(F.desc("t"), "term").limit(MOST_TERMS).collect()
-    index = Index({bytes(r.term): i for i, r in enumerate(best)}, np.ones(len(best)), np.zeros((len(best), 0)), np.zeros(0), np.zeros(0, np.int64), empty_rate=prior).build()
-    df = common.arrow_map(docs.select("text"), partial(_frequencies, chosen=spark.sparkContext.broadcast(index)), "term int, n long").groupBy("term").agg(F.sum("n").alias("n")).collect()  # a row per chosen term
-    n = next((r["n"] for r in df if r.term == -1), 0)
-    for r in df:
-        if r.term >= 0:
-            index.idf[r.term] = np.log((n + 1) / (r["n"] + 0.5))
-    ex = _example_vectors(sample, index, spark)
-    empty = [y for _, (ids, _), y in ex if not ids]
-    index.empty_rate = float((sum(empty) + prior) / (len(empty) + 1))
-    full = sorted((e for e in ex if e[1][0]), key=lambda e: (e[1][0], e[1][1], e[0]))  # like examples share blocks
-    weights = np.zeros((len(best), len(full)))
-    for j, (_, (ids, values), _) in enumerate(full):
-        weights[list(ids), j] = values
-    index.weights, index.label, index.doc_id = weights, np.array([float(e[2]) for e in full]), np.array([e[0] for e in full], np.int64)
-    index.build()
-    votes, truth = [], []
-    for j, (_, key, y) in enumerate(full[:: max(1, len(full) // 4000)]):
-        found, cos = index.nearest(*key, but=j * max(1, len(full) // 4000))
-        if len(found):
-            votes.append(index.vote(found, cos))
-            truth.append(y)
-    if votes:
-        index.steps = isotonic(np.array(votes), np.array(truth, float))
+    sample = common.materialize(training_texts(docs, chosen), "toxicity-examples", small=True).select("text", "label", "doc_id")
+    got = common.arrow_map(sample, _counted, "doc_id long, label int, terms array<binary>, tf array<int>").orderBy("doc_id").toArrow()  # the bounded sample
+    label = np.array(got.column("label").to_pylist(), float)
+    prior = float((label.sum() + 0.5) / (len(label) + 1))
+    if not 0 < label.sum() < len(label):
+        return Index(empty_rate=prior)
+    held = [*zip(got.column("terms").to_pylist(), got.column("tf").to_pylist())]
+    index = Index({t: i for i, t in enumerate(sorted({t for ts, _ in held for t in ts}))}, label=label, doc_id=np.array(got.column("doc_id").to_pylist(), np.int64))
+    known = spark.createDataFrame(pa.table({"term": pa.array([b"", *index.term], pa.binary())}))  # the terms of the sample
+    df = common.arrow_map(docs.select("text"), _frequencies, "term binary, n long").groupBy("term").agg(F.sum("n").alias("n")).join(F.broadcast(known), "term").toArrow()
+    counts = dict(zip(df.column("term").to_pylist(), df.column("n").to_pylist()))
+    index.idf = np.array([np.log((counts[b""] + 1) / (counts[t] + 0.5)) for t in index.term])
+    vectors = []
+    for ts, tf in held:
+        ids = np.array([index.term[t] for t in ts], np.int64)
+        order = np.argsort(ids)
+        v = (np.array(tf, float) * index.idf[ids])[order] if len(ids) else np.zeros(0)
+        vectors.append((ids[order], v / np.sqrt((v * v).sum())) if len(ids) else (ids, v))
+    index.build(vectors)
+    ids = spark.range(len(label), numPartitions=max(1, min(len(label) // 200, 4 * spark.sparkContext.defaultParallelism)))
+    votes = common.arrow_map(ids, partial(_votes, model=spark.sparkContext.broadcast(index)), "id long, vote double").toArrow()
+    at, vote = np.array(votes.column("id").to_pylist(), np.int64), np.array(votes.column("vote").to_pylist(), float)
+    alone = np.isnan(vote)
+    index.empty_rate = float((label[at][alone].sum() + prior) / (alone.sum() + 1))
+    if not alone.all():
+        order = np.lexsort((at[~alone], vote[~alone]))
+        index.steps = isotonic(vote[~alone][order], label[at][~alone][order])
     return index
 
 
-def _vectors(batches: Iterator[pa.RecordBatch], chosen) -> Iterator[pa.RecordBatch]:
-    index = chosen.value
-    for b in common.slices(batches, "text"):
-        v = [index.vector(t) for t in b.column(0).to_pylist()]
-        yield pa.RecordBatch.from_arrays([b.column(2), b.column(1), pa.array([list(i) for i, _ in v], pa.list_(pa.int32())), pa.array([list(x) for _, x in v], pa.list_(pa.float64()))], ["doc_id", "label", "ids", "w"])
-
-
-def _example_vectors(sample: DataFrame, index: Index, spark) -> list:
-    got = common.arrow_map(sample, partial(_vectors, chosen=spark.sparkContext.broadcast(index)), "doc_id long, label int, ids array<int>, w array<double>").toArrow()  # the bounded sample
-    return [(d, (tuple(i), tuple(w)), y) for d, y, i, w in zip(*(got.column(c).to_pylist() for c in ("doc_id", "label", "ids", "w")))]
-
-
 def score(docs: DataFrame, index: Index) -> DataFrame:
     """doc_id, score and evidence (the three nearest examples) for each row of ``docs``."""
     model = docs.sparkSession.sparkContext.broadcast(index)

@@ -4,13 +4,14 @@ import hashlib
 import random
 import re
 import zlib
+from collections import Counter
 
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from domrank.llm import ann, chat, decontam, gbdt, packing, pii, quality, simhash, sstable, tokencount, tokens, toxicity
+from domrank.llm import ann, chat, common, decontam, gbdt, packing, pii, quality, simhash, sstable, tokencount, tokens, toxicity
 
 SF = "/root/testdata/sf0.001"
 DOC = "doc_id long, text string, lang string, source string, n_chars long"
@@ -310,24 +311,91 @@ def test_trees_split_and_flatten():
     assert gbdt.fit(x, np.ones(600)).probability(x[:2]) == pytest.approx([600.5 / 601] * 2)
 
 
-def test_toxicity_held_out_and_exact_neighbours(spark, edge, empty):
-    got = held_out(spark, toxicity.query, "toxic")
-    assert auc([(s, y) for h, s, y, _ in got if h]) > 0.75
+def plain_toxicity(docs, labels):
+    """Scores and evidence by dense vectors over every term of the examples."""
+    cut = lambda t: [w[:4] for w in (t or "").encode().translate(toxicity._SPLIT).split()]
+    df = Counter(w for _, t in docs for w in set(cut(t)))
+    y = {d: v for d, v in labels if v is not None and zlib.crc32(str(d).encode()) % 4 != 2}
+    ex = sorted(d for d, _ in docs if d in y)
+    text = dict(docs)
+    dims = {w: i for i, w in enumerate(sorted({w for d in ex for w in cut(text[d])}))}
+    idf = np.array([np.log((len(docs) + 1) / (df[w] + 0.5)) for w in dims])
+
+    def vector(t):
+        v = np.zeros(len(dims))
+        for w, n in Counter(cut(t)).items():
+            if w in dims:
+                v[dims[w]] = n * idf[dims[w]]
+        return v / (np.sqrt((v * v).sum()) or 1)
+
+    m, lab = np.array([vector(text[d]) for d in ex]), np.array([float(y[d]) for d in ex])
+
+    def near(c, k=10):
+        return [j for j in np.lexsort((ex, -np.round(c, 12))) if c[j] > 0][:k]
+
+    def vote(c, js):
+        w = 1 / (1.05 - np.minimum(c[js], 1))
+        return (w * lab[js]).sum() / w.sum()
+
+    prior, votes = (lab.sum() + 0.5) / (len(lab) + 1), []
+    for e in range(len(ex)):
+        c = m @ m[e]
+        c[e] = 0
+        votes.append(vote(c, js) if (js := near(c)) else np.nan)
+    votes = np.array(votes)
+    alone = np.isnan(votes)
+    order = np.argsort(votes[~alone], kind="stable")
+    steps = toxicity.isotonic(votes[~alone][order], lab[~alone][order])
+    rate = (lab[alone].sum() + prior) / (alone.sum() + 1)
+    out = {}
+    for d, t in docs:
+        c = m @ vector(t)
+        js = near(c)
+        out[d] = (float(np.interp(vote(c, js), *steps)) if js else rate, [(ex[j], c[j]) for j in js[:3]])
+    return out
+
+
+def test_toxicity_equals_dense_vectors(spark, edge, empty):
+    docs = [(r.doc_id, r.text) for r in common.table(spark, SF, "documents").collect()]
+    want = plain_toxicity(docs, [(r.doc_id, r.toxic) for r in common.table(spark, SF, "labels").collect()])
+    got = {r.doc_id: r for r in toxicity.query(spark, SF).collect()}
+    assert set(got) == set(want)
+    for d, (score, evidence) in want.items():
+        assert got[d].score == pytest.approx(score, abs=1e-9)
+        assert [e.doc_id for e in got[d].evidence] == [e for e, _ in evidence]
+        assert [e.cosine for e in got[d].evidence] == pytest.approx([c for _, c in evidence], abs=1e-9)
+    assert all(got[d].evidence for d, t in docs if t and len(t.split()) > 20)
+    assert auc([(r.score, y) for h, y, r in [(got[r.doc_id].held_out, r.toxic, got[r.doc_id]) for r in common.table(spark, SF, "labels").collect()] if h]) > 0.75
     labels = spark.createDataFrame([(0, None), (3, 1)], "doc_id long, toxic int")
+    assert {r.score for r in toxicity.score(edge, toxicity.fit(edge, labels)).collect()} == {0.75}
     assert toxicity.score(edge, toxicity.fit(edge, labels)).count() == len(EDGE) + 1
     assert toxicity.score(empty, toxicity.fit(empty, labels)).count() == 0
+
+
+def test_training_texts_are_bounded_by_labels(spark):
+    """Repeated identifiers give one text each, whatever the order of rows."""
+    rows = [(i % 7, f"text {i}", "en", "s", 1) for i in range(700)]
+    chosen = spark.createDataFrame([(i, i % 2) for i in range(5)], "doc_id long, label int")
+    take = lambda rs: {(r.doc_id, r.text, r.label) for r in quality.training_texts(spark.createDataFrame(rs, DOC), chosen).collect()}
+    assert len(take(rows)) == 5 and take(rows) == take(rows[::-1])
+
+
+def test_block_maxima_find_the_nearest():
     rng = np.random.default_rng(1)
-    w = np.where(rng.random((40, 300)) < 0.1, rng.random((40, 300)), 0)
-    w /= np.maximum(np.sqrt((w * w).sum(0)), 1e-9)
-    ix = toxicity.Index({b"t%d" % i: i for i in range(40)}, np.ones(40), w.copy(), np.zeros(300), np.arange(300)).build()
-    for _ in range(50):
-        ids = np.sort(rng.choice(40, 4, replace=False))
-        q = rng.random(4)
-        q /= np.sqrt((q * q).sum())
-        found, cos = ix.nearest(tuple(ids), tuple(q), 7)
-        c = q @ w[ids]
-        want = [j for j in np.lexsort((np.arange(300), -np.round(c, 12))) if c[j] > 0][:7]
-        assert found.tolist() == want and cos == pytest.approx(c[want])
+    for n, terms in ((300, 40), (1000, 200), (3, 5)):
+        w = np.where(rng.random((n, terms)) < 0.1, rng.random((n, terms)), 0)
+        w /= np.maximum(np.sqrt((w * w).sum(1, keepdims=True)), 1e-9)
+        vectors = [(np.flatnonzero(r), r[r > 0]) for r in w]
+        ix = toxicity.Index({b"t%d" % i: i for i in range(terms)}, np.ones(terms), np.zeros(n), np.arange(n)).build(vectors)
+        for _ in range(60):
+            ids = np.sort(rng.choice(terms, min(terms, rng.integers(1, 30)), replace=False))
+            q = rng.random(len(ids)) ** 3
+            q /= np.sqrt((q * q).sum())
+            but = int(rng.integers(-1, n))
+            found, cos = ix.nearest(ids, q, 7, but)
+            c = w[:, ids] @ q
+            want = [j for j in np.lexsort((np.arange(n), -np.round(c, 12))) if c[j] > 0 and j != but][:7]
+            assert found.tolist() == want and cos == pytest.approx(c[want])
 
 
 def test_isotonic_rises():
