@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from . import common
 from .quality import training_labels, training_texts
 
-TRAIN_ROWS = 12_000
+TRAIN_ROWS = 4_000
 FOLDS, HELD = 4, 2
 THRESHOLD = 0.3
 NEIGHBOURS, BLOCK, STEM = 10, 64, 4
@@ -76,6 +76,17 @@ class Index:
         length = np.sqrt((v * v).sum())
         return (ids, v / length) if length > 0 else (ids[:0], v[:0])
 
+    def __getstate__(self) -> dict:
+        """Without posting lists and maxima, which a worker builds again: they are four fifths of the bytes."""
+        begins, ids, w = self.rows or (None, None, None)
+        return self.__dict__ | {"lists": (), "maxima": (), "most": None, "rows": (begins, None if ids is None else ids.astype(np.int32), w)}
+
+    def __setstate__(self, state: dict) -> None:
+        self.__dict__.update(state)
+        begins, ids, w = self.rows
+        if ids is not None:
+            self.build([(ids[a:b].astype(np.int64), w[a:b]) for a, b in zip(begins, begins[1:])])
+
     def build(self, vectors: list[tuple[np.ndarray, np.ndarray]]) -> "Index":
         """Posting lists and block maxima of the examples' vectors."""
         n, sizes = len(self.term), [len(i) for i, _ in vectors]
@@ -231,7 +242,9 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS) -> Index:
         vectors.append((ids[order], v / np.sqrt((v * v).sum())) if len(ids) else (ids, v))
     index.build(vectors)
     ids = spark.range(len(label), numPartitions=max(1, min(len(label) // 200, 4 * spark.sparkContext.defaultParallelism)))
-    votes = common.arrow_map(ids, partial(_votes, model=spark.sparkContext.broadcast(index)), "id long, vote double").toArrow()
+    model = spark.sparkContext.broadcast(index)
+    votes = common.arrow_map(ids, partial(_votes, model=model), "id long, vote double").toArrow()
+    model.unpersist()
     at, vote = np.array(votes.column("id").to_pylist(), np.int64), np.array(votes.column("vote").to_pylist(), float)
     alone = np.isnan(vote)
     index.empty_rate = float((label[at][alone].sum() + prior) / (alone.sum() + 1))
