@@ -1,15 +1,16 @@
 """Personal data: exact base patterns, and a character tagger that adds spans they miss.
 
 The tagger is a bidirectional LSTM over character classes with CRF transitions, written and trained
-in numpy on labelled spans (``training_windows``). Every kind of personal data here holds a digit or
-an ``@``, so only the surroundings of such characters can hold a span; they are cut into
-overlapping windows that are decoded one by one, and each character takes its tag from the window
-in which it is farthest from an edge, which gives one tagging of the whole text. A decoded span is
-added if it overlaps no base span and passes its kind's own test (digit counts, checksum, ranges).
+in numpy on labelled spans (``training_windows``): the base kinds in more written forms, and secrets
+(keys, tokens, hashes of credentials), which no base pattern covers. It reads whole texts, every
+character of them: overlapping windows are decoded one by one, and each character takes its tag from
+the window in which it is farthest from an edge, which gives one tagging of the text. A decoded span is
+added if it overlaps no base span and passes its kind's own test (digit counts, checksum, ranges; for
+a secret, the run of key characters it lies in must be long and hold letters and digits).
 
 Defined results: a null text is empty and has no span; base spans of one kind never overlap, spans
-of different kinds may; repeated rows each get a row; an empty table gives no row; further columns
-are ignored.
+of different kinds may; the counts by kind are those of base spans, ``n_added`` and ``n_secret`` count
+the tagger's; repeated rows each get a row; an empty table gives no row; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -26,8 +27,13 @@ from pyspark.sql import DataFrame
 from . import common
 
 KINDS = ("email", "ip", "card", "phone")
-WINDOW, STRIDE, MARGIN = 64, 32, 24
+#: What the tagger marks: the base kinds, and secrets.
+TAGGED = (*KINDS, "secret")
+#: Characters of a training window, and of a window that is decoded and its distance to the next.
+TRAIN, WINDOW, STRIDE = 96, 256, 208
 HIDDEN = 14
+#: Least length of a secret.
+SECRET = 16
 
 # Each pattern finds what the stated expression finds; a start inside a run that has failed fails too,
 # so the looks behind only save time.
@@ -36,6 +42,7 @@ _IP = re.compile(r"(?<![0-9])[0-9]+\.[0-9]+\.[0-9]+\.[0-9]+")
 _CARD = re.compile(r"(?<![0-9])[0-9](?:[\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _SEED = re.compile(r"[0-9@]")
+_KEY = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789_+/=-")
 _LOCAL_CHARS = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 
 
@@ -93,9 +100,9 @@ def digest(spans: list[tuple[str, int, int]]) -> str:
 
 # --- the tagger ---
 
-_OWN = "@.-_%+() \n:/,"  # characters that are classes of their own
+_OWN = "@.-_%+() \n:/,\"='"  # characters that are classes of their own
 N_CLASSES = 6 + len(_OWN)
-N_TAGS = 1 + 2 * len(KINDS)  # outside; begin and inside of each kind
+N_TAGS = 1 + 2 * len(TAGGED)  # outside; begin and inside of each kind
 _TABLE = np.full(128, 1, np.int64)  # 0: beyond the text, 1: other, 2: letter, 3: capital, 4: digit, 5: not ASCII
 for _c in range(128):
     _s = chr(_c)
@@ -195,7 +202,7 @@ class Tagger:
         self._back(x, "b", bs, ds[:, :, self.h :], grads)
         return float((z - gold).mean()), grads
 
-    def fit(self, x: np.ndarray, y: np.ndarray, epochs: int = 8, batch: int = 64, rate: float = 0.02, seed: int = 3) -> list[float]:
+    def fit(self, x: np.ndarray, y: np.ndarray, epochs: int = 6, batch: int = 64, rate: float = 0.02, seed: int = 3) -> list[float]:
         rng, m, v, step, losses = np.random.default_rng(seed), {}, {}, 0, []
         for epoch in range(epochs):
             order, total = rng.permutation(len(x)), 0.0
@@ -212,23 +219,60 @@ class Tagger:
             losses.append(total / len(x))
         return losses
 
+    def light(self) -> "Tagger":
+        """The same tagger for decoding: parameters of four bytes, features before the batch, and gates
+        scaled so that one tanh serves all (a sigmoid of x is half of one plus tanh of half x)."""
+        out = Tagger.__new__(Tagger)
+        out.h, out.p, h = self.h, {k: v.astype(np.float32) for k, v in self.p.items()}, self.h
+        half = np.repeat(np.float32([0.5, 1.0]), [3 * h, h])
+        out.quick = [(np.ascontiguousarray(((out.p[d + "x"] + out.p[d + "c"]) * half).T), np.ascontiguousarray((out.p[d + "h"] * half).T)) for d in "fb"]
+        return out
+
+    def likelihoods(self, x: np.ndarray) -> np.ndarray:
+        """Emissions (time, tag, window) by the light form."""
+        (n, steps), h = x.shape, self.h
+        at, out = np.ascontiguousarray(x.T), np.empty((x.shape[1], 2 * h, x.shape[0]), np.float32)
+        for side, (table, rec) in enumerate(self.quick):
+            hid, cell, z = np.zeros((h, n), np.float32), np.zeros((h, n), np.float32), np.empty((4 * h, n), np.float32)
+            for t in range(steps) if side == 0 else range(steps - 1, -1, -1):
+                np.take(table, at[t], axis=1, out=z, mode="clip")
+                z += rec @ hid
+                np.tanh(z, out=z)
+                gates = z[: 3 * h]
+                gates += 1
+                gates *= 0.5
+                cell *= gates[h : 2 * h]
+                cell += gates[:h] * z[3 * h :]
+                hid = np.tanh(cell)
+                hid *= gates[2 * h :]
+                out[t, side * h : (side + 1) * h] = hid
+        return self.p["o"].T @ out + self.p["oc"][:, None]
+
     def decode(self, x: np.ndarray) -> np.ndarray:
-        """The likeliest tag sequences."""
-        e = self.emissions(x)[0]
-        n, steps, _ = e.shape
-        best, came = e[:, 0], np.zeros((steps, n, N_TAGS), np.int8)
+        """The likeliest tag sequences. Where no other tag comes near "outside", whatever the transitions
+        add, the sequence is outside throughout and isn't searched."""
+        e = self.likelihoods(x)
+        trans, steps = self.p["t"], x.shape[1]
+        gain = 2 * max(0.0, float(trans.max() - trans[0, 0]))
+        some = np.flatnonzero((e[:, 1:].max(axis=1) - e[:, 0]).max(axis=0) + gain >= 0)
+        out = np.zeros(x.shape, np.int8)
+        if not len(some):
+            return out
+        e = np.ascontiguousarray(e[:, :, some].transpose(2, 0, 1))
+        best, came = e[:, 0], np.zeros((steps, len(some), N_TAGS), np.int8)
         for t in range(1, steps):
-            s = best[:, :, None] + self.p["t"]
+            s = best[:, :, None] + trans
             came[t] = s.argmax(1)
             best = s.max(1) + e[:, t]
-        out = np.zeros((n, steps), np.int8)
-        out[:, -1] = best.argmax(1)
+        tags = np.zeros((len(some), steps), np.int8)
+        tags[:, -1] = best.argmax(1)
         for t in range(steps - 1, 0, -1):
-            out[:, t - 1] = came[t][np.arange(n), out[:, t]]
+            tags[:, t - 1] = came[t][np.arange(len(some)), tags[:, t]]
+        out[some] = tags
         return out
 
 
-def training_windows(n: int = 1600, seed: int = 11) -> tuple[np.ndarray, np.ndarray]:
+def training_windows(n: int = 2400, seed: int = 11) -> tuple[np.ndarray, np.ndarray]:
     """Labelled windows: invented text with personal data in many written forms, and with numbers
     that are none (years, prices, dates, versions, identifiers)."""
     rng = np.random.default_rng(seed)
@@ -243,39 +287,58 @@ def training_windows(n: int = 1600, seed: int = 11) -> tuple[np.ndarray, np.ndar
         return " ".join(word() + pick("", "", "", ",", ".", "\n") for _ in range(k))
 
     def card():
-        d = num(pick(13, 14, 15))
+        d = num(pick(13, 14, 15, 15, 15))
         d += next(c for c in "0123456789" if luhn(d + c))
-        sep = pick("", " ", "-", ".")
+        sep = pick("", "", " ", "-", ".")
         return sep.join(d[i : i + 4] for i in range(0, len(d), 4))
 
+    def host():
+        return ".".join([*(word().lower() + pick("", "", num(1), "-x") for _ in range(rng.integers(1, 4))), pick("com", "org", "net", "co.uk", "de", "example")])
+
+    def secret():
+        chars = pick("0123456789abcdef", "0123456789abcdef", "0123456789ABCDEF", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789", "ABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789_-+/")
+        return pick("", "", "", "sk-", "key_", "AK") + "".join(chars[i] for i in rng.integers(0, len(chars), rng.integers(20, 49)))
+
     def entity():
-        kind = rng.integers(0, 5)
-        if kind == 0:
-            return 1, f"{word().lower()}{pick('.', '_', '', '+')}{pick(word().lower(), num(2))}@{word().lower()}{pick('', '-x')}.{pick('com', 'org', 'net', 'co.uk', 'de')}"
-        if kind == 1:
-            return 2, ".".join(str(rng.integers(1, 256)) for _ in range(4))
+        kind = rng.integers(0, 8)
+        if kind <= 1:
+            return 1, f"{word().lower()}{pick('.', '_', '', '+')}{pick(word().lower(), num(2), num(1))}@{host()}"
         if kind == 2:
-            return 3, card()
+            return 2, ".".join(str(rng.integers(1, 256)) for _ in range(4))
         if kind == 3:
+            return 3, card()
+        if kind == 4:
             return 4, f"+{rng.integers(1, 99)}{pick(' ', '-', '.', ' (')}{num(3)}{pick(' ', '-', ') ')}{num(3)}{pick(' ', '-', '.')}{num(4)}"
-        return 4, pick(f"({num(3)}) {num(3)}-{num(4)}", f"{num(3)}-{num(3)}-{num(4)}", f"{num(3)}.{num(3)}.{num(4)}", f"({num(3)}) {num(3)} {num(4)}")
+        if kind == 5:
+            return 4, pick(f"({num(3)}) {num(3)}-{num(4)}", f"{num(3)}-{num(3)}-{num(4)}", f"{num(3)}.{num(3)}.{num(4)}", f"({num(3)}) {num(3)} {num(4)}")
+        return 5, secret()
+
+    def lead(kind):
+        """What may stand before an entity: the name of a secret, a mark, a quote."""
+        if kind == 5:
+            name = pick("token", "key", "api_key", "secret", "password", "auth", "access")
+            return pick(name, name.upper(), name.capitalize()) + pick(' = "', "=", ": ", ' = "', ": '", ' "', " ")
+        return pick("", "", "", "", "(", "<", '"', "| ")
+
+    def tail():
+        """What may stand right after an entity."""
+        return pick("", "", "", "", "!!", "###", "%%%", "***", '"', ")", "$$$", " |")
 
     def harmless():
-        return pick(num(pick(1, 2, 3, 4, 5, 6, 7, 8)), f"{rng.integers(1900, 2040)}-{rng.integers(1, 13):02d}-{rng.integers(1, 29):02d}", f"{rng.integers(0, 24)}:{num(2)}", f"{num(1)}.{num(1)}.{num(1)}", f"{num(3)}.{num(2)}", f"@{word()}", f"{num(2)}/{num(2)}/{num(4)}", f"{rng.integers(1990, 2030)}-{rng.integers(1990, 2030)}", f"{num(2)} {num(3)} {num(3)}", f"n{num(9)}", f"{num(2)}%", f"{rng.integers(1900, 2040)}-{rng.integers(1, 13):02d}-{rng.integers(1, 29):02d} {num(2)}:{num(2)}")
+        return pick(num(pick(1, 2, 3, 4, 5, 6, 7, 8)), f"{rng.integers(1900, 2040)}-{rng.integers(1, 13):02d}-{rng.integers(1, 29):02d}", f"{rng.integers(0, 24)}:{num(2)}", f"{num(1)}.{num(1)}.{num(1)}", f"{num(3)}.{num(2)}", f"@{word()}", f"{num(2)}/{num(2)}/{num(4)}", f"{rng.integers(1990, 2030)}-{rng.integers(1990, 2030)}", f"{num(2)} {num(3)} {num(3)}", f"n{num(9)}", f"{num(2)}%", f"{rng.integers(1900, 2040)}-{rng.integers(1, 13):02d}-{rng.integers(1, 29):02d} {num(2)}:{num(2)}", "".join(word() for _ in range(rng.integers(3, 7))), f"{word()}-{word()}_{word()}/{word()}", f"{word().upper()}{num(3)}", f"http://{host()}/{word()}/{word()}{num(2)}", "token " + word(), "key: " + word(), f"{num(1)}.{num(1)}", f"<{word()}>")
 
-    xs, ys = np.zeros((n, WINDOW), np.int64), np.zeros((n, WINDOW), np.int64)
+    xs, ys = np.zeros((n, TRAIN), np.int64), np.zeros((n, TRAIN), np.int64)
     for i in range(n):
         s, tags = text(rng.integers(2, 9)) + pick(" ", " ", "\n", ": "), []
         tags = [0] * len(s)
-        for _ in range(rng.integers(1, 3)):
+        for _ in range(rng.integers(1, 4)):
             kind, e = entity() if rng.random() < 0.62 else (0, harmless())
-            s += e
-            tags += [2 * kind - 1, *[2 * kind] * (len(e) - 1)] if kind else [0] * len(e)
-            gap = pick(" ", ". ", ", ", "\n") + text(rng.integers(1, 5)) + " "
-            s += gap
-            tags += [0] * len(gap)
-        at = int(rng.integers(0, max(1, len(s) - WINDOW)))
-        c, t = classes(s)[at : at + WINDOW], np.array(tags)[at : at + WINDOW]
+            before, after = lead(kind), tail()
+            gap = after + pick(" ", ". ", ", ", "\n") + text(rng.integers(1, 5)) + " "
+            s += before + e + gap
+            tags += [0] * len(before) + ([2 * kind - 1, *[2 * kind] * (len(e) - 1)] if kind else [0] * len(e)) + [0] * len(gap)
+        at = int(rng.integers(0, max(1, len(s) - TRAIN)))
+        c, t = classes(s)[at : at + TRAIN], np.array(tags)[at : at + TRAIN]
         xs[i, : len(c)], ys[i, : len(t)] = c, t
     return xs, ys
 
@@ -288,82 +351,75 @@ def trained() -> Tagger:
     if not _TRAINED:
         tagger = Tagger()
         tagger.fit(*training_windows())
-        _TRAINED.append(tagger)
+        _TRAINED.append(tagger.light())
     return _TRAINED[0]
 
 
-def regions(text: str) -> list[tuple[int, int]]:
-    """Surroundings of digits and @, merged where they meet."""
-    out: list[list[int]] = []
-    for m in _SEED.finditer(text):
-        a, b = max(0, m.start() - MARGIN), min(len(text), m.end() + MARGIN)
-        if out and a <= out[-1][1]:
-            out[-1][1] = b
-        else:
-            out.append([a, b])
-    return [(a, b) for a, b in out]
-
-
-def tagged_spans(texts: list[str], tagger: Tagger, batch: int = 2048) -> list[list[tuple[str, int, int]]]:
+def tagged_spans(texts: list[str], tagger: Tagger, batch: int = 512) -> list[list[tuple[str, int, int]]]:
     """Spans the tagger finds in each text, windows reconciled to one tagging."""
-    jobs = []  # (text, region, first of window)
-    for i, text in enumerate(texts):
-        for a, b in regions(text):
-            last = max(a, b - WINDOW)
-            jobs += [(i, a, b, s) for s in [*range(a, last, STRIDE), last]]
     spans: list[list[tuple[str, int, int]]] = [[] for _ in texts]
-    coded: dict[int, np.ndarray] = {}
-    open_: dict[tuple[int, int], tuple[np.ndarray, np.ndarray]] = {}
-
-    def finish(i: int, a: int, b: int) -> None:
-        tags, at = open_.pop((i, a))[0], 0
-        while at < b - a:
-            t = int(tags[at])
-            if t % 2:
-                end = at + 1
-                while end < b - a and tags[end] == t + 1:
-                    end += 1
-                spans[i].append((KINDS[t // 2], a + at, a + end))
-                at = end
-            else:
-                at += 1
-
+    coded = [classes(t) for t in texts]
+    jobs = [(i, s) for i, c in enumerate(coded) for s in ([*range(0, max(1, len(c) - WINDOW), STRIDE), max(0, len(c) - WINDOW)] if len(c) > WINDOW else [0] if len(c) else [])]
+    jobs.sort(key=lambda j: min(WINDOW, len(coded[j[0]])))  # windows of like length share a batch
+    marks: dict[int, tuple[np.ndarray, np.ndarray]] = {}
     for lo in range(0, len(jobs), batch):
         part = jobs[lo : lo + batch]
-        x = np.zeros((len(part), WINDOW), np.int64)
-        for k, (i, a, b, s) in enumerate(part):
-            if i not in coded:
-                coded = {i: classes(texts[i])}
-            c = coded[i][s : min(b, s + WINDOW)]
+        steps = max(min(WINDOW, len(coded[i]) - s) for i, s in part)
+        x = np.zeros((len(part), steps), np.int64)
+        for k, (i, s) in enumerate(part):
+            c = coded[i][s : s + WINDOW]
             x[k, : len(c)] = c
         tags = tagger.decode(x)
-        for k, (i, a, b, s) in enumerate(part):
-            if (i, a) not in open_:
-                open_[i, a] = np.zeros(b - a, np.int8), np.full(b - a, -1, np.int64)
-            n = min(b, s + WINDOW) - s
-            inside = np.minimum(np.arange(n) + (s == a) * WINDOW, np.arange(n)[::-1] + (s + n == b) * WINDOW)
-            best, depth = open_[i, a]
-            view = slice(s - a, s - a + n)
-            better = inside > depth[view]
-            best[view] = np.where(better, tags[k, :n], best[view])
-            depth[view] = np.maximum(depth[view], inside)
-            if s + n == b:
-                finish(i, a, b)
+        marked = tags.any(axis=1)
+        for k, (i, s) in enumerate(part):
+            size = len(coded[i])
+            if marked[k] or size > WINDOW:  # a text of one window without a mark has none
+                if i not in marks:
+                    marks[i] = np.zeros(size, np.int8), np.full(size, -1, np.int64)
+                n = min(WINDOW, size - s)
+                inside = np.minimum(np.arange(n) + (s == 0) * WINDOW, np.arange(n)[::-1] + (s + n == size) * WINDOW)
+                best, depth = marks[i]
+                view = slice(s, s + n)
+                better = inside > depth[view]
+                best[view] = np.where(better, tags[k, :n], best[view])
+                depth[view] = np.maximum(depth[view], inside)
+    for i, (tags, _) in marks.items():
+        starts = np.flatnonzero(tags % 2 == 1)
+        for at in starts.tolist():
+            t, end = int(tags[at]), at + 1
+            while end < len(tags) and tags[end] == t + 1:
+                end += 1
+            spans[i].append((TAGGED[t // 2], at, end))
     return spans
 
 
+def whole_key(text: str, a: int, b: int) -> tuple[int, int]:
+    """The run of key characters around a span, without trailing marks."""
+    while a > 0 and text[a - 1] in _KEY:
+        a -= 1
+    while b < len(text) and text[b] in _KEY:
+        b += 1
+    while a < b and text[a] in "=+/-_":
+        a += 1
+    return a, b
+
+
 def added_spans(text: str, base: list[tuple[str, int, int]], found: list[tuple[str, int, int]]) -> list[tuple[str, int, int]]:
-    """The tagger's spans that the base lacks and that pass their kind's test."""
-    out = []
+    """The tagger's spans that the base lacks and that pass their kind's test; they don't overlap."""
+    out: list[tuple[str, int, int]] = []
     for kind, a, b in found:
+        if kind == "secret":
+            a, b = whole_key(text, a, b)
         s = text[a:b]
-        if kind == "ip":
+        if kind == "secret":
+            ok = len(s) >= SECRET and any(c.isalpha() for c in s) and sum(c.isdigit() for c in s) >= 2
+        elif kind == "ip":
             ok = s.count(".") == 3 and all(p.isascii() and p.isdigit() for p in s.split(".")) and _valid("ip", s)
         elif kind == "email":
             ok = s.count("@") == 1 and _DOMAIN.search(s) is not None
         else:
             ok = s[-1:] in "0123456789" and s[:1] in "(+0123456789" and _valid(kind, s)
-        if ok and all(b <= x or a >= y for _, x, y in base) and not (text[b : b + 1].isalnum() or (a and text[a - 1].isalnum())):
+        if ok and all(b <= x or a >= y for _, x, y in (*base, *out)) and not (text[b : b + 1].isalnum() or (a and text[a - 1].isalnum())):
             out.append((kind, a, b))
     return out
 
@@ -374,7 +430,7 @@ def detect(texts: list[str], tagger: Tagger) -> list[tuple[list, list]]:
     out = []
     for t, b, f in zip(texts, base, tagged_spans(texts, tagger)):
         more = added_spans(t, b, f)
-        out.append((b, sorted([*b, *more], key=lambda s: (s[1], KINDS.index(s[0]), s[2])) if more else b))
+        out.append((b, sorted([*b, *more], key=lambda s: (s[1], TAGGED.index(s[0]), s[2])) if more else b))
     return out
 
 
@@ -395,7 +451,7 @@ def _detect(batches: Iterator[pa.RecordBatch], model) -> Iterator[pa.RecordBatch
         found = detect(texts, tagger)
         counts = [pa.array([sum(k == kind for k, _, _ in base) for base, _ in found], pa.int64()) for kind in KINDS]
         sha = pa.array([hashlib.sha256(digest(base).encode()).hexdigest() for base, _ in found])
-        yield pa.RecordBatch.from_arrays([b.column(0), *counts, sha, pa.array([digest(s) for _, s in found]), pa.array([len(s) - len(base) for base, s in found], pa.int64())], ["doc_id", *(f"n_{k}" for k in KINDS), "base_sha256", "spans", "n_added"])
+        yield pa.RecordBatch.from_arrays([b.column(0), *counts, sha, pa.array([digest(s) for _, s in found]), pa.array([len(s) - len(base) for base, s in found], pa.int64()), pa.array([sum(k == "secret" for k, _, _ in s) for _, s in found], pa.int64())], ["doc_id", *(f"n_{k}" for k in KINDS), "base_sha256", "spans", "n_added", "n_secret"])
 
 
 def _redact(batches: Iterator[pa.RecordBatch], model, at: int) -> Iterator[pa.RecordBatch]:
@@ -408,10 +464,10 @@ def _redact(batches: Iterator[pa.RecordBatch], model, at: int) -> Iterator[pa.Re
 
 
 def find(docs: DataFrame) -> DataFrame:
-    """doc_id, counts of base spans by kind, base_sha256, spans, n_added for each row of ``docs``."""
+    """doc_id, counts of base spans by kind, base_sha256, spans, n_added, n_secret for each row of ``docs``."""
     model = docs.sparkSession.sparkContext.broadcast(trained())
     rows = docs.selectExpr("cast(doc_id as bigint) as doc_id", "text")
-    return common.arrow_map(rows, partial(_detect, model=model), f"doc_id long, {', '.join(f'n_{k} long' for k in KINDS)}, base_sha256 string, spans string, n_added long")
+    return common.arrow_map(rows, partial(_detect, model=model), f"doc_id long, {', '.join(f'n_{k} long' for k in KINDS)}, base_sha256 string, spans string, n_added long, n_secret long")
 
 
 def redacted(docs: DataFrame) -> DataFrame:

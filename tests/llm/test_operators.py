@@ -255,7 +255,7 @@ def test_base_spans_equal_the_expressions():
 
 def test_personal_data(spark, edge, empty):
     text = "é mail bo.b@x-y.org, ip 10.0.0.1 and 10.0.0.999; card 4111 1111 1111 1111 phone +1 (555) 010-9999, also (555) 123-4567 today 2024-01-02."
-    docs = edge.select("doc_id", "text").union(spark.createDataFrame([(70, text), (71, "no data")], "doc_id long, text string"))
+    docs = edge.unionByName(spark.createDataFrame([(70, text), (71, "no data")], "doc_id long, text string"), allowMissingColumns=True)  # with columns of clashing names
     got = {r.doc_id: r for r in pii.find(docs).collect()}
     for r in docs.collect():
         assert got[r.doc_id].base_sha256 == hashlib.sha256(pii.digest(plain_spans(r.text or "")).encode()).hexdigest()
@@ -268,7 +268,7 @@ def test_personal_data(spark, edge, empty):
     assert "[EMAIL]" in clean[70] and "4111" not in clean[70] and "2024-01-02" in clean[70] and clean[71] == "no data"
 
 
-def test_tagger_learns_and_its_gradient():
+def test_tagger_learns_and_its_gradient(spark):
     x, y = pii.training_windows(12, 5)
     t = pii.Tagger(hidden=4)
     loss, grads = t.loss_and_gradient(x, y)
@@ -280,6 +280,18 @@ def test_tagger_learns_and_its_gradient():
         down = t.loss_and_gradient(x, y)[0]
         t.p[name][at] = old
         assert grads[name][at] == pytest.approx((up - down) / (2 * eps), rel=1e-3, abs=1e-6)
+    texts = [r.text or "" for r in common.table(spark, "/root/testdata/sf0.01", "documents").collect()]
+    found = pii.tagged_spans(texts, pii.trained())
+    base = [set(pii.base_spans(t)) for t in texts]
+    assert sum(len(b & set(f)) for b, f in zip(base, found)) >= 0.95 * sum(map(len, base)) > 20
+    keys = [{(m.start(1), m.end(1)) for m in re.finditer(r'(?i)token = "([0-9a-f]{40})"', t)} for t in texts]
+    added = [[(k, a, b) for k, a, b in pii.added_spans(t, list(b), f)] for t, b, f in zip(texts, base, found)]
+    marked = [{(a, b) for k, a, b in m if k == "secret"} for m in added]
+    assert sum(len(k & m) for k, m in zip(keys, marked)) >= 0.95 * sum(map(len, keys)) > 5
+    assert sum(map(len, added)) <= 1.05 * sum(map(len, keys))  # clean text is left alone
+    odd = ["call (555) 123-4567 or 555.123.4567 now", "api_key: sk-9fK2mQ8xZ1vB7nL4tR6yW3cD5 end", "card 4012.8888.8888.1881 ok"]
+    got = [pii.detect([t], pii.trained())[0][1] for t in odd]
+    assert "phone" in {k for k, _, _ in got[0]} and [odd[1][a:b] for _, a, b in got[1]] == ["sk-9fK2mQ8xZ1vB7nL4tR6yW3cD5"]
     xs, ys = pii.training_windows(200, 77)
     assert (pii.trained().decode(xs) == ys).mean() > 0.97
 
