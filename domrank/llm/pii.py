@@ -394,11 +394,19 @@ def tagged_spans(texts: list[str], tagger: Tagger, batch: int = 512) -> list[lis
 
 
 def whole_key(text: str, a: int, b: int) -> tuple[int, int]:
-    """The run of key characters around a span, without trailing marks."""
+    """The longest run of key characters that a span touches, without leading marks."""
     while a > 0 and text[a - 1] in _KEY:
         a -= 1
     while b < len(text) and text[b] in _KEY:
         b += 1
+    runs, at = [(a, a)], a
+    while at < b:
+        end = at
+        while end < b and text[end] in _KEY:
+            end += 1
+        runs.append((at, end))
+        at = end + 1
+    a, b = max(runs, key=lambda r: (r[1] - r[0], -r[0]))
     while a < b and text[a] in "=+/-_":
         a += 1
     return a, b
