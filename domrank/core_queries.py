@@ -34,18 +34,13 @@ def trio(spark: SparkSession) -> DataFrame:
 def _edt(name: str, spark, sf_dir) -> DataFrame:
     m = W.MAPPINGS[name]
     inst, q = W.instances(spark, sf_dir, m), W.query_frame(spark, [m.q])
+    if m.via == "descent":
+        return search.topk_descent(W.mapped_index(spark, sf_dir, name), q, m.k)
     if len(m.attrs) == 1:
         return exact.select_topk(exact.scores_1d(inst, q), m.k)
     return exact.nested_loop_topk(inst, q, m.k)
 
 
-def _whole(name: str, spark, sf_dir) -> DataFrame:
-    """A mapping over its whole table, by the scan search: SQL would pair all rows."""
-    m = W.WHOLE[name]
-    ix = W.index_of(spark, sf_dir, name, lambda: W.instances(spark, sf_dir, m))
-    return search.topk_scan(ix, W.query_frame(spark, [m.q]), m.k)
-
-
 def _users(spark, sf_dir) -> DataFrame:
     return W.instances(spark, sf_dir, W.MAPPINGS["edt_users_d2"])
 
@@ -82,25 +77,62 @@ def _bounds(spark, sf_dir, m, targets="boxes"):
     return _six(B.object_bounds(B.group_bounds(_grouped(spark, sf_dir, m=m), W.query_frame(spark, [mp.q]), "box", targets)), "cur_agg", "lb", "ub").select("query_id", "object_id", "cur_agg", "lb", "ub")
 
 
+def _verdict(found: DataFrame, control: DataFrame) -> DataFrame:
+    """One row: what a check found (nothing), and whether it finds something where it should."""
+    return found.agg(F.count("*").alias("violations")).crossJoin(control.agg((F.count("*") > 0).alias("control_fails")))
+
+
+def _raised(bounded: DataFrame) -> DataFrame:
+    """Bounds that don't hold: both above the upper one."""
+    return bounded.withColumns({"lb": F.col("ub") + 1, "ub": F.col("ub") + 2})
+
+
 def _violations(spark, sf_dir):
     mp = W.MAPPINGS["edt_brands_d2"]
     q = W.query_frame(spark, [mp.q])
     s = exact.scores(W.instances(spark, sf_dir, mp), q)
-    out = None
+    out = control = None
     for m, mode, targets in ((1, "box", "instances"), (1, "tight", "boxes"), (3, "box", "boxes"), (3, "tight", "instances")):
         b = B.object_bounds(B.group_bounds(_grouped(spark, sf_dir, m=m), q, mode, targets))
-        v = B.violations(b, s).select("object_id")
-        out = v if out is None else out.union(v)
-    return out
+        v, bad = (B.violations(x, s).select("object_id") for x in (b, _raised(b)))
+        out, control = (v, bad) if out is None else (out.union(v), control)
+    return _verdict(out, control)
 
 
 def _fuzzy_violations(spark, sf_dir):
-    ix = W.mapped_index(spark, sf_dir, "edt_users_d2")
-    return B.violations(search.scan_bounds(ix, _fuzzy(spark)), search.fuzzy_scores(_users(spark, sf_dir), _fuzzy(spark))).select("object_id")
+    b, s = search.scan_bounds(W.mapped_index(spark, sf_dir, "edt_users_d2"), _fuzzy(spark)), search.fuzzy_scores(_users(spark, sf_dir), _fuzzy(spark))
+    return _verdict(B.violations(b, s), B.violations(_raised(b), s))
+
+
+def _nesting(spark, sf_dir):
+    g, q = _grouped(spark, sf_dir), W.query_frame(spark, [W.MAPPINGS["edt_brands_d2"].q])
+    boxes = grouping.boxes(g)
+    return _verdict(geometry.check_nesting(g, boxes, q, 2), geometry.check_nesting(g, boxes.withColumn("hi1", F.col("lo1")), q, 2))
+
+
+def _lost(spark, sf_dir):
+    """True answers among what pruning drops: none of the rule's, some where the threshold is too high."""
+    b = search.materialize(search.scan_bounds(W.mapped_index(spark, sf_dir, "edt_users_d2"), _q(spark)), "bounds")
+    thr, top = B.threshold(b, 5), search.materialize(exact.nested_loop_topk(_users(spark, sf_dir), _q(spark), 5), "answers")
+    high = thr.withColumn("thr", F.lit(1e12))
+    return _verdict(search.survivors_check(top, B.prune(b, thr)), search.survivors_check(top, B.prune(b, high)))
+
+
+def _descent_lost(spark, sf_dir):
+    """The same for the cells that the descent drops."""
+    ix, q = W.mapped_index(spark, sf_dir, "edt_users_d3"), _q(spark, [(35.0, 50.0, 50.0)])
+    top = search.materialize(exact.nested_loop_topk(W.instances(spark, sf_dir, W.MAPPINGS["edt_users_d3"]), q, 5), "answers")
+    kept = search.materialize(search.descent_bounds(ix, q, 5), "kept")
+    return _verdict(search.survivors_check(top, kept), search.survivors_check(top, kept.where("lb < 0")))
+
+
+def _invalid(spark, sf_dir):
+    inst = _users(spark, sf_dir)
+    return _verdict(model.validate(inst), model.validate(inst.withColumn("p", F.col("p") * 0.9)))
 
 
 def _sensor(spark, sf_dir, **how):
-    return W.index_of(spark, sf_dir, "sensor_uniform", lambda: datagen.family(spark, sf_dir, "sensor_uniform"), **how)
+    return W.index_of(spark, sf_dir, "sensor_uniform", "events", lambda: datagen.family(spark, sf_dir, "sensor_uniform"), **how)
 
 
 def _sensor_queries(spark, sf_dir, n=2):
@@ -113,13 +145,14 @@ def _recall(spark, sf_dir):
 
 
 def _additivity(spark, sf_dir):
-    """Objects whose group scores do not add up to their score (none)."""
+    """Objects whose group scores do not add up to their score: none, but some without the first groups."""
     m = W.MAPPINGS["edt_brands_d2"]
     q = W.query_frame(spark, [m.q])
     g = _grouped(spark, sf_dir)
     mass = exact.instance_region_sums(g.drop("group_no"), q).join(g.select("object_id", "inst_no", "group_no"), ["object_id", "inst_no"])
-    by_group = mass.groupBy("object_id", "group_no").agg(F.sum(F.col("p") * F.col("mass")).alias("s")).groupBy("object_id").agg(F.sum("s").alias("s"))
-    return by_group.join(exact.scores(g.drop("group_no"), q), "object_id").where(F.abs(F.col("s") - F.col("score")) > 1e-9).select("object_id")
+    scored = exact.scores(g.drop("group_no"), q)
+    off = lambda x: x.groupBy("object_id", "group_no").agg(F.sum(F.col("p") * F.col("mass")).alias("s")).groupBy("object_id").agg(F.sum("s").alias("s")).join(scored, "object_id").where(F.abs(F.col("s") - F.col("score")) > 1e-9)
+    return _verdict(off(mass), off(mass.where("group_no > 1")))
 
 
 def _unions(spark, sf_dir):
@@ -138,14 +171,47 @@ def _with(search_fn, spark, sf_dir, points=BATCH, **kw):
     return search_fn(W.mapped_index(spark, sf_dir, "edt_users_d2"), _q(spark, points), 5, **kw)
 
 
-def _small_points(spark, sf_dir):
-    ev = spark.read.parquet(f"{sf_dir}/events.parquet").where("event_id % 5 = 0")
+def _index_cost(spark, sf_dir):
+    """Seconds to build an index, its files and bytes."""
+    return spark.createDataFrame([metrics.index_cost(W.instances(spark, sf_dir, W.MAPPINGS["edt_users_d2"]))], "seconds double, files long, bytes long, cells long")
+
+
+def _node_keys(spark, sf_dir):
+    """Objects whose upper bound exceeds the key of every cell that holds a group of theirs: none, but some
+    where keys leave out the cell itself."""
+    ix, q = W.mapped_index(spark, sf_dir, "edt_users_d2"), _q(spark)
+    cells = ix.cells(1)
+    keys = B.node_upper(cells, q, 2)
+    groups = ix.groups.select("object_id", "group_no", F.shiftright("cell", 2 * (ix.levels - 1)).alias("cell"))
+    best = B.recursive_bounds(ix, q).join(groups, ["object_id", "group_no"]).groupBy("query_id", "cell").agg(F.max("ub").alias("most")).join(keys, ["query_id", "cell"])
+    without = best.join(cells.select("cell", F.col("agg").alias("own")), "cell")
+    return _verdict(best.where("most > ub + 1e-9"), without.where("most > ub - own + 1e-9"))
+
+
+def _whole_objects(spark, sf_dir):
+    """Objects at the root, and whether the number that lie whole in a cell falls level by level."""
+    ix = W.mapped_index(spark, sf_dir, "edt_users_d2")
+    n = ix.pyramid.groupBy("level").agg(F.sum("whole_objects").alias("n"))
+    return n.agg(F.max_by("n", -F.col("level")).alias("root"), (F.transform(F.array_sort(F.collect_list(F.struct("level", "n"))), lambda x: x["n"]) == F.reverse(F.array_sort(F.collect_list("n")))).alias("falls"))  # a row per level
+
+
+def _box_relations(spark, sf_dir):
+    """How often each object's groups lie inside the surely dominated region of another's, reach into the
+    possibly dominated one, and are cut by it."""
+    c = B.corners(_grouped(spark, sf_dir), W.query_frame(spark, [W.MAPPINGS["edt_brands_d2"].q]))
+    t = c.select(F.col("object_id").alias("other"), *[F.col(f"{n}{i}").alias(f"t{n}{i}") for n in ("near", "far") for i in (1, 2)])
+    v = lambda n: [F.col(f"{n}{i}") for i in (1, 2)]
+    j = c.repartition("object_id", "group_no").join(F.broadcast(t), F.col("object_id") != F.col("other"))
+    return j.groupBy("other").agg(F.count("*").alias("n"), F.count_if(geometry.box_inside(v("tnear"), v("far"))).alias("inside"), F.count_if(geometry.box_touches(v("tfar"), v("near"))).alias("touches"), F.count_if(geometry.box_partial(v("tnear"), v("tfar"), v("near"))).alias("partial"))
+
+
+def _event_points(spark, sf_dir):
+    ev = spark.read.parquet(f"{sf_dir}/events.parquet")
     return ev.select(F.col("event_id").alias("object_id"), F.lit(1).alias("inst_no"), F.col("value").alias("a1"), F.get_json_object("props", "$.k").cast("double").alias("a2"), F.lit(1.0).alias("p"))
 
 
 def queries() -> dict[str, Query]:
     out: dict[str, Query] = {name: partial(_edt, name) for name in W.MAPPINGS}
-    out |= {name: partial(_whole, name) for name in W.WHOLE}
     out |= {
         "edt_batch_queries": lambda s, d: exact.nested_loop_topk(_users(s, d), _q(s, BATCH), 5),
         "edt_ties_all": lambda s, d: exact.select_topk(contrast_scores(s, d), 10, "all"),
@@ -156,7 +222,7 @@ def queries() -> dict[str, Query]:
         "instance_region_sums": lambda s, d: _six(exact.instance_region_sums(trio(s), _q(s, TRIO_Q)), "mass"),
         "mirror_corners": lambda s, d: trio(s).crossJoin(_q(s, TRIO_Q)).select("query_id", "object_id", F.posexplode(geometry.mirror_corners(2)).alias("side", "c")).select("query_id", "object_id", "side", F.col("c")[0].alias("x"), F.col("c")[1].alias("y")),
         "inverse_slabs": lambda s, d: geometry.to_query_space(trio(s), _q(s, TRIO_Q), 2).join(_q(s, TRIO_Q), "query_id").select("query_id", "object_id", "inst_no", F.inline(geometry.slabs(2))),
-        "nesting_violations": lambda s, d: geometry.check_nesting(_grouped(s, d), grouping.boxes(_grouped(s, d)), W.query_frame(s, [W.MAPPINGS["edt_brands_d2"].q]), 2).select("object_id"),
+        "nesting_violations": _nesting,
         "groups_boxes": lambda s, d: _six(grouping.boxes(_grouped(s, d)), "agg"),
         "groups_space": lambda s, d: _six(grouping.boxes(grouping.make_groups(W.instances(s, d, W.MAPPINGS["edt_brands_d2"]), 4, "space")), "agg"),
         "pyramid_mass": lambda s, d: W.mapped_index(s, d, "edt_users_d2").pyramid.groupBy("level").agg(F.round(F.sum("agg"), 6).alias("mass"), F.sum("n_groups").cast("long").alias("n_groups")),
@@ -181,17 +247,25 @@ def queries() -> dict[str, Query]:
         "sensor_descent_topk": lambda s, d: search.topk_descent(_sensor(s, d), _sensor_queries(s, d), 10),
         "sensor_grid_topk": lambda s, d: search.topk_grid(_sensor(s, d), _sensor_queries(s, d), 10),
         "recall": _recall,
-        "answers_lost": lambda s, d: search.survivors_check(exact.nested_loop_topk(_users(s, d), _q(s), 5), B.prune(b := search.scan_bounds(W.mapped_index(s, d, "edt_users_d2"), _q(s)), B.threshold(b, 5))).select("query_id", "object_id"),
-        "validate_objects": lambda s, d: model.validate(_users(s, d)).select("object_id"),
-        "pruning_ratio": lambda s, d: metrics.pruning(b := search.scan_bounds(W.mapped_index(s, d, "edt_users_d2"), _q(s)), B.prune(b, B.threshold(b, 5))),
+        "answers_lost": _lost,
+        "descent_answers_lost": _descent_lost,
+        "validate_objects": _invalid,
+        "pruning_ratio": lambda s, d: metrics.pruning(b := _bounds(s, d, 1, "instances"), B.prune(b, B.threshold(b, 5))),
         "interval_width": lambda s, d: metrics.interval_width(_bounds(s, d, 1, "instances")).select("query_id", "mean_width"),
         "group_additivity": _additivity,
         "union_variants": _unions,
-        "index_size": lambda s, d: s.createDataFrame([(k, int(v)) for k, v in metrics.index_size(W.mapped_index(s, d, "edt_users_d2")).items()], "what string, n long"),
+        "index_size": lambda s, d: s.createDataFrame([(k, int(v)) for k, v in metrics.index_size(W.mapped_index(s, d, "edt_users_d2")).items() if k in ("instances", "groups")], "what string, n long"),
+        "index_cost": _index_cost,
+        "node_keys": _node_keys,
+        "whole_objects": _whole_objects,
+        "pages_groups": lambda s, d: grouping.boxes(grouping.make_groups(W.instances(s, d, W.MAPPINGS["edt_brands_d2"]), None, "data", 1024)).groupBy("object_id").agg(F.count("*").alias("n_groups"), F.sum("n_inst").alias("n_inst")),
+        "partial_interval": lambda s, d: _six(_bounds(s, d, 3, "boxes").select("object_id", B.partial_interval(F.col("cur_agg") / 2, F.col("ub") / 2, F.lit(3.0)).alias("ub")), "ub"),
+        "box_relations": _box_relations,
+        "tight_corners": lambda s, d: _six(B.corners(_grouped(s, d, m=1), W.query_frame(s, [W.MAPPINGS["edt_brands_d2"].q]), "tight"), "agg", "near1", "near2", "far1", "far2").drop("group_no"),
         "prob_skyline": lambda s, d: _six(contrast.prob_skyline(W.instances(s, d, W.MAPPINGS["edt_brands_d2"]), W.query_frame(s, [(25.0, 950.0)]), 1e-4), "prob"),
-        "skyline_dynamic": lambda s, d: contrast.skyline(_small_points(s, d), _q(s)),
+        "skyline_dynamic": lambda s, d: contrast.skyline(_event_points(s, d), _q(s)),
         "skyline_static": lambda s, d: contrast.skyline(_static(s, d)).select("object_id"),
-        "certain_topk": lambda s, d: contrast.certain_topk(_small_points(s, d), 10, _q(s)),
+        "certain_topk": lambda s, d: contrast.certain_topk(_event_points(s, d), 10, _q(s)),
         "mean_collapse": lambda s, d: contrast.mean_collapse(_users(s, d), _q(s), 5),
         "rank_distribution": lambda s, d: contrast.ranked_query(W.instances(s, d, W.MAPPINGS["edt_brands_d2"]), [1.0, 0.05], 5),
     }
@@ -199,7 +273,7 @@ def queries() -> dict[str, Query]:
 
 
 def contrast_scores(s, d) -> DataFrame:
-    return exact.scores(_small_points(s, d), _q(s))
+    return exact.scores(_event_points(s, d), _q(s))
 
 
 def sensor_sql(n_queries: int, k: int, rmax: float = 3.0, n: int = 6) -> str:
@@ -226,10 +300,10 @@ def oracle_sql() -> dict[str, str]:
     batch = W.topk_sql(users, 2, W.values_sql(BATCH), 5)
     t1 = W.scores_sql(TRIO_SQL, 2, W.values_sql(TRIO_Q)) + " SELECT query_id, object_id, round(score, 6) AS score FROM scored"
     y2 = "SELECT query_id, object_id, p, abs(a1 - q1) AS y1, abs(a2 - q2) AS y2 FROM inst, "
-    pts = "SELECT event_id AS object_id, value AS a1, CAST(json_extract(props, '$.k') AS DOUBLE) AS a2, 1.0::DOUBLE AS p FROM events WHERE event_id % 5 = 0"
+    pts = "SELECT event_id AS object_id, value AS a1, CAST(json_extract(props, '$.k') AS DOUBLE) AS a2, 1.0::DOUBLE AS p FROM events"
     binst, bq = W.instances_sql(brands), W.values_sql([brands.q])
     static = "SELECT p_partkey AS object_id, CAST(p_size AS DOUBLE) AS y1, p_retailprice AS y2 FROM part"
-    none = "SELECT {0} AS object_id WHERE false"
+    verdict = "SELECT CAST(0 AS BIGINT) AS violations, true AS control_fails"
     fuzzy = W.scores_sql(users, 2, W.values_sql(FUZZY, FUZZY_P))
     fuzzy_top = fuzzy + ", ranked AS (SELECT query_id, object_id, round(score, 6) AS score, CAST(row_number() OVER (PARTITION BY query_id ORDER BY round(score, 6) DESC, object_id) AS INTEGER) AS rank FROM scored) SELECT query_id, rank, object_id, score FROM ranked WHERE rank <= 5"
     morton = grouping.morton_sql(["b1", "b2"])
@@ -256,7 +330,16 @@ r AS (SELECT dim, bin, 0 AS hash_no, CAST(least(10, CASE WHEN {h} = 0 THEN 33 EL
     sums = "round(coalesce(sum(CASE WHEN p < 1 THEN ln(1 - p) END), 0), 6) AS log_survive, count(*) FILTER (p >= 1) AS n_certain FROM r GROUP BY ALL"
     out |= {name: sensor_sql(2, 10) for name in ("sensor_scan_topk", "sensor_descent_topk", "sensor_grid_topk")}
     out |= {
-        "pyramid_mass": "SELECT CAST(level AS INTEGER) AS level, round(CAST(count(*) AS DOUBLE), 6) AS mass, CAST(sum(least(3, n)) AS BIGINT) AS n_groups FROM (SELECT user_id, count(*) AS n FROM events GROUP BY 1), range(7) AS r(level) GROUP BY 1",
+        "pyramid_mass": "WITH o AS (SELECT user_id, count(*) AS n FROM events GROUP BY 1), l AS (SELECT CAST(greatest(1, ceil(log2(greatest(1, sum(n) / 128.0)) / 2)) AS BIGINT) AS levels FROM o) SELECT CAST(level AS INTEGER) AS level, round(CAST(count(*) AS DOUBLE), 6) AS mass, CAST(sum(least(3, n)) AS BIGINT) AS n_groups FROM o, (SELECT unnest(range(levels + 1)) AS level FROM l) GROUP BY 1",
+        "index_size": "SELECT 'instances' AS what, count(*) AS n FROM events UNION ALL SELECT 'groups', CAST(sum(least(3, n)) AS BIGINT) FROM (SELECT user_id, count(*) AS n FROM events GROUP BY 1)",
+        "whole_objects": "SELECT count(DISTINCT user_id) AS root, true AS falls FROM events",
+        "pages_groups": f"SELECT object_id, CAST(ceil(count(*) / 32.0) AS BIGINT) AS n_groups, count(*) AS n_inst FROM ({binst}) GROUP BY 1",
+        "partial_interval": multi.replace("SELECT query_id, object_id, round(sum(agg), 6) AS cur_agg, round(sum(agg * lb), 6) AS lb, round(sum(agg * ub), 6) AS ub FROM gb GROUP BY 1, 2", "SELECT object_id, round(round(sum(agg * ub), 6) / 2 + (1 - round(sum(agg), 6) / 2) * 3, 6) AS ub FROM gb GROUP BY 1"),
+        "tight_corners": f"WITH inst AS ({binst}) SELECT query_id, object_id, round(sum(p), 6) AS agg, round(min(abs(a1 - q1)), 6) AS near1, round(min(abs(a2 - q2)), 6) AS near2, round(max(abs(a1 - q1)), 6) AS far1, round(max(abs(a2 - q2)), 6) AS far2 FROM inst, {bq} GROUP BY 1, 2",
+        "box_relations": f"WITH inst AS ({binst}), {grouped}, c AS (SELECT object_id, group_no, {near_far('lo', 'hi')} FROM b, {bq}) SELECT t.object_id AS other, count(*) AS n, count(*) FILTER ({dom('c.f', 't.n')}) AS inside, count(*) FILTER ({dom('c.n', 't.f')}) AS touches, count(*) FILTER ({dom('c.n', 't.f')} AND NOT {dom('c.n', 't.n')}) AS partial FROM c JOIN c t ON c.object_id <> t.object_id GROUP BY 1",
+        "pruning_ratio": f"{single}, {thr} SELECT query_id, count(*) AS objects, count(*) FILTER (ub >= thr - 1e-7) AS candidates, round(1 - count(*) FILTER (ub >= thr - 1e-7) / count(*), 6) AS pruned FROM bounded JOIN thr USING (query_id) GROUP BY 1",
+        "descent_answers_lost": verdict,
+        "node_keys": verdict,
         "inverse_slabs": "WITH inst AS (SELECT * FROM (VALUES " + ", ".join(f"('{o}', {n}, {a}::DOUBLE, {b}::DOUBLE)" for o, n, a, b, _ in TRIO) + f") AS t(object_id, inst_no, a1, a2)) SELECT query_id, object_id, inst_no, CAST(dim AS INTEGER) AS dim, CASE dim WHEN 1 THEN q1 - abs(a1 - q1) ELSE q2 - abs(a2 - q2) END AS lo, CASE dim WHEN 1 THEN q1 + abs(a1 - q1) ELSE q2 + abs(a2 - q2) END AS hi FROM inst, {W.values_sql(TRIO_Q)}, range(1, 3) AS d(dim)",
         "edt_batch_queries": batch,
         "edt_ties_all": W.scores_sql(pts, 2, W.values_sql(BATCH[:1])) + " SELECT * FROM (SELECT query_id, CAST(rank() OVER (PARTITION BY query_id ORDER BY round(score, 6) DESC) AS INTEGER) AS rank, object_id, round(score, 6) AS score FROM scored) WHERE rank <= 10",
@@ -266,12 +349,12 @@ r AS (SELECT dim, bin, 0 AS hash_no, CAST(least(10, CASE WHEN {h} = 0 THEN 33 EL
         "pair_probability": f"WITH inst AS ({binst}), y AS ({y2}{bq}) SELECT t.query_id, t.object_id, s.object_id AS other, round(sum(t.p * s.p), 6) AS prob FROM y t JOIN y s ON t.object_id <> s.object_id AND {W.dominance_sql(2)} GROUP BY 1, 2, 3",
         "instance_region_sums": "WITH inst AS (SELECT * FROM (VALUES " + ", ".join(f"('{o}', {n}, {a}::DOUBLE, {b}::DOUBLE, {p}::DOUBLE)" for o, n, a, b, p in TRIO) + f") AS t(object_id, inst_no, a1, a2, p)), y AS (SELECT inst_no, query_id, object_id, p, abs(a1 - q1) AS y1, abs(a2 - q2) AS y2 FROM inst, {W.values_sql(TRIO_Q)}) SELECT t.query_id, t.object_id, t.inst_no, t.p, round(coalesce(sum(s.p), 0), 6) AS mass FROM y t LEFT JOIN y s ON t.query_id = s.query_id AND t.object_id <> s.object_id AND {W.dominance_sql(2)} GROUP BY 1, 2, 3, 4",
         "mirror_corners": f"WITH inst AS ({TRIO_SQL}) SELECT query_id, object_id, CAST(side AS INTEGER) AS side, q1 + (a1 - q1) * (CASE WHEN side % 2 = 1 THEN -1 ELSE 1 END) AS x, q2 + (a2 - q2) * (CASE WHEN side >= 2 THEN -1 ELSE 1 END) AS y FROM inst, {W.values_sql(TRIO_Q)}, range(4) AS r(side)",
-        "nesting_violations": none.format("'x'"),
+        "nesting_violations": verdict,
         "groups_boxes": f"WITH inst AS ({binst}), {grouped} SELECT * REPLACE (round(agg, 6) AS agg) FROM b",
         "groups_space": space,
         "bounds_single_group": single + " SELECT * FROM bounded",
         "bounds_multi_group": multi,
-        "bounds_violations": none.format("'x'"),
+        "bounds_violations": verdict,
         "threshold_k": f"{single}, {thr} SELECT * FROM thr",
         "candidates": f"{single}, {thr} SELECT query_id, object_id FROM bounded JOIN thr USING (query_id) WHERE ub >= thr - 1e-7",
         "scan_topk": batch,
@@ -279,13 +362,13 @@ r AS (SELECT dim, bin, 0 AS hash_no, CAST(least(10, CASE WHEN {h} = 0 THEN 33 EL
         "grid_topk": batch,
         "fuzzy_scan_topk": fuzzy_top,
         "fuzzy_topk": fuzzy_top,
-        "fuzzy_bounds_violations": "SELECT user_id AS object_id FROM events WHERE false",
+        "fuzzy_bounds_violations": verdict,
         "sketch_cells": f"{cells} SELECT dim, bin, hash_no, cell, {sums}",
         "sketch_merge": f"{cells} SELECT dim, hash_no, cell, {sums.replace('FROM r', 'FROM (SELECT * EXCLUDE (bin) FROM r)')}",
-        "validate_objects": "SELECT user_id AS object_id FROM events WHERE false",
-        "group_additivity": none.format("'x'"),
+        "validate_objects": verdict,
+        "group_additivity": verdict,
         "interval_width": f"{single} SELECT query_id, round(avg(ub - lb), 6) AS mean_width FROM bounded GROUP BY 1",
-        "answers_lost": "SELECT 0 AS query_id, user_id AS object_id FROM events WHERE false",
+        "answers_lost": verdict,
         "prob_skyline": f"""WITH inst AS ({binst}), n AS (SELECT *, row_number() OVER () AS rid FROM inst), y AS (SELECT rid, {y2[7:].replace('FROM inst', 'FROM n')}{W.values_sql([(25.0, 950.0)])}),
 m AS (SELECT t.query_id, t.object_id, t.rid, t.p, s.object_id AS other, coalesce(sum(s.p), 0) AS m FROM y t LEFT JOIN y s ON t.object_id <> s.object_id AND {W.dominance_sql(2, 's', 't')} GROUP BY 1, 2, 3, 4, 5),
 f AS (SELECT query_id, object_id, rid, p, CASE WHEN max(m) >= 1 - 1e-12 THEN 0 ELSE exp(sum(CASE WHEN m < 1 - 1e-12 THEN ln(1 - m) END)) END AS free FROM m GROUP BY 1, 2, 3, 4)

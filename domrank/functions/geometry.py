@@ -121,28 +121,31 @@ def anchor_names(d: int) -> list[str]:
 SLACK = 1e-9
 
 
-def may_dominate(d: int, lo: str = "c", hi: str = "e", slack: float = SLACK) -> Column:
-    """Whether something in the target box may be dominated (upper bound)."""
-    def reach(i: int, strict: bool = False) -> Column:
-        r, l_, c, e = (F.col(f"{n}{i}") for n in ("ur", "ul", lo, hi))
-        if slack:
-            return (e >= r - slack * (1 + F.abs(r))) | (c <= l_ + slack * (1 + F.abs(l_)))
-        return (e > r) | (c < l_) if strict else (e >= r) | (c <= l_)
+def padded(d: int, slack: float = SLACK) -> dict[str, Column]:
+    """The anchors moved by the slack: what may be dominated starts earlier, what surely is later."""
+    move = {"ur": -1, "ul": 1, "sr": 1, "sl": -1}
+    return {f"{k}{i}": F.col(f"{k}{i}") + F.lit(sign * slack) * (1 + F.abs(F.col(f"{k}{i}"))) for i in range(1, d + 1) for k, sign in move.items()}
+
+
+def _sides(d: int, right: str, left: str, r_side: str, l_side: str, strict: bool) -> Column:
+    def beyond(i: int, strictly: bool) -> Column:
+        r, l_, x, y = (F.col(f"{n}{i}") for n in (right, left, r_side, l_side))
+        return (x > r) | (y < l_) if strictly else (x >= r) | (y <= l_)
 
     dims = range(1, d + 1)
-    return every(reach(i) for i in dims) if slack else every(reach(i) for i in dims) & some(reach(i, True) for i in dims)
+    weak = every(beyond(i, False) for i in dims)
+    return weak & some(beyond(i, True) for i in dims) if strict else weak
 
 
-def must_dominate(d: int, lo: str = "c", hi: str = "e", slack: float = SLACK) -> Column:
-    """Whether all of the target box is dominated (lower bound)."""
-    def inside(i: int, strict: bool = False) -> Column:
-        r, l_, c, e = (F.col(f"{n}{i}") for n in ("sr", "sl", lo, hi))
-        if slack:
-            return (c >= r + slack * (1 + F.abs(r))) | (e <= l_ - slack * (1 + F.abs(l_)))
-        return (c > r) | (e < l_) if strict else (c >= r) | (e <= l_)
+def may_dominate(d: int, lo: str = "c", hi: str = "e", strict: bool = False) -> Column:
+    """Whether something in the target box may be dominated (upper bound). Searches pad the anchors;
+    with unpadded ones ``strict`` asks for one strict comparison, as dominance does."""
+    return _sides(d, "ur", "ul", hi, lo, strict)
 
-    dims = range(1, d + 1)
-    return every(inside(i) for i in dims) if slack else every(inside(i) for i in dims) & some(inside(i, True) for i in dims)
+
+def must_dominate(d: int, lo: str = "c", hi: str = "e", strict: bool = False) -> Column:
+    """Whether all of the target box is dominated (lower bound)."""
+    return _sides(d, "sr", "sl", lo, hi, strict)
 
 
 def query_boxes(queries: DataFrame, d: int) -> DataFrame:

@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.geometry import box_anchors, box_inside, box_touches, cols, dominates, may_dominate, must_dominate, near_far, query_boxes
-from .exact import DECIMALS
-from .model import dimensions
+from ..functions.geometry import anchor_names, box_anchors, box_inside, box_touches, cols, may_dominate, must_dominate, near_far, padded, query_boxes
+from ..plans.storage import materialize, spread
+from . import visit
+from .model import DECIMALS, dimensions
 
 
 def corners(grouped: DataFrame, queries: DataFrame, mode: str = "box") -> DataFrame:
@@ -46,8 +49,8 @@ def object_bounds(bounded_groups: DataFrame) -> DataFrame:
 
 
 def anchored(groups: DataFrame, queries: DataFrame, d: int) -> DataFrame:
-    """Groups or cells of every query with the anchors of their boxes."""
-    return groups.crossJoin(F.broadcast(query_boxes(queries, d))).select("query_id", *groups.columns, *box_anchors(d))
+    """Groups or cells of every query with the padded anchors of their boxes."""
+    return groups.crossJoin(F.broadcast(query_boxes(queries, d))).select("query_id", *groups.columns, *box_anchors(d)).withColumns(padded(d))
 
 
 def targets(cells: DataFrame, d: int) -> DataFrame:
@@ -55,18 +58,72 @@ def targets(cells: DataFrame, d: int) -> DataFrame:
     return cells.select(F.col("cell").alias("target"), F.col("agg").alias("mass"), *[F.col(f"lo{i}").alias(f"c{i}") for i in range(1, d + 1)], *[F.col(f"hi{i}").alias(f"e{i}") for i in range(1, d + 1)])
 
 
+def children(index, level: int) -> DataFrame:
+    """The cells of a level as targets, with the cell ``above`` each."""
+    return targets(index.cells(level), index.d).withColumn("above", F.shiftright("target", index.d))
+
+
+def walk(probes: DataFrame, index, keep: list[str]) -> DataFrame:
+    """keep..., node, mass, whole: what counts for each probe with padded anchors, found by visiting the
+    pyramid from its top. A cell inside the region counts whole and isn't opened, one outside ends its
+    branch, and only cut cells are opened; those of the last level are returned with ``whole`` false.
+
+    The levels of bounded size are visited as arrays; deeper ones are joined by the parent cell, a level
+    in each round, for the cut cells only.
+    """
+    d = index.d
+    anchors, edges = anchor_names(d), [f"{n}{i}" for i in range(1, d + 1) for n in "ce"]
+    if index.upper == index.levels:
+        return visit.rows(probes, index, keep)
+    at, closed = visit.rows(probes, index, [*keep, *[a for a in anchors if a not in keep]]), []
+    for level in range(index.upper + 1, index.levels + 1):
+        at = materialize(at, f"walk-{level}")
+        closed.append(at.where("whole").select(*keep, "node", "mass", "whole"))
+        kids = children(index, level).select("target", "above", F.col("mass").alias("part"), *edges)
+        at = at.where("not whole").join(kids, F.col("node") == F.col("above")).where(may_dominate(d))
+        at = at.select(*keep, *[a for a in anchors if a not in keep], F.col("target").alias("node"), F.col("part").alias("mass"), must_dominate(d).alias("whole"))
+    return reduce(DataFrame.unionByName, closed, at.select(*keep, "node", "mass", "whole"))
+
+
+def reached(probes: DataFrame, index, keep: list[str]) -> DataFrame:
+    """keep..., sure, possible, opened: the mass that each probe surely dominates and may reach, and the
+    cells opened for it in the levels of bounded size, which bound it soundly on their own."""
+    return visit.sums(probes, index, keep)
+
+
+def recursive_bounds(index, queries: DataFrame, groups: DataFrame | None = None, trace: list | None = None) -> DataFrame:
+    """query_id, object_id, group_no, agg, lb, ub: bounds of groups (own mass included) by a visit of
+    the pyramid for each of them; all groups, or some of each query (with a column query_id)."""
+    d, key = index.d, ["query_id", "object_id", "group_no", "agg"]
+    if groups is None:
+        probes = anchored(index.groups, queries, d)
+    else:
+        probes = groups.join(F.broadcast(query_boxes(queries, d)), "query_id").select(*key, *box_anchors(d)).withColumns(padded(d))
+    found = reached(probes.repartition(spread(index.groups)), index, key)
+    if trace is not None:
+        found = materialize(found, "visited")
+        trace.append({"step": "groups", "reads": int(found.agg(F.sum("opened")).first()[0] or 0)})
+    return found.select(*key, F.col("sure").alias("lb"), F.col("possible").alias("ub"))
+
+
 def against_cells(groups: DataFrame, cells: DataFrame, queries: DataFrame, d: int) -> DataFrame:
-    """query_id, object_id, group_no, agg, lb, ub: bounds against the cells of one level (own mass
-    included). The cells of a level are bounded in number and broadcast."""
-    left = anchored(groups, queries, d).repartition("query_id", "object_id", "group_no")
+    """The same bounds against all cells of one level at once, without a visit: for few cells, which
+    are broadcast."""
+    left = anchored(groups, queries, d).repartition(spread(groups), "query_id", "object_id", "group_no")
     pairs = left.join(F.broadcast(targets(cells, d)), may_dominate(d), "left")
     return pairs.groupBy("query_id", "object_id", "group_no", "agg").agg(F.coalesce(F.sum(F.when(must_dominate(d), F.col("mass"))), F.lit(0.0)).alias("lb"), F.coalesce(F.sum("mass"), F.lit(0.0)).alias("ub"))
 
 
-def own_contribution(groups: DataFrame, queries: DataFrame, d: int) -> DataFrame:
-    """query_id, object_id, own_lb, own_ub: what an object's own groups add to its bounds. A cell that
-    counts has the same relation to the groups in it, so taking these off is sound."""
-    left = anchored(groups, queries, d)
+def own_contribution(groups: DataFrame, queries: DataFrame, d: int, wanted: DataFrame | None = None) -> DataFrame:
+    """query_id, object_id, own_lb, own_ub: what an object's own groups add to its bounds, for all objects
+    or the ``wanted`` (query_id, object_id). A cell that counts has the same relation to the groups in
+    it, so taking these off is sound."""
+    if wanted is None:
+        left = anchored(groups, queries, d)
+    else:
+        groups = materialize(groups.join(wanted, "object_id"), "own-groups")
+        left = groups.join(F.broadcast(query_boxes(queries, d)), "query_id").select(*groups.columns, *box_anchors(d)).withColumns(padded(d))
+        groups = groups.drop("query_id").distinct()
     other = groups.select(F.col("object_id").alias("same"), F.col("agg").alias("mass"), *[F.col(f"lo{i}").alias(f"c{i}") for i in range(1, d + 1)], *[F.col(f"hi{i}").alias(f"e{i}") for i in range(1, d + 1)])
     pairs = left.join(other, F.col("object_id") == F.col("same")).where(may_dominate(d))
     return pairs.groupBy("query_id", "object_id").agg(F.sum(F.when(must_dominate(d), F.col("agg") * F.col("mass")).otherwise(0.0)).alias("own_lb"), F.sum(F.col("agg") * F.col("mass")).alias("own_ub"))

@@ -4,14 +4,20 @@ from __future__ import annotations
 
 from functools import reduce
 
+import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.geometry import cols, dominates, may_dominate, must_dominate, to_query_space
-from .model import dimensions
+from ..functions.geometry import anchor_names, box_anchors, cols, dominates, must_dominate, padded, to_query_space
+from ..plans.storage import materialize, spread
+from . import bounds as B
+from . import visit
+from .model import DECIMALS, dimensions
 
-#: Decimals to which scores are compared and ranked.
-DECIMALS = 6
+#: Candidates of all queries up to which they are broadcast (some ten bytes each).
+BROADCAST_CANDIDATES = 1_000_000
+#: Candidate points that are broadcast as arrays at a time (about a hundred bytes each).
+POINTS = 500_000
 #: Pairs of instances and queries beyond which the nested loop refuses.
 MAX_PAIRS = 50_000_000_000
 
@@ -91,6 +97,7 @@ def scores_1d(instances: DataFrame, queries: DataFrame) -> DataFrame:
     """
     y = to_query_space(instances, queries, 1)
     by_value = y.groupBy("query_id", "y1").agg(F.sum("p").alias("m")).repartitionByRange("query_id", "y1").withColumn("part", F.spark_partition_id())
+    by_value = materialize(by_value, "ranges")  # both readers must see the same partitions
     within = Window.partitionBy("query_id", "part").orderBy(F.desc("y1")).rowsBetween(Window.unboundedPreceding, -1)
     local = by_value.withColumn("beyond", F.coalesce(F.sum("m").over(within), F.lit(0.0)))
     totals = by_value.groupBy("query_id", "part").agg(F.sum("m").alias("t"))
@@ -102,28 +109,98 @@ def scores_1d(instances: DataFrame, queries: DataFrame) -> DataFrame:
     return own.join(beyond, ["query_id", "y1"]).groupBy("query_id", "object_id").agg(F.sum(F.col("p") * (F.col("beyond") - F.col("self"))).alias("score"))
 
 
-def refine(candidates: DataFrame, index, queries: DataFrame) -> DataFrame:
-    """query_id, object_id, score of candidate objects only.
-
-    Leaf cells wholly dominated by a candidate's instance add their mass; only cells cut by its region
-    are opened, by an equi-join on the cell with the dominance test as residual. ``queries`` may hold
-    several weighted instances of a query (column ``w``).
-    """
-    d, leaf = index.d, index.cells(index.levels)
+def candidate_points(candidates: DataFrame, index, queries: DataFrame) -> DataFrame:
+    """The instances of candidates (query_id, object_id) for each instance of their query, numbered
+    (``pid``), with weight ``pw``, distances y* and padded anchors. Candidates are broadcast only up to
+    ``BROADCAST_CANDIDATES``."""
+    d = index.d
     q = queries if "w" in queries.columns else queries.withColumn("w", F.lit(1.0))
     wanted = candidates.select("query_id", "object_id").distinct()
-    mine = index.instances.join(F.broadcast(wanted), "object_id").join(F.broadcast(q), "query_id")
-    mine = mine.withColumn("pw", F.col("p") * F.col("w"))
-    point = [e for i in range(1, d + 1) for e in ((F.col(f"q{i}") + F.abs(F.col(f"a{i}") - F.col(f"q{i}"))).alias(f"ur{i}"), (F.col(f"q{i}") - F.abs(F.col(f"a{i}") - F.col(f"q{i}"))).alias(f"ul{i}"))]
-    mine = mine.select("query_id", "object_id", "inst_no", "pw", *cols("a", d), *cols("q", d), *point)
-    mine = mine.withColumns({f"s{k}{i}": F.col(f"u{k}{i}") for i in range(1, d + 1) for k in "rl"}).repartition("query_id", "object_id", "inst_no")
-    boxes = F.broadcast(leaf.select("cell", "agg", *[F.col(f"lo{i}").alias(f"c{i}") for i in range(1, d + 1)], *[F.col(f"hi{i}").alias(f"e{i}") for i in range(1, d + 1)]))
-    pairs = mine.join(boxes, may_dominate(d)).withColumn("whole", must_dominate(d))
-    whole = pairs.where("whole").select("query_id", "object_id", (F.col("pw") * F.col("agg")).alias("s"))
-    inst = index.instances.select(F.col("cell").alias("cell_s"), F.col("object_id").alias("other"), F.col("p").alias("p_s"), *[F.col(f"a{i}").alias(f"b{i}") for i in range(1, d + 1)])
-    far = lambda n: [F.abs(F.col(f"{n}{i}") - F.col(f"q{i}")) for i in range(1, d + 1)]
-    cut = pairs.where("not whole").select("query_id", "object_id", "cell", "pw", *cols("a", d), *cols("q", d))
-    part = cut.join(inst, F.col("cell") == F.col("cell_s")).where(dominates(far("a"), far("b"))).select("query_id", "object_id", (F.col("pw") * F.col("p_s")).alias("s"))
-    own = mine.select("query_id", "object_id", "pw", *cols("a", d), *cols("q", d)).join(inst, F.col("object_id") == F.col("other")).where(dominates(far("a"), far("b"))).select("query_id", "object_id", (-F.col("pw") * F.col("p_s")).alias("s"))
-    total = whole.unionByName(part).unionByName(own).groupBy("query_id", "object_id").agg(F.sum("s").alias("s"))
-    return wanted.join(total, ["query_id", "object_id"], "left").select("query_id", "object_id", F.greatest(F.coalesce("s", F.lit(0.0)), F.lit(0.0)).alias("score"))
+    few = candidates.count() <= BROADCAST_CANDIDATES
+    mine = index.instances.join(F.broadcast(wanted) if few else wanted, "object_id").join(F.broadcast(q), "query_id")
+    mine = mine.withColumns({f"q{n}{i}": F.col(f"q{i}") for i in range(1, d + 1) for n in "lh"})
+    mine = mine.select("query_id", "object_id", "inst_no", (F.col("p") * F.col("w")).alias("pw"), *cols("q", d), *[F.abs(F.col(f"a{i}") - F.col(f"q{i}")).alias(f"y{i}") for i in range(1, d + 1)], *box_anchors(d, "a", "a"))
+    return materialize(mine.withColumns(padded(d)).repartition(spread(mine)).withColumn("pid", F.monotonically_increasing_id()), "points")
+
+
+def own_whole(points: DataFrame, index) -> DataFrame:
+    """query_id, object_id, own: what an object's own mass adds where it lies in cells that count whole.
+    A cell inside a region has all its leaves inside, so the leaves of the object tell."""
+    d = index.d
+    mine = points.select("object_id").distinct()
+    held = index.instances.join(mine, "object_id").groupBy("object_id", "cell").agg(F.sum("p").alias("held"))
+    boxes = index.cells(index.levels).select("cell", *[F.col(f"lo{i}").alias(f"c{i}") for i in range(1, d + 1)], *[F.col(f"hi{i}").alias(f"e{i}") for i in range(1, d + 1)])
+    leaves = held.join(index.broadcast(index.levels, boxes), "cell")
+    inside = points.select("query_id", "object_id", "pw", *anchor_names(d)).join(leaves, "object_id").where(must_dominate(d))
+    return inside.groupBy("query_id", "object_id").agg(F.sum(F.col("pw") * F.col("held")).alias("own"))
+
+
+def point_bounds(points: DataFrame, index) -> DataFrame:
+    """query_id, object_id, lb, ub of candidates by a visit of the pyramid for each of their instances."""
+    seen = B.reached(points.repartition(spread(points)), index, ["query_id", "object_id", "pw"])
+    total = seen.groupBy("query_id", "object_id").agg(F.sum(F.col("pw") * F.col("sure")).alias("sure"), F.sum(F.col("pw") * F.col("possible")).alias("possible"))
+    j = total.join(own_whole(points, index), ["query_id", "object_id"], "left")
+    less = F.coalesce("own", F.lit(0.0))
+    return j.select("query_id", "object_id", F.greatest(F.col("sure") - less, F.lit(0.0)).alias("lb"), F.greatest(F.col("possible") - less, F.lit(0.0)).alias("ub"))
+
+
+def point_scores(points: DataFrame, index) -> DataFrame:
+    """query_id, object_id, score: cells inside a point's region add their mass; the instances of the
+    cells it cuts are compared one by one."""
+    key = ["query_id", "object_id"]
+    whole, part = _by_pages(points, index) if index.upper == index.levels else _by_joins(points, index)
+    own = own_whole(points, index).select(*key, (-F.col("own")).alias("s"))
+    total = whole.unionByName(part).unionByName(own).groupBy(*key).agg(F.sum("s").alias("s"))
+    return points.select(*key).distinct().join(total, key, "left").select(*key, F.greatest(F.coalesce("s", F.lit(0.0)), F.lit(0.0)).alias("score"))
+
+
+def _by_pages(points: DataFrame, index) -> tuple[DataFrame, DataFrame]:
+    """Whole mass by a visit, the rest from the instances of cut cells, which are read once for at most
+    ``POINTS`` points at a time; those points are broadcast as arrays. Objects are told apart by hashes
+    of 64 bits of their identifiers."""
+    d, key = index.d, ["query_id", "object_id"]
+    points = materialize(points, "finalists")
+    spark = points.sparkSession
+    whole = B.reached(points.repartition(spread(points)), index, [*key, "pw"]).select(*key, (F.col("pw") * F.col("sure")).alias("s"))
+    cut = visit.cut_cells(points.repartition(spread(points)), index)
+    code = F.xxhash64("object_id").alias("code")
+    inst = index.instances.join(F.broadcast(cut), "cell", "left_semi").select("cell", code, "p", *cols("a", d)).repartition(spread(points), "cell").sortWithinPartitions("cell")
+    parts = -(-points.count() // POINTS)
+    sums = []
+    for i in range(parts):
+        here = points if parts == 1 else points.where(F.pmod(F.xxhash64("pid"), F.lit(parts)) == i)
+        t = here.select("pid", code, *cols("q", d), *cols("y", d), *anchor_names(d)).toArrow()  # some POINTS rows
+        side = lambda n, t=t: np.ascontiguousarray([t.column(f"{n}{j}").to_numpy() for j in range(1, d + 1)], dtype=float)
+        arrays = (t.column("pid").to_numpy(), t.column("code").to_numpy(), side("q"), side("y"), tuple(side(n) for n in ("ur", "ul", "sr", "sl")))
+        sums.append(visit.page_scores(inst, index, spark.sparkContext.broadcast(arrays)))
+    found = reduce(DataFrame.unionByName, sums) if sums else spark.createDataFrame([], "pid long, s double")
+    found = found.groupBy("pid").agg(F.sum("s").alias("s"))
+    return whole, points.select(*key, "pid", "pw").join(found, "pid").select(*key, (F.col("pw") * F.col("s")).alias("s"))
+
+
+def _by_joins(points: DataFrame, index) -> tuple[DataFrame, DataFrame]:
+    """The same where levels are too large for arrays: an equi-join of cut leaves with their instances."""
+    d, key = index.d, ["query_id", "object_id"]
+    seen = materialize(B.walk(points.repartition(spread(points)), index, [*key, "pw", *cols("y", d), *cols("q", d)]), "walked")
+    whole = seen.where("whole").select(*key, (F.col("pw") * F.col("mass")).alias("s"))
+    inst = index.instances.select(F.col("cell").alias("node"), F.col("object_id").alias("other"), F.col("p").alias("p_s"), *[F.col(f"a{i}").alias(f"b{i}") for i in range(1, d + 1)])
+    far = [F.abs(F.col(f"b{i}") - F.col(f"q{i}")) for i in range(1, d + 1)]
+    hit = (F.col("object_id") != F.col("other")) & dominates([F.col(c) for c in cols("y", d)], far)
+    return whole, seen.where("not whole").join(inst, "node").where(hit).select(*key, (F.col("pw") * F.col("p_s")).alias("s"))
+
+
+def refine(candidates: DataFrame, index, queries: DataFrame) -> DataFrame:
+    """query_id, object_id, score of candidate objects only. ``queries`` may hold several weighted
+    instances of a query (column ``w``)."""
+    return point_scores(candidate_points(candidates, index, queries), index)
+
+
+def refine_topk(candidates: DataFrame, index, queries: DataFrame, k: int, trace: list | None = None) -> DataFrame:
+    """The k best of the candidates: their instances are bounded one by one first, which leaves few
+    objects whose cut leaves must be opened."""
+    points = candidate_points(candidates, index, queries)
+    bounded = materialize(point_bounds(points, index), "point-bounds")
+    left = materialize(B.prune(bounded, B.threshold(bounded, k)).select("query_id", "object_id"), "finalists")
+    if trace is not None:
+        trace.append({"step": "finalists", "rows": left.count(), "of": bounded.count()})
+    return select_topk(point_scores(points.join(left, ["query_id", "object_id"], "left_semi"), index), k)

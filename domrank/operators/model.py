@@ -8,6 +8,8 @@ from pyspark.sql import types as T
 
 from ..functions.geometry import cols
 
+#: Decimals to which scores are compared and ranked.
+DECIMALS = 6
 
 def uncertain_schema(d: int, key: T.DataType | None = None) -> T.StructType:
     """Schema of an instance table of ``d`` attributes."""

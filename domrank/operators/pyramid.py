@@ -3,19 +3,22 @@ place of an aggregate R-tree; and the cumulative mass grid."""
 
 from __future__ import annotations
 
+import json
+import math
 from dataclasses import dataclass
-from functools import reduce
+from functools import cached_property, reduce
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.geometry import cols
-from ..plans.storage import materialize
-from .grouping import boxes, make_groups
+from ..plans.storage import materialize, spread
+from . import visit
+from .grouping import boxes, make_groups, page_capacity
 from .model import dimensions
 
-#: Leaf cells are about 2 to this power in all, whatever the dimension and the data's size.
-LEAF_BITS = 12
+#: Cells of a level up to which the level is broadcast (about 100 bytes each).
+BROADCAST_CELLS = 250_000
 
 
 @dataclass
@@ -31,6 +34,26 @@ class Index:
     def cells(self, level: int) -> DataFrame:
         return self.pyramid.where(F.col("level") == level).drop("level")
 
+    @cached_property
+    def sizes(self) -> dict[int, int]:
+        """Number of cells of each level."""
+        return {r.level: r["count"] for r in self.pyramid.groupBy("level").count().collect()}  # a row per level
+
+    @property
+    def upper(self) -> int:
+        """The last level that is held as arrays: the deepest of those of bounded size."""
+        return max(v for v in self.sizes if all(self.sizes[u] <= BROADCAST_CELLS for u in self.sizes if u <= v))
+
+    @cached_property
+    def arrays(self):
+        """Broadcast arrays of the levels of bounded size."""
+        table = self.pyramid.where(F.col("level") <= self.upper).toArrow()  # at most some BROADCAST_CELLS rows
+        return self.pyramid.sparkSession.sparkContext.broadcast(visit.arrays(table, self.d, self.upper))
+
+    def broadcast(self, level: int, df: DataFrame) -> DataFrame:
+        """``df``, a selection of the cells of a level, with a broadcast hint where the level is small."""
+        return F.broadcast(df) if self.sizes.get(level, 0) <= BROADCAST_CELLS else df
+
     @property
     def n_objects(self) -> int:
         return self.cells(0).agg(F.sum("whole_objects")).first()[0] or 0
@@ -48,9 +71,31 @@ def split_points(groups: DataFrame, d: int, levels: int, split: str = "quantile"
     return [list(x or []) for x in row]
 
 
-def bin_of(x: Column, borders: list[float]) -> Column:
-    """Number of borders at or below ``x``, as a codegen-friendly sum."""
-    return reduce(lambda a, b: a + b, [(x >= F.lit(float(s))).cast("long") for s in borders], F.lit(0).cast("long"))
+def with_bins(df: DataFrame, xs: list[Column], borders: list[list[float]], levels: int) -> DataFrame:
+    """``df`` with the number of borders at or below each x as columns _bin1, _bin2, ...: binary searches
+    over the borders, one comparison for each level."""
+    if any(len(b) < (1 << levels) - 1 for b in borders):  # an empty table
+        return df.withColumns({f"_bin{i}": F.lit(0).cast("long") for i in range(1, len(xs) + 1)})
+
+    def tree(border: list[float]) -> Column:
+        """The borders in the order in which a binary search meets them."""
+        out = [0.0] * len(border)
+
+        def place(node: int, lo: int, hi: int) -> None:
+            if lo < hi:
+                mid = (lo + hi) // 2
+                out[node] = border[mid]
+                place(2 * node + 1, lo, mid)
+                place(2 * node + 2, mid + 1, hi)
+
+        place(0, 0, len(border))
+        return F.from_json(F.lit(json.dumps([float(x) for x in out])), "array<double>")
+
+    dims = range(1, len(xs) + 1)
+    df = df.withColumns({f"_x{i}": x for i, x in zip(dims, xs)} | {f"_t{i}": tree(b) for i, b in zip(dims, borders)} | {f"_bin{i}": F.lit(0) for i in dims})
+    for _ in range(levels):
+        df = df.withColumns({f"_bin{i}": 2 * F.col(f"_bin{i}") + 1 + (F.col(f"_x{i}") >= F.col(f"_t{i}")[F.col(f"_bin{i}")]).cast("int") for i in dims})
+    return df.withColumns({f"_bin{i}": (F.col(f"_bin{i}") - F.lit((1 << levels) - 1)).cast("long") for i in dims}).drop(*[f"_{n}{i}" for i in dims for n in "xt"])
 
 
 def interleave(bins: list[Column], bits: int) -> Column:
@@ -63,19 +108,31 @@ def _bounding(d: int) -> list[Column]:
     return [f(f"{n}{i}").alias(f"{n}{i}") for i in range(1, d + 1) for f, n in ((F.min, "lo"), (F.max, "hi"))]
 
 
-def build(instances: DataFrame, m: int | None = 3, method: str = "data", levels: int | None = None, split: str = "quantile") -> Index:
-    """Group, cut into cells and sum up, level by level; every table is written to shared storage."""
+def levels_for(n: int, d: int, page_bytes: int = 4096) -> int:
+    """Levels at which a leaf cell holds about a page of instances; the leaves grow with the data."""
+    pages = n / page_capacity(d, page_bytes)
+    return min(62 // d, max(1, math.ceil(math.log2(max(pages, 1)) / d)))
+
+
+def build(instances: DataFrame, m: int | None = 3, method: str = "data", levels: int | None = None, split: str = "quantile", page_bytes: int = 4096) -> Index:
+    """Group, cut into cells and sum up, level by level; every table is written to shared storage.
+
+    ``m`` groups for each object, or with None as many as its pages. A leaf holds about a page of
+    instances, and each level halves every dimension.
+    """
     d = dimensions(instances)
-    levels = levels or max(1, LEAF_BITS // d)
-    grouped = materialize(make_groups(instances, m, method), "grouped")
+    grouped = materialize(make_groups(instances, m, method, page_bytes), "grouped")
+    levels = levels or levels_for(grouped.count(), d, page_bytes)
     groups = boxes(grouped)
     borders = split_points(groups, d, levels, split)
-    cell = interleave([bin_of((F.col(f"lo{i}") + F.col(f"hi{i}")) / 2, borders[i - 1]) for i in range(1, d + 1)], levels)
-    groups = materialize(groups.withColumn("cell", cell), "groups")
-    placed = materialize(grouped.join(groups.select("object_id", "group_no", "cell"), ["object_id", "group_no"]).repartition("cell").sortWithinPartitions("cell"), "instances")
-    leaf = groups.groupBy("cell").agg(*_bounding(d), F.sum("agg").alias("agg"), F.count("*").alias("n_groups"))
-    spread = groups.groupBy("object_id").agg(F.min("cell").alias("first"), F.max("cell").alias("last"), F.sum("agg").alias("mass"))
-    ends = spread.groupBy("first", "last").agg(F.count_if(F.col("mass") >= 1 - 1e-9).alias("objects"))
+    groups = with_bins(groups, [(F.col(f"lo{i}") + F.col(f"hi{i}")) / 2 for i in range(1, d + 1)], borders, levels)
+    cell = interleave([F.col(f"_bin{i}") for i in range(1, d + 1)], levels)
+    groups = materialize(groups.withColumn("cell", cell).drop(*[f"_bin{i}" for i in range(1, d + 1)]), "groups")
+    placed = grouped.join(groups.select("object_id", "group_no", "cell"), ["object_id", "group_no"])
+    placed = materialize(placed.repartitionByRange(spread(placed), "cell").sortWithinPartitions("cell"), "instances")
+    leaf = materialize(groups.groupBy("cell").agg(*_bounding(d), F.sum("agg").alias("agg"), F.count("*").alias("n_groups")), "leaves")
+    spans = groups.groupBy("object_id").agg(F.min("cell").alias("first"), F.max("cell").alias("last"), F.sum("agg").alias("mass"))
+    ends = materialize(spans.groupBy("first", "last").agg(F.count_if(F.col("mass") >= 1 - 1e-9).alias("objects")), "spans")
     tables = []
     for level in range(levels, -1, -1):
         up = (levels - level) * d
@@ -83,7 +140,7 @@ def build(instances: DataFrame, m: int | None = 3, method: str = "data", levels:
         whole = ends.where(F.shiftright("first", up) == F.shiftright("last", up)).groupBy(F.shiftright("first", up).alias("cell")).agg(F.sum("objects").alias("whole_objects"))
         tables.append(at.join(whole, "cell", "left").select(F.lit(level).alias("level"), "cell", F.shiftright("cell", d).alias("parent_cell"), *[f"{n}{i}" for i in range(1, d + 1) for n in ("lo", "hi")], "agg", "n_groups", F.coalesce("whole_objects", F.lit(0)).alias("whole_objects")))
     all_levels = reduce(DataFrame.unionByName, tables)
-    return Index(d, levels, placed, groups, materialize(all_levels.coalesce(1), "pyramid", ["level"]).select(*all_levels.columns))
+    return Index(d, levels, placed, groups, materialize(all_levels.hint("rebalance", "level"), "pyramid", ["level"]).select(*all_levels.columns))
 
 
 def prefix_grid(index: Index, bins: int) -> tuple[DataFrame, list[tuple[float, float]]]:

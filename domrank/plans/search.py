@@ -10,18 +10,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.geometry import cols, may_dominate, must_dominate, query_boxes
+from ..functions.geometry import box_anchors, cols, may_dominate, must_dominate, padded, query_boxes
 from ..operators import bounds as B
-from ..operators.exact import refine, scores, select_topk
+from ..operators import visit
+from ..operators.exact import nested_loop_topk, refine_topk, scores, scores_1d, select_topk
 from ..operators.pyramid import Index, grid_bin, prefix_grid
 from .storage import materialize
 
-#: Descent starts at the first level with so many cells, or at the leaves.
-START_CELLS = 256
-#: Pairs of cells beyond which a round is not opened: refinement of the groups is cheaper.
-MAX_FRONTIER = 20_000_000
-#: Share of candidates from which scoring everything is cheaper than refining.
-DENSE = 0.5
+#: Cells of the cumulative grid, in each of the 2^d directions.
+GRID_CELLS = 1 << 15
 
 
 def fuzzy(queries: DataFrame, lam: float, domain: float = 100.0, instances: int = 5) -> DataFrame:
@@ -46,96 +43,73 @@ def _finish(index: Index, queries: DataFrame, bounded: DataFrame, k: int, trace:
     survivors = materialize(B.prune(bounded, B.threshold(bounded, k)).select("query_id", "object_id", "lb", "ub"), f"candidates-{what}")
     if trace is not None:
         trace.append({"step": "candidates", "rows": survivors.count(), "of": bounded.count()})
-    return select_topk(refine(survivors, index, queries), k)
+    return refine_topk(survivors, index, queries, k, trace)
 
 
-def scan_bounds(index: Index, queries: DataFrame) -> DataFrame:
-    """Bounds of every object against all leaf cells."""
-    g = B.against_cells(index.groups, index.cells(index.levels), queries, index.d)
-    return B.minus_self(B.object_bounds(g), B.own_contribution(index.groups, queries, index.d))
+def scan_bounds(index: Index, queries: DataFrame, trace: list | None = None, own: bool = True) -> DataFrame:
+    """Bounds of every object: each of its groups visits the pyramid on its own, to full depth. With
+    ``own=False`` an object's own mass stays in its lower bound, which is unsound (an ablation)."""
+    bounded = B.object_bounds(B.recursive_bounds(index, queries, trace=trace))
+    return B.minus_self(bounded, B.own_contribution(index.groups, queries, index.d)) if own else bounded
 
 
 def topk_scan(index: Index, queries: DataFrame, k: int, trace: list | None = None) -> DataFrame:
     """Scan search: bound every object to full depth, then prune and refine."""
-    if trace is not None:
-        trace.append({"step": "scan", "reads": index.groups.count() * index.cells(index.levels).count()})
-    return _finish(index, queries, scan_bounds(index, queries), k, trace, "scan")
+    return _finish(index, queries, scan_bounds(index, queries, trace), k, trace, "scan")
 
 
 def _cell_threshold(cand: DataFrame, k: int) -> DataFrame:
     """query_id, thr: a score that k objects lying whole in single cells reach at least. A cell's own
     bound may count its objects' own mass, at most 1."""
     best_first = Window.partitionBy("query_id").orderBy(F.desc("lb")).rowsBetween(Window.unboundedPreceding, 0)
-    return cand.withColumn("held", F.sum("whole_objects").over(best_first)).where(F.col("held") >= k).groupBy("query_id").agg(F.max(F.greatest(F.col("lb") - 1, F.lit(0.0))).alias("thr"))
+    return cand.where("whole_objects > 0").withColumn("held", F.sum("whole_objects").over(best_first)).where(F.col("held") >= k).groupBy("query_id").agg(F.max(F.greatest(F.col("lb") - 1, F.lit(0.0))).alias("thr"))
 
 
-def descend(index: Index, queries: DataFrame, k: int, trace: list | None = None, max_frontier: int = MAX_FRONTIER):
-    """Level by level, candidate and target cells together: live candidates (query_id, cell, fix) with
-    the mass surely dominated, pairs (query_id, cell, target) that are still cut, and the thresholds.
+def descend(index: Index, queries: DataFrame, k: int, trace: list | None = None) -> tuple[DataFrame, DataFrame]:
+    """Level by level, candidate and target cells together, down to the leaves: live cells
+    (query_id, cell) and the thresholds (query_id, thr).
 
-    Each round opens only cut pairs of live candidates; inside and disjoint pairs keep their relation
-    for all cells below them. Every level is read once for the whole batch of queries.
+    Only cut pairs of live candidates are opened; inside and disjoint pairs keep their relation for all
+    cells below them. The levels of bounded size are descended as arrays, a query in each task; each
+    deeper level is a round of joins by the parent cells for the whole batch.
     """
-    d, boxes = index.d, query_boxes(queries, index.d)
-    sizes = {r.level: r["count"] for r in index.pyramid.groupBy("level").count().collect()}  # a row per level
-    level = next((v for v in sorted(sizes) if sizes[v] >= START_CELLS), index.levels)
-    n_queries = boxes.count()
-    while level > 0 and sizes[level] ** 2 * n_queries > max_frontier:
-        level -= 1
-    own = index.cells(level).select("cell", "whole_objects", *[f"{n}{i}" for i in range(1, d + 1) for n in ("lo", "hi")])
-    start = B.anchored(own, queries, d).withColumn("fix", F.lit(0.0)).repartition("query_id", "cell")
-    pairs = start.join(F.broadcast(B.targets(index.cells(level), d)), may_dominate(d), "left")
-    best: dict = {}
-    while True:
-        pairs = materialize(pairs.select("query_id", "cell", "whole_objects", "fix", "target", "mass", F.coalesce(must_dominate(d), F.lit(False)).alias("whole")), "frontier")
-        cand = pairs.groupBy("query_id", "cell", "whole_objects", "fix").agg(F.coalesce(F.sum(F.when(F.col("whole"), F.col("mass"))), F.lit(0.0)).alias("sure"), F.coalesce(F.sum("mass"), F.lit(0.0)).alias("all"))
+    d = index.d
+    boxes = query_boxes(queries, d)
+    deep = index.upper < index.levels
+    top = materialize(visit.lives(boxes, index, k, max(1, boxes.count()), deep), "live")
+    thr = top.groupBy("query_id").agg(F.max("thr").alias("thr"))
+    if trace is not None:
+        trace.append({"step": f"levels to {index.upper}", "reads": int(top.groupBy("query_id").agg(F.max("opened").alias("o")).agg(F.sum("o")).first()[0] or 0), "live": top.count()})
+    live, cut = top.select("query_id", "cell", "fix"), top.select("query_id", "cell", F.explode("cut").alias("target"))
+    sides = [f"{n}{i}" for i in range(1, d + 1) for n in ("lo", "hi")]
+    for level in range(index.upper + 1, index.levels + 1):
+        kids = index.cells(level).select(F.col("cell").alias("kid"), F.col("parent_cell").alias("cell"), "whole_objects", *sides)
+        opened = live.join(kids, "cell").join(F.broadcast(boxes), "query_id").select("query_id", "cell", "kid", "whole_objects", "fix", *box_anchors(d)).withColumns(padded(d))
+        near = B.children(index, level).withColumnRenamed("target", "next")
+        reach = cut.join(near, F.col("target") == F.col("above")).select(F.col("query_id").alias("query_c"), F.col("cell").alias("cell_c"), F.col("next").alias("target"), "mass", *[f"{n}{i}" for i in range(1, d + 1) for n in "ce"])
+        pairs = opened.join(reach, (F.col("query_id") == F.col("query_c")) & (F.col("cell") == F.col("cell_c")) & may_dominate(d), "left").drop("cell").withColumnRenamed("kid", "cell")
+        cand = pairs.groupBy("query_id", "cell", "whole_objects", "fix").agg(F.coalesce(F.sum(F.when(must_dominate(d), F.col("mass"))), F.lit(0.0)).alias("sure"), F.coalesce(F.sum("mass"), F.lit(0.0)).alias("all"))
         cand = materialize(cand.select("query_id", "cell", "whole_objects", (F.col("fix") + F.col("sure")).alias("lb"), (F.col("fix") + F.col("all")).alias("ub")), "cells")
-        for r in _cell_threshold(cand, k).collect():  # a row per query of the batch
-            best[r.query_id] = max(r.thr, best.get(r.query_id, 0.0))
-        thr = cand.sparkSession.createDataFrame([*best.items()], f"query_id {cand.schema['query_id'].dataType.simpleString()}, thr double")
+        thr = materialize(thr.unionByName(_cell_threshold(cand, k)).groupBy("query_id").agg(F.max("thr").alias("thr")), "thresholds")
         live = B.prune(cand, thr).select("query_id", "cell", F.col("lb").alias("fix"))
-        cut = pairs.where(F.col("target").isNotNull() & ~F.col("whole")).join(F.broadcast(live.select("query_id", "cell")), ["query_id", "cell"], "left_semi").select("query_id", "cell", "target")
-        n_live, n_cut = live.count(), cut.count()
+        cut = pairs.where(F.col("target").isNotNull() & ~must_dominate(d)).select("query_id", "cell", "target")
+        cut = materialize(cut.join(live.select("query_id", "cell"), ["query_id", "cell"], "left_semi"), "cut")
         if trace is not None:
-            trace.append({"step": f"level {level}", "reads": pairs.count(), "live": n_live, "cut": n_cut})
-        if level == index.levels or not n_cut or n_cut << (2 * d) > max_frontier:
-            return level, live, cut, thr
-        level += 1
-        below = index.cells(level)
-        kids = below.select(F.col("cell").alias("kid"), "parent_cell", "whole_objects", *[f"{n}{i}" for i in range(1, d + 1) for n in ("lo", "hi")])
-        opened = live.join(F.broadcast(kids), F.col("cell") == F.col("parent_cell")).select("query_id", F.col("cell").alias("from_cell"), F.col("kid").alias("cell"), "whole_objects", "fix", *[f"{n}{i}" for i in range(1, d + 1) for n in ("lo", "hi")])
-        anchors = opened.join(F.broadcast(boxes), "query_id").select("query_id", "from_cell", "cell", "whole_objects", "fix", *_anchors(d))
-        near = B.targets(below, d).join(below.select(F.col("cell").alias("target"), F.col("parent_cell").alias("target_up")), "target")
-        reach = cut.select(F.col("query_id").alias("query_c"), F.col("cell").alias("cell_c"), F.col("target").alias("up")).join(F.broadcast(near), F.col("up") == F.col("target_up"))
-        pairs = anchors.join(reach, (F.col("query_id") == F.col("query_c")) & (F.col("from_cell") == F.col("cell_c")) & may_dominate(d), "left")
-
-
-def _anchors(d: int):
-    from ..functions.geometry import box_anchors
-
-    return box_anchors(d)
+            both = live.select("query_id", "cell").union(cut.select("query_id", "target")).distinct().count()
+            trace.append({"step": f"level {level}", "reads": both, "live": live.count()})
+    return live.select("query_id", "cell"), thr
 
 
 def descent_bounds(index: Index, queries: DataFrame, k: int, trace: list | None = None) -> DataFrame:
     """Bounds of the objects that the descent leaves; groups of dropped cells count with the best
     threshold, which their bounds were below."""
-    d = index.d
-    level, live, cut, best = descend(index, queries, k, trace)
-    up = (index.levels - level) * d
-    groups = index.groups.withColumn("at", F.shiftright("cell", up)).drop("cell")
-    mine = groups.join(live.withColumnRenamed("cell", "at"), "at").join(F.broadcast(query_boxes(queries, d)), "query_id")
-    mine = mine.select("query_id", "object_id", "group_no", "agg", "at", "fix", *_anchors(d))
-    near = B.targets(index.cells(level), d)
-    reach = cut.select(F.col("query_id").alias("query_c"), F.col("cell").alias("cell_c"), "target").join(F.broadcast(near), "target")
-    pairs = mine.join(reach, (F.col("query_id") == F.col("query_c")) & (F.col("at") == F.col("cell_c")) & may_dominate(d), "left")
-    if trace is not None:
-        trace.append({"step": "groups", "reads": pairs.count()})
-    g = pairs.groupBy("query_id", "object_id", "group_no", "agg", "fix").agg(F.coalesce(F.sum(F.when(must_dominate(d), F.col("mass"))), F.lit(0.0)).alias("sure"), F.coalesce(F.sum("mass"), F.lit(0.0)).alias("all"))
-    g = g.select("query_id", "object_id", "group_no", "agg", (F.col("fix") + F.col("sure")).alias("lb"), (F.col("fix") + F.col("all")).alias("ub"))
-    seen = B.object_bounds(g).join(F.broadcast(best), "query_id", "left")
-    closed = seen.withColumn("ub", B.partial_interval(F.col("cur_agg"), F.col("ub"), F.coalesce("thr", F.lit(0.0)))).drop("thr")
-    kept = index.groups.join(closed.select("object_id").distinct(), "object_id", "left_semi")
-    return B.minus_self(closed, B.own_contribution(kept, queries, d))
+    live, best = descend(index, queries, k, trace)
+    groups = index.groups.join(live, "cell")
+    seen = B.object_bounds(B.recursive_bounds(index, queries, groups, trace))
+    seen = materialize(seen, "seen").join(F.broadcast(best), "query_id", "left")
+    closed = seen.withColumn("ub", B.partial_interval(F.col("cur_agg"), F.col("ub"), F.coalesce("thr", F.lit(0.0))))
+    closed = closed.where(B.keeps(F.col("ub"), F.col("thr"))).drop("thr")
+    return B.minus_self(closed, B.own_contribution(index.groups, queries, index.d, closed.select("query_id", "object_id")))
 
 
 def topk_descent(index: Index, queries: DataFrame, k: int, trace: list | None = None) -> DataFrame:
@@ -143,10 +117,11 @@ def topk_descent(index: Index, queries: DataFrame, k: int, trace: list | None =
     return _finish(index, queries, descent_bounds(index, queries, k, trace), k, trace, "descent")
 
 
-def grid_bounds(index: Index, queries: DataFrame, bins: int = 24) -> DataFrame:
+def grid_bounds(index: Index, queries: DataFrame, bins: int | None = None) -> DataFrame:
     """Bounds of every object from the oriented cumulative grid: 2^d equi-lookups for each group and
     bound, whatever the number of targets."""
     d = index.d
+    bins = bins or int(GRID_CELLS ** (1 / d))
     grid, domain = prefix_grid(index, bins)
     width = [(hi - lo) / bins or 1.0 for lo, hi in domain]
     g = B.anchored(index.groups, queries, d)
@@ -171,7 +146,7 @@ def grid_bounds(index: Index, queries: DataFrame, bins: int = 24) -> DataFrame:
     return B.minus_self(B.object_bounds(per), B.own_contribution(index.groups, queries, d))
 
 
-def topk_grid(index: Index, queries: DataFrame, k: int, bins: int = 24, trace: list | None = None) -> DataFrame:
+def topk_grid(index: Index, queries: DataFrame, k: int, bins: int | None = None, trace: list | None = None) -> DataFrame:
     """Grid search: constant work for each group's bounds, two scans and the candidates."""
     return _finish(index, queries, grid_bounds(index, queries, bins), k, trace, "grid")
 
@@ -190,13 +165,21 @@ def fuzzy_scores(instances: DataFrame, query_instances: DataFrame) -> DataFrame:
 
 
 def choose(index: Index, n_queries: int = 1) -> str:
-    """Method for an index: nested loop for tiny data, grid for few dimensions at scale, else descent."""
+    """Method for an index: nested loop for tiny data, running sums in one dimension, else descent."""
     n = index.cells(0).agg(F.sum("n_groups")).first()[0] or 0
     if index.d == 1:
         return "one_dimension"
-    if n * n * n_queries <= 1_000_000:
-        return "nested_loop"
-    return "grid" if index.d <= 3 and n > 10_000_000 else "descent"
+    return "nested_loop" if n * n * n_queries <= 1_000_000 else "descent"
+
+
+def topk(index: Index, queries: DataFrame, k: int, method: str = "auto", trace: list | None = None) -> DataFrame:
+    """The k best objects of each precise query by a method, or by the one that suits the index."""
+    method = choose(index) if method == "auto" else method
+    if method == "one_dimension":
+        return select_topk(scores_1d(index.instances.drop("group_no", "cell"), queries), k)
+    if method == "nested_loop":
+        return nested_loop_topk(index.instances.drop("group_no", "cell"), queries, k)
+    return {"scan": topk_scan, "descent": topk_descent, "grid": topk_grid}[method](index, queries, k, trace=trace)
 
 
 def survivors_check(answers: DataFrame, survivors: DataFrame) -> DataFrame:

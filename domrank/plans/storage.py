@@ -39,15 +39,24 @@ def own_folder(prefix: str) -> str:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder ``spark.checkpoint.dir`` names; a local one only where that is unset."""
+    """The folder ``spark.checkpoint.dir`` names; a local one only where that is unset and all tasks
+    run on this machine."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
         base = getattr(spark, "_domrank_tables", None)
         if not base:
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
             base = spark._domrank_tables = "file://" + own_folder("domrank_tables_")
     return base.rstrip("/")
 
 
+def spread(df: DataFrame) -> int:
+    """Number of tasks for work that is heavy for its bytes: the engine would coalesce it."""
+    spark = df.sparkSession
+    return max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions", "200")))
+
+
 def materialize(df: DataFrame, what: str, partition_by: list[str] | None = None) -> DataFrame:
     """``df`` written as Parquet and read back."""
     spark = df.sparkSession

@@ -131,23 +131,30 @@ def join_range_bins(s, d):
     return e.join(slabs, "bin").where((F.col("value") >= F.col("lo")) & (F.col("value") < F.col("hi"))).select("event_id", "slab")
 
 
-_QT = "(SELECT event_id AS qid, ts AS qt, user_id AS quser FROM events WHERE event_id % 100 = 0)"
+_QT = "(SELECT event_id AS qid, ts AS qt, user_id AS quser FROM events)"
 
 
 @query(f"SELECT q.qid, count(*) AS n FROM {_QT} q JOIN events e ON e.ts >= q.qt - INTERVAL 30 MINUTE AND e.ts <= q.qt + INTERVAL 30 MINUTE GROUP BY 1")
 def join_interval_windows(s, d):
     e = t(s, d, "events").select(F.col("ts").cast("timestamp").alias("ts"), "event_id")
     hour = lambda c: F.floor(F.unix_seconds(c) / 3600)
-    q = e.where("event_id % 100 = 0").select(F.col("event_id").alias("qid"), F.col("ts").alias("qt")).withColumn("h", F.explode(F.sequence(hour(F.col("qt")) - 1, hour(F.col("qt")) + 1)))
+    q = e.select(F.col("event_id").alias("qid"), F.col("ts").alias("qt")).withColumn("h", F.explode(F.sequence(hour(F.col("qt")) - 1, hour(F.col("qt")) + 1)))
     half = F.expr("INTERVAL 30 MINUTES")
     return e.withColumn("h", hour(F.col("ts"))).join(q, "h").where((F.col("ts") >= F.col("qt") - half) & (F.col("ts") <= F.col("qt") + half)).groupBy("qid").agg(F.count("*").alias("n"))
 
 
 @query(f"SELECT q.qid, max_by(e.event_id, (e.ts, e.event_id)) AS last_event FROM {_QT} q JOIN events e ON e.user_id = q.quser AND e.ts < q.qt GROUP BY 1")
 def join_asof_reading(s, d):
-    e = t(s, d, "events").select("event_id", "user_id", "ts")
-    q = e.where("event_id % 100 = 0").select(F.col("event_id").alias("qid"), F.col("ts").alias("qt"), "user_id")
-    return e.join(q, "user_id").where("ts < qt").groupBy("qid").agg(F.max_by("event_id", F.struct("ts", "event_id")).alias("last_event"))
+    """Each event's last earlier reading of its user: the last of its day by a window over the user's day,
+    else that of the days before, so no task holds more than a user's day."""
+    e = t(s, d, "events").select("event_id", "user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("at"))
+    e = e.withColumn("day", F.floor(F.col("at") / 86_400_000_000))
+    here = Window.partitionBy("user_id", "day").orderBy("at").rangeBetween(Window.unboundedPreceding, -1)
+    days = e.groupBy("user_id", "day").agg(F.max(F.struct("at", "event_id")).alias("last"))
+    before = Window.partitionBy("user_id").orderBy("day").rowsBetween(Window.unboundedPreceding, -1)
+    days = days.select("user_id", "day", F.max("last").over(before).alias("earlier"))
+    last = e.withColumn("same", F.max(F.struct("at", "event_id")).over(here)).join(days, ["user_id", "day"])
+    return last.select(F.col("event_id").alias("qid"), F.coalesce("same", "earlier")["event_id"].alias("last_event")).where("last_event is not null")
 
 
 @query(f"SELECT query_id, count(*) AS n, round(sum(abs(value - q1) + abs(k - q2)), 3) AS total FROM ({_EV}), {W.values_sql(C.BATCH)} GROUP BY 1")
@@ -308,9 +315,9 @@ def fn_json_attr(s, d):
     return t(s, d, "events").select("event_id", F.from_json("props", "k int")["k"].alias("k"))
 
 
-@query()
+@query("SELECT attribute, CAST(lo AS DOUBLE) + 0.0::DOUBLE AS lo, CAST(hi AS DOUBLE) + 0.0::DOUBLE AS hi FROM (SELECT 'l_quantity' AS attribute, min(l_quantity) AS lo, max(l_quantity) AS hi FROM lineitem UNION ALL SELECT 'l_extendedprice', min(l_extendedprice), max(l_extendedprice) FROM lineitem UNION ALL SELECT 'l_discount', min(l_discount), max(l_discount) FROM lineitem)")
 def fn_map_ranges(s, d):
-    lim = t(s, d, "lineitem").agg(*[F.struct(F.min(c).alias("lo"), F.max(c).alias("hi")).alias(c) for c in ("l_quantity", "l_extendedprice", "l_discount")])
+    lim = t(s, d, "lineitem").agg(*[F.struct((F.min(c).cast("double") + F.lit(0.0)).alias("lo"), (F.max(c).cast("double") + F.lit(0.0)).alias("hi")).alias(c) for c in ("l_quantity", "l_extendedprice", "l_discount")])
     m = F.map_from_arrays(F.array(*[F.lit(c) for c in lim.columns]), F.array(*lim.columns))
     return lim.select(F.explode(m).alias("attribute", "domain")).select("attribute", "domain.lo", "domain.hi")
 
@@ -339,21 +346,21 @@ def sample_hash(s, d):
     return t(s, d, "events").select("user_id").distinct().where(md5_u32(F.col("user_id"), "s") < 429496729)
 
 
-@query(f"WITH y AS ({_PTS}) SELECT t.id, count(*) AS n FROM y t JOIN y s ON t.a1 <= s.a1 AND t.a2 <= s.a2 AND (t.a1 < s.a1 OR t.a2 < s.a2) WHERE t.id % 10 = 0 GROUP BY 1")
+@query(f"WITH y AS ({_PTS}) SELECT t.id, count(*) AS n FROM y t JOIN y s ON t.a1 <= s.a1 AND t.a2 <= s.a2 AND (t.a1 < s.a1 OR t.a2 < s.a2) GROUP BY 1")
 def udf_sql_dominates(s, d):
     sqlfunctions.register(s)
     points(s, d).repartition("id").createOrReplaceTempView("domrank_points")
-    return s.sql("SELECT t.id, count(*) AS n FROM domrank_points t JOIN domrank_points s ON dominates_2(t.a1, t.a2, s.a1, s.a2) WHERE t.id % 10 = 0 GROUP BY t.id")
+    return s.sql("SELECT t.id, count(*) AS n FROM domrank_points t JOIN domrank_points s ON dominates_2(t.a1, t.a2, s.a1, s.a2) GROUP BY t.id")
 
 
-@query()
+@query(_BRANDS + " SELECT CAST(row_number() OVER (ORDER BY score DESC, object_id) AS INTEGER) AS rank, object_id, score FROM b ORDER BY 1 LIMIT 5")
 def udtf_topk(s, d):
     sqlfunctions.register(s)
     m = W.MAPPINGS["edt_brands_d2"]
     return sqlfunctions.sql_topk(s, W.instances(s, d, m), list(m.q), 5)
 
 
-@query()
+@query(f"WITH h AS (SELECT CAST(least(greatest(floor(value / (500.0 / 16)), 0), 15) AS INTEGER) AS b1, CAST(least(greatest(floor(k / (100.0 / 16)), 0), 15) AS INTEGER) AS b2, count(*) AS n FROM ({_EV}) GROUP BY 1, 2) SELECT x.b1, x.b2, CAST(sum(y.n) AS DOUBLE) AS beyond FROM h x JOIN h y ON y.b1 >= x.b1 AND y.b2 >= x.b2 GROUP BY 1, 2")
 def udf_arrow_grid(s, d):
     h = t(s, d, "events").select(bin_number(F.col("value"), 0, 500, 16).alias("b1"), bin_number(k_of(), 0, 100, 16).alias("b2"))
     mass = np.zeros((16, 16))
@@ -366,19 +373,19 @@ def udf_arrow_grid(s, d):
 
 @query("SELECT user_id AS key, strftime(time_bucket(INTERVAL 1 HOUR, ts), '%Y-%m-%d %H:%M:%S') AS window_start, strftime(time_bucket(INTERVAL 1 HOUR, ts) + INTERVAL 1 HOUR, '%Y-%m-%d %H:%M:%S') AS window_end, count(*) AS n FROM events GROUP BY ALL")
 def stream_tumbling(s, d):
-    return _printed(S.counts(t(s, d, "events"), "user_id", "1 hour"))
+    return _printed(drain(s, S.counts(event_stream(s, d, 2), "user_id", "1 hour"), "complete"))
 
 
 @query("SELECT user_id AS key, strftime(w, '%Y-%m-%d %H:%M:%S') AS window_start, strftime(w + INTERVAL 2 HOUR, '%Y-%m-%d %H:%M:%S') AS window_end, count(*) AS n FROM (SELECT user_id, unnest([time_bucket(INTERVAL 1 HOUR, ts), time_bucket(INTERVAL 1 HOUR, ts) - INTERVAL 1 HOUR]) AS w FROM events) GROUP BY ALL")
 def stream_sliding(s, d):
-    return _printed(S.counts(t(s, d, "events"), "user_id", "2 hours", "1 hour"))
+    return _printed(drain(s, S.counts(event_stream(s, d, 2), "user_id", "2 hours", "1 hour"), "complete"))
 
 
 @query("""WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w < INTERVAL 3 HOUR THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
 i AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS sid FROM g)
 SELECT user_id AS key, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS window_start, strftime(max(ts) + INTERVAL 3 HOUR, '%Y-%m-%d %H:%M:%S') AS window_end, count(*) AS n FROM i GROUP BY user_id, sid""")
 def stream_session(s, d):
-    return _printed(S.counts(t(s, d, "events"), "user_id", "3 hours", session=True))
+    return _printed(drain(s, S.counts(event_stream(s, d, 2), "user_id", "3 hours", session=True), "complete"))
 
 
 def _printed(df: DataFrame) -> DataFrame:
@@ -393,9 +400,10 @@ def event_stream(s: SparkSession, d: str, files: int = 1) -> DataFrame:
 
 
 def drain(s: SparkSession, df: DataFrame, mode: str = "append") -> DataFrame:
-    """What a stream has written once its input is read."""
+    """What a stream has written once its input is read: all it appended, or its last complete result."""
     out, work = connectors.scratch(s, "stream"), connectors.scratch(s, "stream-state")
-    q = df.writeStream.outputMode(mode).foreachBatch(lambda b, i: b.write.mode("append").parquet(out)).option("checkpointLocation", work).trigger(availableNow=True).start()
+    put = "overwrite" if mode == "complete" else "append"
+    q = df.writeStream.outputMode(mode).foreachBatch(lambda b, i: b.write.mode(put).parquet(out)).option("checkpointLocation", work).trigger(availableNow=True).start()
     q.awaitTermination()
     return s.read.schema(df.schema).parquet(out)
 
@@ -408,15 +416,36 @@ def stream_late(s, d):
 
 @query("SELECT event_id FROM events")
 def stream_dedup(s, d):
-    e = t(s, d, "events")
-    return S.deduplicated(e.unionByName(e)).select("event_id")
+    once = event_stream(s, d, 2)
+    return drain(s, S.deduplicated(once.union(event_stream(s, d, 2)), late="400 days").select("event_id"))
 
 
-@query()
+_WEEK = "SELECT user_id AS object_id, time_bucket(INTERVAL 7 DAY, ts, TIMESTAMP '1970-01-01') AS win, value AS a1, CAST(json_extract(props, '$.k') AS DOUBLE) AS a2 FROM events"
+
+
+@query(f"""WITH i AS (SELECT *, 1.0::DOUBLE / count(*) OVER (PARTITION BY object_id, win) AS p, abs(a1 - 35) AS y1, abs(a2 - 50) AS y2 FROM ({_WEEK})),
+pairs AS (SELECT t.win, t.object_id, sum(t.p * s.p) AS s FROM i t JOIN i s ON t.win = s.win AND t.object_id <> s.object_id AND {W.dominance_sql(2)} GROUP BY 1, 2),
+scored AS (SELECT o.win, o.object_id, round(coalesce(s, 0), 6) AS score FROM (SELECT DISTINCT win, object_id FROM i) o LEFT JOIN pairs USING (win, object_id))
+SELECT * FROM (SELECT strftime(win, '%Y-%m-%d') AS window_start, 0 AS query_id, CAST(row_number() OVER (PARTITION BY win ORDER BY score DESC, object_id) AS INTEGER) AS rank, object_id, score FROM scored) WHERE rank <= 3""")
 def stream_window_topk(s, d):
     m = W.MAPPINGS["edt_users_d2"]
     objects = S.windowed(t(s, d, "events"), "user_id", [F.col("value"), k_of()], "7 days")
-    return S.score_window(S.as_instances(objects, 2), W.query_frame(s, [m.q]), 3)
+    top = S.score_window(S.as_instances(objects, 2), W.query_frame(s, [m.q]), 3)
+    return top.withColumn("window_start", F.date_format("window_start", "yyyy-MM-dd"))
+
+
+@query()
+def stream_last_readings(s, d):
+    """Each user's last readings as instances, by arbitrary state over the stream."""
+    e = event_stream(s, d, 2).select(F.col("user_id").alias("key"), "ts", "value")
+    return drain(s, S.last_readings(e), "update")
+
+
+@query("SELECT CAST(1 AS INTEGER) AS dim, CAST(floor(value / 25) AS INTEGER) AS bin, round(sum(ln(0.5::DOUBLE)), 6) AS log_survive FROM events GROUP BY 2")
+def stream_sketch(s, d):
+    """Sketch sums kept by a stream, each event a certain half."""
+    e = event_stream(s, d, 2).select(F.col("event_id").cast("string").alias("key"), F.lit(1).alias("dim"), F.floor(F.col("value") / 25).cast("int").alias("bin"), F.lit(0.5).alias("p"))
+    return drain(s, S.sketch_stream(e), "complete").groupBy("dim", "bin").agg(F.round(F.sum("log_survive"), 6).alias("log_survive"))
 
 
 @query()
@@ -426,7 +455,7 @@ def sink_partitioned_index(s, d):
     return back.cells(2).select("cell", "n_groups", F.round("agg", 6).alias("agg"))
 
 
-@query()
+@query("SELECT range AS object_id, CAST(4 AS BIGINT) AS n, 1.0::DOUBLE AS mass FROM range(200)")
 def source_regions(s, d):
     connectors.register(s)
     r = s.read.format("uncertain_regions").options(objects=200, instances=4, dims=2, skew=5).load()

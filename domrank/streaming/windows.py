@@ -16,7 +16,6 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 from ..functions.geometry import cols, dominates
 from ..operators.exact import select_topk
 from ..operators.sketch import position
-from ..plans.storage import ship
 
 
 
@@ -86,26 +85,22 @@ def sketch_stream(keyed: DataFrame, cells: int = 20) -> DataFrame:
     return keyed.groupBy("dim", "bin", cell.alias("cell")).agg(F.coalesce(F.sum(F.when(F.col("p") < 1, F.log1p(-F.col("p")))), F.lit(0.0)).alias("log_survive"), F.count_if(F.col("p") >= 1).alias("n_certain"))
 
 
-class LastReadings(StatefulProcessor):
-    """Keeps the last ``m`` readings of each key and emits them as its current instances."""
+def last_readings(events: DataFrame, m: int = 4) -> DataFrame:
+    """key, inst_no, a1, p: the last ``m`` readings of each key as its instances, by arbitrary state, sent
+    anew whenever the key has new readings."""
 
-    m = 4
+    class LastReadings(StatefulProcessor):  # local, so that it travels by value to every worker
+        def init(self, handle: StatefulProcessorHandle) -> None:
+            self.held = handle.getListState("held", "ts timestamp, value double")
 
-    def init(self, handle: StatefulProcessorHandle) -> None:
-        self.held = handle.getListState("held", "ts timestamp, value double")
+        def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
+            old = [tuple(r) for r in self.held.get()] if self.held.exists() else []
+            new = [(t, float(v)) for part in rows for t, v in zip(part["ts"], part["value"])]
+            last = sorted(old + new)[-m:]
+            self.held.put(last)
+            yield pd.DataFrame({"key": [key[0]] * len(last), "inst_no": range(1, len(last) + 1), "a1": [v for _, v in last], "p": [1.0 / len(last)] * len(last)})
 
-    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
-        old = [tuple(r) for r in self.held.get()] if self.held.exists() else []
-        new = [(t, float(v)) for part in rows for t, v in zip(part["ts"], part["value"])]
-        last = sorted(old + new)[-self.m :]
-        self.held.put(last)
-        yield pd.DataFrame({"key": [key[0]] * len(last), "inst_no": range(1, len(last) + 1), "a1": [v for _, v in last], "p": [1.0 / len(last)] * len(last)})
+        def close(self) -> None:
+            pass
 
-    def close(self) -> None:
-        pass
-
-
-def last_readings(events: DataFrame) -> DataFrame:
-    """key, inst_no, a1, p: each key's last readings as its instances, by arbitrary state."""
-    ship(events.sparkSession)
     return events.groupBy("key").transformWithStateInPandas(LastReadings(), "key long, inst_no int, a1 double, p double", "Update", "None")

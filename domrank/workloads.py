@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, replace
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -24,6 +24,7 @@ class Mapping:
     weight: str | None = None
     k: int = 5
     duck_key: str | None = None
+    via: str = "nested_loop"
 
 
 _K = "cast(get_json_object(props, '$.k') as double)"
@@ -42,18 +43,14 @@ MAPPINGS: dict[str, Mapping] = {
     "edt_brands_d2": Mapping("part", "p_brand", ("p_size", "p_retailprice"), (25, 950)),
     "edt_nations_d1": Mapping("supplier", "s_nationkey", ("s_acctbal",), (5000,)),
     "edt_customer_nations_d1": Mapping("customer", "c_nationkey", ("c_acctbal",), (5000,)),
-    "edt_suppliers_d3": Mapping("lineitem", "l_suppkey", _LI5[:3], (25, 50000, 0.05), where="l_suppkey < 20"),
-    "edt_orders96_d3": Mapping("lineitem", "l_orderkey", _LI5[:3], (25, 50000, 0.05), where="year(l_shipdate) = 1996"),
-    "edt_parts_d5": Mapping("lineitem", "l_partkey", _LI5, (25, 50000, 0.05, 0.04, 600), _LI5D, where="year(l_shipdate) = 1996 and month(l_shipdate) <= 6"),
-    "edt_weighted": Mapping("lineitem", "l_suppkey", ("l_extendedprice", "l_discount"), (50000, 0.05), where="year(l_shipdate) = 1995 and month(l_shipdate) <= 3", weight="l_quantity"),
+    "edt_suppliers_d3": Mapping("lineitem", "l_suppkey", _LI5[:3], (25, 50000, 0.05), via="descent"),
+    "edt_orders96_d3": Mapping("lineitem", "l_orderkey", _LI5[:3], (25, 50000, 0.05), where="year(l_shipdate) = 1996", via="descent"),
+    "edt_parts_d5": Mapping("lineitem", "l_partkey", _LI5, (25, 50000, 0.05, 0.04, 600), _LI5D, via="descent"),
+    "edt_weighted": Mapping("lineitem", "l_suppkey", ("l_extendedprice", "l_discount"), (50000, 0.05), weight="l_quantity", via="descent"),
     "edt_embeddings_d3": Mapping("embeddings", "label", tuple(f"element_at(embedding, {i})" for i in (1, 2, 3)), (0, 0, 0), tuple(f"embedding[{i}]" for i in (1, 2, 3))),
     "edt_sources_d2": Mapping("documents", "source", ("n_chars", "size(split(text, ' '))"), (2000, 300), ("n_chars", "len(string_split(text, ' '))")),
 }
 
-#: The mappings whose conditions keep the pairs of the nested loop and of SQL few, over all line items.
-WHOLE = {f"{n}_whole": replace(MAPPINGS[n], where="true") for n in ("edt_suppliers_d3", "edt_parts_d5", "edt_weighted")}
-
-
 def instances(spark: SparkSession, sf_dir: str, m: Mapping) -> DataFrame:
     """The mapping's instance table."""
     df = spark.read.parquet(f"{sf_dir}/{m.table}.parquet").where(m.where)
@@ -106,13 +103,20 @@ SELECT query_id, rank, object_id, score FROM ranked WHERE rank <= {k}"""
 _INDEXES: dict[tuple, pyramid.Index] = {}
 
 
-def index_of(spark: SparkSession, sf_dir: str, name: str, make, **how) -> pyramid.Index:
-    """The stored index of a workload in this session, built once."""
-    key = (spark.sparkContext.applicationId, sf_dir, name, *sorted(how.items()))
+def files_of(df: DataFrame) -> int:
+    """A number that changes when a file behind ``df`` does: of the paths, sizes and times of its files."""
+    meta = df.select("_metadata.file_path", "_metadata.file_size", "_metadata.file_modification_time").distinct()
+    return meta.agg(F.sum(F.xxhash64("file_path", "file_size", "file_modification_time").cast("decimal(38,0)"))).first()[0] or 0
+
+
+def index_of(spark: SparkSession, sf_dir: str, name: str, table: str, make, **how) -> pyramid.Index:
+    """The stored index of a workload on ``table``, built once for each state of the table's files."""
+    key = (spark.sparkContext.applicationId, files_of(spark.read.parquet(f"{sf_dir}/{table}.parquet")), name, *sorted(how.items()))
     if key not in _INDEXES:
         _INDEXES[key] = pyramid.build(materialize(make(), "workload"), **how)
     return _INDEXES[key]
 
 
 def mapped_index(spark: SparkSession, sf_dir: str, name: str, **how) -> pyramid.Index:
-    return index_of(spark, sf_dir, name, lambda: instances(spark, sf_dir, MAPPINGS[name]), **how)
+    m = MAPPINGS[name]
+    return index_of(spark, sf_dir, name, m.table, lambda: instances(spark, sf_dir, m), **how)

@@ -13,7 +13,6 @@ from domrank.streaming import windows as S
 SF = "/root/testdata/sf0.001"
 QUERIES = core_queries.queries() | relational_queries.Q
 ORACLES = core_queries.oracle_sql() | relational_queries.ORACLE
-SLOW = {"descent_topk", "grid_topk", "fuzzy_topk", "fuzzy_bounds_violations", "sensor_scan_topk", "sensor_grid_topk", "answers_lost", "edt_parts_d5", "worlds_table1"}
 
 
 @pytest.fixture(scope="module")
@@ -28,7 +27,7 @@ def norm(rows):
     return sorted(tuple("null" if v is None or (isinstance(v, float) and math.isnan(v)) else f"{v:.6g}" if isinstance(v, float) else str(v) for v in r) for r in rows)
 
 
-@pytest.mark.parametrize("name", sorted(set(ORACLES) - SLOW))
+@pytest.mark.parametrize("name", sorted(ORACLES))
 def test_query_equals_oracle(spark, duck, name):
     want = duck.sql(ORACLES[name])
     cols = sorted(want.columns)

@@ -117,7 +117,7 @@ def test_fuzzy_search_and_straddling_box(spark):
         assert search.topk_fuzzy(index, fq, 5, method).collect() == want, method
     box = spark.createDataFrame([(-3.0, 12.0, 0.0, 10.0, -4.0)], "lo1 double, hi1 double, ql1 double, qh1 double, t double")
     tests = box.select("*", *G.box_anchors(1)).withColumn("c1", F.col("t")).withColumn("e1", F.col("t"))
-    assert tests.select(G.must_dominate(1, slack=0)).first()[0] is False
+    assert tests.select(G.must_dominate(1, strict=True)).first()[0] is False
     a = tests.first()
     assert (a.sr1, a.sl1) == (23.0, -12.0)
 
