@@ -38,6 +38,8 @@ TRAIN_ROWS = 4_000
 FOLDS, HELD = 4, 2
 THRESHOLD = 0.3
 NEIGHBOURS, BLOCK, STEM = 10, 64, 4
+#: Share of a query's bound that is left to terms looked at second, if at all.
+FIRST = 0.35
 #: Distinct terms of a task after which their counts are handed on.
 SPILL = 500_000
 #: Texts whose result a worker remembers, for copies.
@@ -96,20 +98,23 @@ class Index:
         ex = np.repeat(np.arange(len(vectors)), sizes)
         by_term = np.lexsort((ex, ids))
         begins = np.searchsorted(ids[by_term], np.arange(n + 1))
-        self.rows, self.lists = (at, ids, w), (begins, ex[by_term], w[by_term])
-        key = ids[by_term] * (len(vectors) // BLOCK + 1) + ex[by_term] // BLOCK
-        first = np.flatnonzero(np.diff(key, prepend=-1))
-        self.maxima = (np.searchsorted(first, begins), ex[by_term][first] // BLOCK, np.maximum.reduceat(w[by_term], first) if len(first) else w)
-        self.most = np.array([w[by_term][a:b].max() if b > a else 0.0 for a, b in zip(begins, begins[1:])])
+        places, weights = ex[by_term], w[by_term]
+        self.rows, self.lists = (at, ids, w), (begins, places, weights)
+        first = np.flatnonzero(np.diff(ids[by_term] * (len(vectors) // BLOCK + 1) + places // BLOCK, prepend=-1))
+        most = np.maximum.reduceat(weights, first) if len(first) else weights
+        self.maxima = (np.searchsorted(first, begins), places[first] // BLOCK, most)
+        self.most = np.zeros(n)
+        np.maximum.at(self.most, ids[by_term][first], most)
         return self
 
     @staticmethod
     def _gather(table: tuple, wanted: np.ndarray, scale: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """The entries of some rows of a table, values scaled by row."""
         begins, places, values = table
-        sizes = begins[wanted + 1] - begins[wanted]
-        at = np.arange(sizes.sum()) + np.repeat(begins[wanted] - np.concatenate([[0], np.cumsum(sizes)[:-1]]), sizes)
-        return places[at], values[at] * np.repeat(scale, sizes)
+        spans = [slice(a, b) for a, b in zip(begins[wanted].tolist(), begins[wanted + 1].tolist())]
+        if not spans:
+            return places[:0], values[:0]
+        return np.concatenate([places[s] for s in spans]), np.concatenate([values[s] for s in spans]) * np.repeat(scale, begins[wanted + 1] - begins[wanted])
 
     def nearest(self, ids: np.ndarray, q: np.ndarray, k: int = NEIGHBOURS, but: int = -1) -> tuple[np.ndarray, np.ndarray]:
         """The k nearest examples with a positive cosine, nearest first, and their cosines; ``but`` is left out."""
@@ -120,16 +125,19 @@ class Index:
         ids, q = ids[order], q[order]
         rest = np.concatenate([np.cumsum((q * self.most[ids])[::-1])[::-1], [0.0]])
         seen, done, kth = np.zeros(n), 0, 0.0
-        while done < len(ids) and (rest[done] > kth or kth <= 0):
-            upto = min(len(ids), max(8, 2 * done))
+        for upto in (int(np.searchsorted(-rest, -FIRST * rest[0])), len(ids)):  # the weightiest terms, then all
             seen += np.bincount(*self._gather(self.lists, ids[done:upto], q[done:upto]), minlength=n)
             done = upto
             if but >= 0:
                 seen[but] = 0
             kth = np.partition(seen, n - k)[n - k] if n > k else 0.0
-        blocks, most = self._gather(self.maxima, ids[done:], q[done:])
-        bound = np.bincount(blocks, most, minlength=n // BLOCK + 1)
-        possible = np.flatnonzero((seen > 0) & (seen + bound[np.arange(n) // BLOCK] >= kth - 1e-9))
+            if rest[done] <= kth:
+                break
+        could = seen
+        if done < len(ids):
+            blocks, most = self._gather(self.maxima, ids[done:], q[done:])
+            could = seen + np.repeat(np.bincount(blocks, most, minlength=n // BLOCK + 1), BLOCK)[:n]
+        possible = np.flatnonzero((seen > 0) & (could >= kth - 1e-9))
         possible = possible[possible != but]
         if not len(possible):
             return np.zeros(0, np.int64), np.zeros(0)
