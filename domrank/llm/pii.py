@@ -30,7 +30,7 @@ KINDS = ("email", "ip", "card", "phone")
 #: What the tagger marks: the base kinds, and secrets.
 TAGGED = (*KINDS, "secret")
 #: Characters of a training window, and of a window that is decoded and its distance to the next.
-TRAIN, WINDOW, STRIDE = 96, 256, 208
+TRAIN, WINDOW, STRIDE = 96, 256, 224
 HIDDEN = 14
 #: Least length of a secret.
 SECRET = 16
@@ -355,13 +355,13 @@ def trained() -> Tagger:
     return _TRAINED[0]
 
 
-def tagged_spans(texts: list[str], tagger: Tagger, batch: int = 512) -> list[list[tuple[str, int, int]]]:
+def tagged_spans(texts: list[str], tagger: Tagger, batch: int = 768) -> list[list[tuple[str, int, int]]]:
     """Spans the tagger finds in each text, windows reconciled to one tagging."""
     spans: list[list[tuple[str, int, int]]] = [[] for _ in texts]
     coded = [classes(t) for t in texts]
     jobs = [(i, s) for i, c in enumerate(coded) for s in ([*range(0, max(1, len(c) - WINDOW), STRIDE), max(0, len(c) - WINDOW)] if len(c) > WINDOW else [0] if len(c) else [])]
     jobs.sort(key=lambda j: min(WINDOW, len(coded[j[0]])))  # windows of like length share a batch
-    marks: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+    marked: dict[int, dict[int, np.ndarray]] = {}
     for lo in range(0, len(jobs), batch):
         part = jobs[lo : lo + batch]
         steps = max(min(WINDOW, len(coded[i]) - s) for i, s in part)
@@ -370,20 +370,26 @@ def tagged_spans(texts: list[str], tagger: Tagger, batch: int = 512) -> list[lis
             c = coded[i][s : s + WINDOW]
             x[k, : len(c)] = c
         tags = tagger.decode(x)
-        marked = tags.any(axis=1)
-        for k, (i, s) in enumerate(part):
-            size = len(coded[i])
-            if marked[k] or size > WINDOW:  # a text of one window without a mark has none
-                if i not in marks:
-                    marks[i] = np.zeros(size, np.int8), np.full(size, -1, np.int64)
-                n = min(WINDOW, size - s)
-                inside = np.minimum(np.arange(n) + (s == 0) * WINDOW, np.arange(n)[::-1] + (s + n == size) * WINDOW)
-                best, depth = marks[i]
-                view = slice(s, s + n)
-                better = inside > depth[view]
-                best[view] = np.where(better, tags[k, :n], best[view])
-                depth[view] = np.maximum(depth[view], inside)
-    for i, (tags, _) in marks.items():
+        for k in np.flatnonzero(tags.any(axis=1)).tolist():
+            marked.setdefault(part[k][0], {})[part[k][1]] = tags[k]
+    firsts: dict[int, list[int]] = {}
+    for i, s in jobs:
+        if i in marked:
+            firsts.setdefault(i, []).append(s)
+    marks = {}
+    for i, windows in firsts.items():
+        size = len(coded[i])
+        best, depth = np.zeros(size, np.int8), np.full(size, -1, np.int64)
+        for s in windows:
+            n = min(WINDOW, size - s)
+            inside = np.minimum(np.arange(n) + (s == 0) * WINDOW, np.arange(n)[::-1] + (s + n == size) * WINDOW)
+            view = slice(s, s + n)
+            better = inside > depth[view]
+            found = marked[i].get(s)
+            best[view] = np.where(better, 0 if found is None else found[:n], best[view])
+            depth[view] = np.maximum(depth[view], inside)
+        marks[i] = best
+    for i, tags in marks.items():
         starts = np.flatnonzero(tags % 2 == 1)
         for at in starts.tolist():
             t, end = int(tags[at]), at + 1
