@@ -85,10 +85,11 @@ def walk(probes: DataFrame, index, keep: list[str]) -> DataFrame:
     return reduce(DataFrame.unionByName, closed, at.select(*keep, "node", "mass", "whole"))
 
 
-def reached(probes: DataFrame, index, keep: list[str]) -> DataFrame:
+def reached(probes: DataFrame, index, keep: list[str], upto: int | None = None) -> DataFrame:
     """keep..., sure, possible, opened: the mass that each probe surely dominates and may reach, and the
-    cells opened for it in the levels of bounded size, which bound it soundly on their own."""
-    return visit.sums(probes, index, keep)
+    cells opened for it in the levels of bounded size (or those up to one), which bound it soundly on
+    their own."""
+    return visit.sums(probes, index, keep, upto)
 
 
 def recursive_bounds(index, queries: DataFrame, groups: DataFrame | None = None, trace: list | None = None) -> DataFrame:

@@ -123,15 +123,17 @@ def candidate_points(candidates: DataFrame, index, queries: DataFrame) -> DataFr
     return materialize(mine.withColumns(padded(d)).repartition(spread(mine)).withColumn("pid", F.monotonically_increasing_id()), "points")
 
 
-def own_whole(points: DataFrame, index) -> DataFrame:
-    """query_id, object_id, own: what an object's own mass adds where it lies in cells that count whole.
-    A cell inside a region has all its leaves inside, so the leaves of the object tell."""
-    d = index.d
+def own_whole(points: DataFrame, index, level: int | None = None) -> DataFrame:
+    """query_id, object_id, own: what an object's own mass adds where it lies in cells that count whole,
+    if visits end at ``level``. A cell inside a region has all its descendants inside, so the object's
+    cells of that level tell."""
+    d, level = index.d, index.levels if level is None else level
     mine = points.select("object_id").distinct()
-    held = index.instances.join(mine, "object_id").groupBy("object_id", "cell").agg(F.sum("p").alias("held"))
-    boxes = index.cells(index.levels).select("cell", *[F.col(f"lo{i}").alias(f"c{i}") for i in range(1, d + 1)], *[F.col(f"hi{i}").alias(f"e{i}") for i in range(1, d + 1)])
-    leaves = held.join(index.broadcast(index.levels, boxes), "cell")
-    inside = points.select("query_id", "object_id", "pw", *anchor_names(d)).join(leaves, "object_id").where(must_dominate(d))
+    cell = F.shiftright("cell", (index.levels - level) * d).alias("cell")
+    held = index.instances.join(mine, "object_id").groupBy("object_id", cell).agg(F.sum("p").alias("held"))
+    boxes = index.cells(level).select("cell", *[F.col(f"lo{i}").alias(f"c{i}") for i in range(1, d + 1)], *[F.col(f"hi{i}").alias(f"e{i}") for i in range(1, d + 1)])
+    cells = held.join(index.broadcast(level, boxes), "cell")
+    inside = points.select("query_id", "object_id", "pw", *anchor_names(d)).join(cells, "object_id").where(must_dominate(d))
     return inside.groupBy("query_id", "object_id").agg(F.sum(F.col("pw") * F.col("held")).alias("own"))
 
 
@@ -139,7 +141,7 @@ def point_bounds(points: DataFrame, index) -> DataFrame:
     """query_id, object_id, lb, ub of candidates by a visit of the pyramid for each of their instances."""
     seen = B.reached(points.repartition(spread(points)), index, ["query_id", "object_id", "pw"])
     total = seen.groupBy("query_id", "object_id").agg(F.sum(F.col("pw") * F.col("sure")).alias("sure"), F.sum(F.col("pw") * F.col("possible")).alias("possible"))
-    j = total.join(own_whole(points, index), ["query_id", "object_id"], "left")
+    j = total.join(own_whole(points, index, index.upper), ["query_id", "object_id"], "left")
     less = F.coalesce("own", F.lit(0.0))
     return j.select("query_id", "object_id", F.greatest(F.col("sure") - less, F.lit(0.0)).alias("lb"), F.greatest(F.col("possible") - less, F.lit(0.0)).alias("ub"))
 
@@ -148,8 +150,9 @@ def point_scores(points: DataFrame, index) -> DataFrame:
     """query_id, object_id, score: cells inside a point's region add their mass; the instances of the
     cells it cuts are compared one by one."""
     key = ["query_id", "object_id"]
-    whole, part = _by_pages(points, index) if index.upper == index.levels else _by_joins(points, index)
-    own = own_whole(points, index).select(*key, (-F.col("own")).alias("s"))
+    arrays = index.upper == index.levels
+    whole, part = _by_pages(points, index) if arrays else _by_joins(points, index)
+    own = own_whole(points, index, index.page_level if arrays else index.levels).select(*key, (-F.col("own")).alias("s"))
     total = whole.unionByName(part).unionByName(own).groupBy(*key).agg(F.sum("s").alias("s"))
     return points.select(*key).distinct().join(total, key, "left").select(*key, F.greatest(F.coalesce("s", F.lit(0.0)), F.lit(0.0)).alias("score"))
 
@@ -160,11 +163,13 @@ def _by_pages(points: DataFrame, index) -> tuple[DataFrame, DataFrame]:
     of 64 bits of their identifiers."""
     d, key = index.d, ["query_id", "object_id"]
     points = materialize(points, "finalists")
-    spark = points.sparkSession
-    whole = B.reached(points.repartition(spread(points)), index, [*key, "pw"]).select(*key, (F.col("pw") * F.col("sure")).alias("s"))
-    cut = visit.cut_cells(points.repartition(spread(points)), index)
+    spark, level = points.sparkSession, index.page_level
+    up = (index.levels - level) * d
+    whole = B.reached(points.repartition(spread(points)), index, [*key, "pw"], level).select(*key, (F.col("pw") * F.col("sure")).alias("s"))
+    cut = visit.cut_cells(points.repartition(spread(points)), index, level)
     code = F.xxhash64("object_id").alias("code")
-    inst = index.instances.join(F.broadcast(cut), "cell", "left_semi").select("cell", code, "p", *cols("a", d)).repartition(spread(points), "cell").sortWithinPartitions("cell")
+    inst = index.instances.withColumn("cell", F.shiftright("cell", up)).join(F.broadcast(cut), "cell", "left_semi").select("cell", code, "p", *cols("a", d))
+    inst = inst.repartition(4 * spread(points), "cell").sortWithinPartitions("cell")
     parts = -(-points.count() // POINTS)
     sums = []
     for i in range(parts):
@@ -172,7 +177,7 @@ def _by_pages(points: DataFrame, index) -> tuple[DataFrame, DataFrame]:
         t = here.select("pid", code, *cols("q", d), *cols("y", d), *anchor_names(d)).toArrow()  # some POINTS rows
         side = lambda n, t=t: np.ascontiguousarray([t.column(f"{n}{j}").to_numpy() for j in range(1, d + 1)], dtype=float)
         arrays = (t.column("pid").to_numpy(), t.column("code").to_numpy(), side("q"), side("y"), tuple(side(n) for n in ("ur", "ul", "sr", "sl")))
-        sums.append(visit.page_scores(inst, index, spark.sparkContext.broadcast(arrays)))
+        sums.append(visit.page_scores(inst, index, spark.sparkContext.broadcast(arrays), level))
     found = reduce(DataFrame.unionByName, sums) if sums else spark.createDataFrame([], "pid long, s double")
     found = found.groupBy("pid").agg(F.sum("s").alias("s"))
     return whole, points.select(*key, "pid", "pw").join(found, "pid").select(*key, (F.col("pw") * F.col("s")).alias("s"))

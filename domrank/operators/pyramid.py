@@ -19,6 +19,8 @@ from .model import dimensions
 
 #: Cells of a level up to which the level is broadcast (about 100 bytes each).
 BROADCAST_CELLS = 250_000
+#: Instances of a cell that are compared with points in one step.
+PAGE_ROWS = 100
 
 
 @dataclass
@@ -44,6 +46,13 @@ class Index:
         """The last level that is held as arrays: the deepest of those of bounded size."""
         return max(v for v in self.sizes if all(self.sizes[u] <= BROADCAST_CELLS for u in self.sizes if u <= v))
 
+    @cached_property
+    def page_level(self) -> int:
+        """The deepest level held as arrays whose cells hold ``PAGE_ROWS`` instances on average: fewer are
+        not worth a step of their own when instances are compared."""
+        n = self.instances.count()
+        return max((v for v in range(1, self.upper + 1) if n >= PAGE_ROWS * self.sizes[v]), default=min(1, self.upper))
+
     @cached_property
     def arrays(self):
         """Broadcast arrays of the levels of bounded size."""

@@ -17,7 +17,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from ..functions.geometry import SLACK, anchor_names
+from ..functions.geometry import anchor_names
 from ..plans.storage import ship
 
 #: Pairs of a frontier that are looked at in one piece.
@@ -54,13 +54,6 @@ def arrays(table: pa.Table, d: int, last: int) -> list[Level]:
     return out
 
 
-def box_anchors(lo, hi, ql, qh) -> tuple[np.ndarray, ...]:
-    """Padded anchors r, l, R, L of boxes for a query box, as ``geometry.box_anchors`` gives them."""
-    pad = lambda x, sign: x + sign * SLACK * (1 + np.abs(x))
-    near_l, near_h = np.maximum(np.maximum(lo - ql, ql - hi), 0), np.maximum(np.maximum(lo - qh, qh - hi), 0)
-    return pad(ql + near_l, -1), pad(qh - near_h, 1), pad(np.maximum(hi, 2 * qh - lo), 1), pad(np.minimum(lo, 2 * ql - hi), -1)
-
-
 def _beyond(right, left, probe, x, y, node) -> np.ndarray:
     """Whether x lies right of the right anchors or y left of the left ones, in every dimension."""
     ok = None
@@ -112,57 +105,6 @@ def visit(levels: list[Level], anchors: tuple[np.ndarray, ...], want_open: bool
     return sure, sure + possible, count, cut
 
 
-def descend(levels: list[Level], ql: np.ndarray, qh: np.ndarray, k: int):
-    """Candidate and target cells together, for one query box (dimension, 1): the numbers of the last
-    level's cells that may hold one of the k best, the mass each surely dominates, the best threshold,
-    the cells opened, and for each live cell the cut targets."""
-    v = min(1, len(levels) - 1)
-    level, best, opened = levels[v], 0.0, 0
-    n = len(level.cell)
-    cand, fix = np.arange(n), np.zeros(n)
-    who, node = np.repeat(np.arange(n), n), np.tile(np.arange(n), n)
-    while True:
-        ur, ul, sr, sl = box_anchors(level.lo[:, cand], level.hi[:, cand], ql, qh)
-        held, kept = [], []
-        for lo in range(0, len(who), PIECE):
-            p, c = who[lo : lo + PIECE], node[lo : lo + PIECE]
-            may = _beyond(ur, ul, p, level.hi, level.lo, c)
-            p, c = p[may], c[may]
-            must = _beyond(sr, sl, p, level.lo, level.hi, c)
-            held.append(np.bincount(p[must], level.mass[c[must]], len(cand)))
-            kept.append((p[~must], c[~must]))
-        fix = fix + sum(held, np.zeros(len(cand)))
-        who, node = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (list(zip(*kept)) or [(), ()]))
-        upper = fix + np.bincount(who, level.mass[node], len(cand))
-        order = np.argsort(-fix, kind="stable")
-        enough = np.flatnonzero(np.cumsum(level.whole[cand[order]]) >= k)
-        if len(enough):  # a cell's own bound may count its objects' own mass, at most 1
-            best = max(best, fix[order[enough[0]]] - 1)
-        live = upper >= best - 1e-7
-        opened += int(live.sum()) + len(np.unique(node[live[who]]))
-        keep = live[who]
-        number = np.cumsum(live) - 1
-        cand, fix, who, node = cand[live], fix[live], number[who[keep]], node[keep]
-        if v + 1 == len(levels):
-            return cand, fix, best, opened, (who, node)
-        kid_of, kids, kid_fix = _opened(level, np.arange(len(cand)), cand, fix)
-        begins = np.searchsorted(kid_of, np.arange(len(cand) + 1))
-        parts = []
-        for lo in range(0, len(who), PIECE):  # children of the targets, then each child of the candidate with them
-            p, c = _opened(level, who[lo : lo + PIECE], node[lo : lo + PIECE])
-            many = begins[p + 1] - begins[p]
-            at = np.arange(many.sum()) + np.repeat(begins[p] - np.concatenate([[0], np.cumsum(many)[:-1]]), many) if len(p) else np.zeros(0, np.int64)
-            ur, ul, *_ = box_anchors(levels[v + 1].lo[:, kids], levels[v + 1].hi[:, kids], ql, qh)
-            c = np.repeat(c, many)
-            for s in range(0, len(at), PIECE):
-                a, b = at[s : s + PIECE], c[s : s + PIECE]
-                ok = _beyond(ur, ul, a, levels[v + 1].hi, levels[v + 1].lo, b)
-                parts.append((a[ok], b[ok]))
-        who, node = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (list(zip(*parts)) or [(), ()]))
-        v, cand, fix = v + 1, kids, kid_fix
-        level = levels[v]
-
-
 # --- on the executors ---
 
 
@@ -174,19 +116,19 @@ def _anchors(batch: pa.RecordBatch, d: int) -> tuple[np.ndarray, ...]:
     return tuple(_matrix(batch, [f"{k}{i}" for i in range(1, d + 1)]) for k in ("ur", "ul", "sr", "sl"))
 
 
-def _sums(batches: Iterator[pa.RecordBatch], tree, d: int, keep: list[str]) -> Iterator[pa.RecordBatch]:
+def _sums(batches: Iterator[pa.RecordBatch], tree, d: int, keep: list[str], upto: int) -> Iterator[pa.RecordBatch]:
     for b in batches:
         if b.num_rows:
-            sure, possible, count, _ = visit(tree.value, _anchors(b, d))
+            sure, possible, count, _ = visit(tree.value[: upto + 1], _anchors(b, d))
             yield pa.RecordBatch.from_arrays([*[b.column(c) for c in keep], pa.array(sure), pa.array(possible), pa.array(count)], [*keep, "sure", "possible", "opened"])
 
 
-def _cells(batches: Iterator[pa.RecordBatch], tree, d: int) -> Iterator[pa.RecordBatch]:
-    cut = np.zeros(0, np.int64)
+def _cells(batches: Iterator[pa.RecordBatch], tree, d: int, level: int) -> Iterator[pa.RecordBatch]:
+    levels, cut = tree.value[: level + 1], np.zeros(0, np.int64)
     for b in batches:
         for lo in range(0, b.num_rows, PROBES):
-            cut = np.union1d(cut, visit(tree.value, _anchors(b.slice(lo, PROBES), d), True)[3][1])
-    yield pa.RecordBatch.from_arrays([pa.array(tree.value[-1].cell[cut])], ["cell"])
+            cut = np.union1d(cut, visit(levels, _anchors(b.slice(lo, PROBES), d), True)[3][1])
+    yield pa.RecordBatch.from_arrays([pa.array(levels[-1].cell[cut])], ["cell"])
 
 
 def _rows(batches: Iterator[pa.RecordBatch], tree, d: int, keep: list[str]) -> Iterator[pa.RecordBatch]:
@@ -203,23 +145,10 @@ def _rows(batches: Iterator[pa.RecordBatch], tree, d: int, keep: list[str]) -> I
             )
 
 
-def _lives(batches: Iterator[pa.RecordBatch], tree, d: int, k: int, deep: bool) -> Iterator[pa.RecordBatch]:
-    last = tree.value[-1]
-    for b in batches:
-        for i in range(b.num_rows):
-            ql, qh = (_matrix(b.slice(i, 1), [f"{n}{j}" for j in range(1, d + 1)]) for n in ("ql", "qh"))
-            cand, fix, best, opened, (who, node) = descend(tree.value, ql, qh, k)
-            ends = np.concatenate([[0], np.cumsum(np.bincount(who, minlength=len(cand)))]) if deep else np.zeros(len(cand) + 1, np.int64)
-            targets = last.cell[node[np.argsort(who, kind="stable")]] if deep else np.zeros(0, np.int64)
-            n = len(cand)
-            cut = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(targets, pa.int64()))
-            yield pa.RecordBatch.from_arrays([pa.array([b.column("query_id")[i]] * n, b.column("query_id").type), pa.array(last.cell[cand]), pa.array(fix), pa.array(np.full(n, best)), pa.array(np.full(n, opened)), cut], ["query_id", "cell", "fix", "thr", "opened", "cut"])
-
-
-def _pages(batches: Iterator[pa.RecordBatch], tree, points, d: int) -> Iterator[pa.RecordBatch]:
+def _pages(batches: Iterator[pa.RecordBatch], tree, points, d: int, level: int) -> Iterator[pa.RecordBatch]:
     """Mass that points dominate among the rows (cell, code, p, a*) of cells they cut, by point; ``code``
     stands for the object, whose own rows don't count."""
-    last, (pid, code, q, y, anchors) = tree.value[-1], points.value
+    last, (pid, code, q, y, anchors) = tree.value[level], points.value
     ur, ul, sr, sl = anchors
     total, everyone = np.zeros(len(pid)), np.arange(len(pid))
     for b in batches:
@@ -250,16 +179,17 @@ def _typed(df: DataFrame, keep: list[str]) -> str:
     return ", ".join(f"`{c}` {df.schema[c].dataType.simpleString()}" for c in keep)
 
 
-def sums(probes: DataFrame, index, keep: list[str]) -> DataFrame:
-    """keep..., sure, possible, opened for each probe, by the levels held as arrays."""
+def sums(probes: DataFrame, index, keep: list[str], upto: int | None = None) -> DataFrame:
+    """keep..., sure, possible, opened for each probe, by the levels held as arrays, or those up to one."""
+    upto = index.upper if upto is None else min(upto, index.upper)
     ship(probes.sparkSession)
-    return probes.select(*keep, *anchor_names(index.d)).mapInArrow(partial(_sums, tree=index.arrays, d=index.d, keep=keep), f"{_typed(probes, keep)}, sure double, possible double, opened long")
+    return probes.select(*keep, *anchor_names(index.d)).mapInArrow(partial(_sums, tree=index.arrays, d=index.d, keep=keep, upto=upto), f"{_typed(probes, keep)}, sure double, possible double, opened long")
 
 
-def cut_cells(probes: DataFrame, index) -> DataFrame:
-    """The cells of the last level held as arrays that some probe's region cuts."""
+def cut_cells(probes: DataFrame, index, level: int) -> DataFrame:
+    """The cells of a level held as arrays that some probe's region cuts."""
     ship(probes.sparkSession)
-    return probes.select(*anchor_names(index.d)).mapInArrow(partial(_cells, tree=index.arrays, d=index.d), "cell long").distinct()
+    return probes.select(*anchor_names(index.d)).mapInArrow(partial(_cells, tree=index.arrays, d=index.d, level=level), "cell long").distinct()
 
 
 def rows(probes: DataFrame, index, keep: list[str]) -> DataFrame:
@@ -270,14 +200,8 @@ def rows(probes: DataFrame, index, keep: list[str]) -> DataFrame:
     return probes.select(*wanted).mapInArrow(partial(_rows, tree=index.arrays, d=index.d, keep=keep), f"{_typed(probes, keep)}, node long, mass double, whole boolean")
 
 
-def lives(boxes: DataFrame, index, k: int, n_queries: int, deep: bool) -> DataFrame:
-    """query_id, cell, fix, thr, opened, cut: the cells that each query's descent leaves. A task takes
-    a query, over arrays whose size doesn't follow the data."""
-    ship(boxes.sparkSession)
-    return boxes.repartition(n_queries, "query_id").mapInArrow(partial(_lives, tree=index.arrays, d=index.d, k=k, deep=deep), f"{_typed(boxes, ['query_id'])}, cell long, fix double, thr double, opened long, cut array<long>")
-
-
-def page_scores(instances: DataFrame, index, points) -> DataFrame:
-    """pid, s: what broadcast points dominate among instances (cell, code, p, a*) sorted by cell."""
+def page_scores(instances: DataFrame, index, points, level: int) -> DataFrame:
+    """pid, s: what broadcast points dominate among instances (cell, code, p, a*) sorted by their cell
+    of a level held as arrays."""
     ship(instances.sparkSession)
-    return instances.mapInArrow(partial(_pages, tree=index.arrays, points=points, d=index.d), "pid long, s double")
+    return instances.mapInArrow(partial(_pages, tree=index.arrays, points=points, d=index.d, level=level), "pid long, s double")

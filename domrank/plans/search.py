@@ -10,13 +10,16 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.geometry import box_anchors, cols, may_dominate, must_dominate, padded, query_boxes
+from ..functions.geometry import box_anchors, cols, padded, query_boxes
 from ..operators import bounds as B
-from ..operators import visit
 from ..operators.exact import nested_loop_topk, refine_topk, scores, scores_1d, select_topk
 from ..operators.pyramid import Index, grid_bin, prefix_grid
-from .storage import materialize
+from .storage import materialize, spread
 
+#: Descent starts at the first level with so many cells, or at the leaves.
+START_CELLS = 256
+#: Cells of the first round whose objects give each query's first threshold.
+SEED_CELLS = 2
 #: Cells of the cumulative grid, in each of the 2^d directions.
 GRID_CELLS = 1 << 15
 
@@ -65,39 +68,40 @@ def _cell_threshold(cand: DataFrame, k: int) -> DataFrame:
     return cand.where("whole_objects > 0").withColumn("held", F.sum("whole_objects").over(best_first)).where(F.col("held") >= k).groupBy("query_id").agg(F.max(F.greatest(F.col("lb") - 1, F.lit(0.0))).alias("thr"))
 
 
+def _seeds(index: Index, queries: DataFrame, cand: DataFrame, level: int, k: int) -> DataFrame:
+    """query_id, thr: the k-th lower bound among the objects with a group in the most promising cells.
+    Bounds of objects are far tighter than those of their cells, so most cells fall at once."""
+    best = cand.withColumn("r", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("lb"), F.desc("ub"), "cell"))).where(F.col("r") <= SEED_CELLS)
+    up = (index.levels - level) * index.d
+    groups = index.groups.withColumn("up", F.shiftright("cell", up)).join(F.broadcast(best.select("query_id", F.col("cell").alias("up"))), "up")
+    seen = materialize(B.object_bounds(B.recursive_bounds(index, queries, groups)), "seeds")
+    return B.threshold(B.minus_self(seen, B.own_contribution(index.groups, queries, index.d, seen.select("query_id", "object_id"))), k)
+
+
 def descend(index: Index, queries: DataFrame, k: int, trace: list | None = None) -> tuple[DataFrame, DataFrame]:
-    """Level by level, candidate and target cells together, down to the leaves: live cells
-    (query_id, cell) and the thresholds (query_id, thr).
+    """Level by level down to the leaves: live cells (query_id, cell) and the thresholds (query_id, thr).
 
-    Only cut pairs of live candidates are opened; inside and disjoint pairs keep their relation for all
-    cells below them. The levels of bounded size are descended as arrays, a query in each task; each
-    deeper level is a round of joins by the parent cells for the whole batch.
+    A round bounds the children of the live cells for the whole batch of queries; each visits the
+    pyramid to one level below its own, as deeper ones hardly sharpen the bounds of a box of its size.
+    Thresholds rise by cells that hold whole objects, and by the objects of the best cells of the first round.
     """
-    d = index.d
-    boxes = query_boxes(queries, d)
-    deep = index.upper < index.levels
-    top = materialize(visit.lives(boxes, index, k, max(1, boxes.count()), deep), "live")
-    thr = top.groupBy("query_id").agg(F.max("thr").alias("thr"))
-    if trace is not None:
-        trace.append({"step": f"levels to {index.upper}", "reads": int(top.groupBy("query_id").agg(F.max("opened").alias("o")).agg(F.sum("o")).first()[0] or 0), "live": top.count()})
-    live, cut = top.select("query_id", "cell", "fix"), top.select("query_id", "cell", F.explode("cut").alias("target"))
-    sides = [f"{n}{i}" for i in range(1, d + 1) for n in ("lo", "hi")]
-    for level in range(index.upper + 1, index.levels + 1):
-        kids = index.cells(level).select(F.col("cell").alias("kid"), F.col("parent_cell").alias("cell"), "whole_objects", *sides)
-        opened = live.join(kids, "cell").join(F.broadcast(boxes), "query_id").select("query_id", "cell", "kid", "whole_objects", "fix", *box_anchors(d)).withColumns(padded(d))
-        near = B.children(index, level).withColumnRenamed("target", "next")
-        reach = cut.join(near, F.col("target") == F.col("above")).select(F.col("query_id").alias("query_c"), F.col("cell").alias("cell_c"), F.col("next").alias("target"), "mass", *[f"{n}{i}" for i in range(1, d + 1) for n in "ce"])
-        pairs = opened.join(reach, (F.col("query_id") == F.col("query_c")) & (F.col("cell") == F.col("cell_c")) & may_dominate(d), "left").drop("cell").withColumnRenamed("kid", "cell")
-        cand = pairs.groupBy("query_id", "cell", "whole_objects", "fix").agg(F.coalesce(F.sum(F.when(must_dominate(d), F.col("mass"))), F.lit(0.0)).alias("sure"), F.coalesce(F.sum("mass"), F.lit(0.0)).alias("all"))
-        cand = materialize(cand.select("query_id", "cell", "whole_objects", (F.col("fix") + F.col("sure")).alias("lb"), (F.col("fix") + F.col("all")).alias("ub")), "cells")
-        thr = materialize(thr.unionByName(_cell_threshold(cand, k)).groupBy("query_id").agg(F.max("thr").alias("thr")), "thresholds")
-        live = B.prune(cand, thr).select("query_id", "cell", F.col("lb").alias("fix"))
-        cut = pairs.where(F.col("target").isNotNull() & ~must_dominate(d)).select("query_id", "cell", "target")
-        cut = materialize(cut.join(live.select("query_id", "cell"), ["query_id", "cell"], "left_semi"), "cut")
+    d, boxes = index.d, F.broadcast(query_boxes(queries, index.d))
+    sides, keep = [f"{n}{i}" for i in range(1, d + 1) for n in ("lo", "hi")], ["query_id", "cell", "whole_objects"]
+    level = next((v for v in sorted(index.sizes) if index.sizes[v] >= START_CELLS), index.levels)
+    probes, thr = B.anchored(index.cells(level).select("cell", "whole_objects", *sides), queries, d), None
+    while True:
+        seen = materialize(B.reached(probes.repartition(spread(probes)), index, keep, level + 1), "cells")
+        cand = seen.select(*keep, F.col("sure").alias("lb"), F.col("possible").alias("ub"))
+        found = _cell_threshold(cand, k).unionByName(_seeds(index, queries, cand, level, k) if thr is None else thr)
+        thr = materialize(found.groupBy("query_id").agg(F.max("thr").alias("thr")), "thresholds")
+        live = B.prune(cand, thr).select("query_id", "cell")
         if trace is not None:
-            both = live.select("query_id", "cell").union(cut.select("query_id", "target")).distinct().count()
-            trace.append({"step": f"level {level}", "reads": both, "live": live.count()})
-    return live.select("query_id", "cell"), thr
+            trace.append({"step": f"level {level}", "reads": int(seen.agg(F.sum("opened")).first()[0] or 0) + cand.count(), "live": live.count()})
+        if level == index.levels:
+            return live, thr
+        level += 1
+        kids = index.broadcast(level, index.cells(level).select(F.col("parent_cell").alias("up"), "cell", "whole_objects", *sides))
+        probes = live.withColumnRenamed("cell", "up").join(kids, "up").join(boxes, "query_id").select(*keep, *box_anchors(d)).withColumns(padded(d))
 
 
 def descent_bounds(index: Index, queries: DataFrame, k: int, trace: list | None = None) -> DataFrame:

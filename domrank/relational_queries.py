@@ -438,7 +438,13 @@ def stream_window_topk(s, d):
 def stream_last_readings(s, d):
     """Each user's last readings as instances, by arbitrary state over the stream."""
     e = event_stream(s, d, 2).select(F.col("user_id").alias("key"), "ts", "value")
-    return drain(s, S.last_readings(e), "update")
+    provider = "spark.sql.streaming.stateStore.providerClass"
+    before = s.conf.get(provider)
+    s.conf.set(provider, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")  # arbitrary state needs it
+    try:
+        return drain(s, S.last_readings(e), "update")
+    finally:
+        s.conf.set(provider, before)
 
 
 @query("SELECT CAST(1 AS INTEGER) AS dim, CAST(floor(value / 25) AS INTEGER) AS bin, round(sum(ln(0.5::DOUBLE)), 6) AS log_survive FROM events GROUP BY 2")

@@ -92,6 +92,18 @@ def test_searches_equal_brute_force_with_ties(spark, seed, d):
     assert len(search.topk_scan(index, q, 100).collect()) == 2 * 24  # k beyond the objects returns them all
 
 
+def test_levels_beyond_the_arrays(spark, monkeypatch):
+    """Levels too large to broadcast are joined; a small limit stands for large data."""
+    inst, q = frame(spark, world(9, 40), 2), W.query_frame(spark, [(4, 5), (9, 0)])
+    monkeypatch.setattr(pyramid, "BROADCAST_CELLS", 20)
+    index = pyramid.build(inst, m=2, levels=4)
+    assert 0 < index.upper < index.levels
+    want = {(r.query_id, r["rank"]): (r.object_id, r.score) for r in exact.nested_loop_topk(inst, q, 4).collect()}
+    for run in (search.topk_scan, search.topk_descent):
+        assert {(r.query_id, r["rank"]): (r.object_id, r.score) for r in run(index, q, 4).collect()} == want, run.__name__
+    assert pyramid.levels_for(10**12, 3) > pyramid.levels_for(10**6, 3) > pyramid.levels_for(10**4, 3)
+
+
 def test_bounds_hold_and_self_exclusion(spark):
     rows = [(1, 1, 1.0, 0.5), (1, 2, 5.0, 0.5), (2, 1, 3.0, 1.0)]
     inst, q = frame(spark, rows, 1), W.query_frame(spark, [(0,)])
