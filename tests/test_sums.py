@@ -14,7 +14,7 @@ from tests.test_ranking import as_dict, frame
 
 SF = "/root/testdata/sf0.001"
 #: Queries that must not form pairs of instances.
-NAMES = ["edt_orders96_d3", "edt_brands_d2", "edt_customers_d2"]
+NAMES = ["edt_orders96_d3", "edt_brands_d2", "edt_customers_d2", "edt_parts_d5"]
 
 
 @pytest.fixture
