@@ -22,11 +22,8 @@ def certain_topk(points: DataFrame, k: int, queries: DataFrame | None = None) ->
     dynamic with them."""
     if queries is not None:
         return select_topk(scores(points, queries), k)
-    d = dimensions(points)
-    s = points.select(F.col("object_id").alias("other"), *[F.col(f"a{i}").alias(f"b{i}") for i in range(1, d + 1)])
-    hit = (F.col("object_id") != F.col("other")) & dominates([F.col(c) for c in cols("a", d)], [F.col(c) for c in cols("b", d)])
-    counted = points.repartition("object_id").join(s, hit, "left").groupBy("object_id").agg(F.count("other").cast("double").alias("score"))
-    return select_topk(counted.select(F.lit(0).alias("query_id"), "object_id", "score"), k)
+    origin = points.sparkSession.createDataFrame([(0,)], "query_id int")
+    return select_topk(scores(points.withColumn("p", F.lit(1.0)), origin), k)
 
 
 def mean_collapse(instances: DataFrame, queries: DataFrame, k: int) -> DataFrame:
