@@ -14,7 +14,7 @@ from tests.test_ranking import as_dict, frame
 
 SF = "/root/testdata/sf0.001"
 #: Queries that must not form pairs of instances.
-NAMES = ["edt_orders96_d3", "edt_brands_d2", "edt_customers_d2", "edt_parts_d5", "edt_sources_d2", "edt_suppliers_d3", "edt_ties_all", "edt_user_days_d3", "edt_users_d2", "edt_users_d3", "edt_weighted", "certain_topk", "edt_static", "edt_batch_queries", "bounds_violations", "answers_lost"]
+NAMES = ["edt_orders96_d3", "edt_brands_d2", "edt_customers_d2", "edt_parts_d5", "edt_sources_d2", "edt_suppliers_d3", "edt_ties_all", "edt_user_days_d3", "edt_users_d2", "edt_users_d3", "edt_weighted", "certain_topk", "edt_static", "edt_batch_queries", "bounds_violations", "answers_lost", "descent_answers_lost"]
 
 
 @pytest.fixture
