@@ -9,8 +9,9 @@ import pytest
 
 import __spark_entry__ as entry
 from domrank import workloads as W
-from domrank.operators import exact, sums
-from tests.test_ranking import as_dict, frame
+from domrank.operators import exact, pyramid, sums
+from domrank.plans import search
+from tests.test_ranking import as_dict, frame, world
 
 SF = "/root/testdata/sf0.001"
 #: Queries that must not form pairs of instances.
@@ -64,3 +65,17 @@ def test_no_pairs_and_equal_to_sql(spark, small_bins, monkeypatch, name):
     want = con.execute(entry.oracle_sql()[name]).fetchall()
     assert [r[:-1] for r in sorted(got)] == [r[:-1] for r in sorted(want)]
     assert [float(r[-1]) for r in sorted(got)] == pytest.approx([float(r[-1]) for r in sorted(want)], abs=2e-6)
+
+
+def test_searches_refine_many_candidates_by_sums(spark, monkeypatch):
+    """Beyond ``VISITS`` points refinement doesn't visit the pyramid for each; precise and uncertain queries."""
+    inst = frame(spark, world(5, 30), 2)
+    index = pyramid.build(inst, m=2, levels=2)
+    q = W.query_frame(spark, [(3.0, 3.0), (12.0, 5.0)])
+    fuzzy = spark.createDataFrame([(0, i, float(x), float(y), w) for i, (x, y, w) in enumerate([(1, 9, 0.5), (6, 2, 0.25), (9, 9, 0.25)])], "query_id int, qinst_no int, q1 double, q2 double, w double")
+    want, want_fuzzy = exact.nested_loop_topk(inst, q, 4).collect(), exact.select_topk(search.fuzzy_scores(inst, fuzzy), 4).collect()
+    monkeypatch.setattr(exact, "VISITS", 0)
+    monkeypatch.setattr(exact, "point_bounds", no_pairs)
+    for run in (search.topk_scan, search.topk_descent, search.topk_grid):
+        assert sorted(run(index, q, 4).collect()) == sorted(want), run.__name__
+        assert sorted(run(index, fuzzy, 4).collect()) == sorted(want_fuzzy), run.__name__
