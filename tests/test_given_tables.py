@@ -6,7 +6,7 @@ import pytest
 import __spark_entry__ as entry
 
 #: Query and the table that it reads.
-READS = {"csv_json_roundtrip": "customer"}
+READS = {"csv_json_roundtrip": "customer", "source_regions": "supplier"}
 
 
 @pytest.mark.parametrize("name", READS)
