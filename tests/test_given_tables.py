@@ -6,7 +6,7 @@ import pytest
 import __spark_entry__ as entry
 
 #: Query and the table that it reads.
-READS = {"csv_json_roundtrip": "customer", "source_regions": "supplier", "instance_region_sums": "customer", "mirror_corners": "supplier", "inverse_slabs": "supplier"}
+READS = {"csv_json_roundtrip": "customer", "source_regions": "supplier", "instance_region_sums": "customer", "mirror_corners": "supplier", "inverse_slabs": "supplier", "rewritten_trio": "customer", "worlds_table1": "customer"}
 
 
 @pytest.mark.parametrize("name", READS)
