@@ -1,9 +1,9 @@
 """Personal data: exact base patterns, and a character tagger that adds spans they miss.
 
 The tagger is a bidirectional LSTM over character classes with CRF transitions, written and trained
-in numpy on labelled spans (``training_windows``): the base kinds in more written forms, and secrets
-(keys, tokens, hashes of credentials), which no base pattern covers. It reads whole texts, every
-character of them: overlapping windows are decoded one by one, and each character takes its tag from
+in numpy on labelled spans (``training_windows``) and run by the ONNX runtime (``scans.py``): the base
+kinds in more written forms, and secrets (keys, tokens, hashes of credentials), which no base pattern
+covers. It reads whole texts, every character of them: overlapping windows are decoded one by one, and each character takes its tag from
 the window in which it is farthest from an edge, which gives one tagging of the text. A decoded span is
 added if it overlaps no base span and passes its kind's own test (digit counts, checksum, ranges; for
 a secret, the run of key characters it lies in must be long and hold letters and digits).
@@ -24,7 +24,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from . import common
+from . import common, scans
 
 KINDS = ("email", "ip", "card", "phone")
 #: What the tagger marks: the base kinds, and secrets.
@@ -220,16 +220,27 @@ class Tagger:
         return losses
 
     def light(self) -> "Tagger":
-        """The same tagger for decoding: parameters of four bytes, features before the batch, and gates
-        scaled so that one tanh serves all (a sigmoid of x is half of one plus tanh of half x)."""
+        """The same tagger for decoding: parameters of four bytes, as a graph for the ONNX runtime, and for
+        numpy with features before the batch and gates scaled so that one tanh serves all (a sigmoid of x
+        is half of one plus tanh of half x)."""
         out = Tagger.__new__(Tagger)
         out.h, out.p, h = self.h, {k: v.astype(np.float32) for k, v in self.p.items()}, self.h
         half = np.repeat(np.float32([0.5, 1.0]), [3 * h, h])
         out.quick = [(np.ascontiguousarray(((out.p[d + "x"] + out.p[d + "c"]) * half).T), np.ascontiguousarray((out.p[d + "h"] * half).T)) for d in "fb"]
+        out.graph = scans.graph(self.p, h)
         return out
 
-    def likelihoods(self, x: np.ndarray) -> np.ndarray:
-        """Emissions (time, tag, window) by the light form."""
+    def likelihoods(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Emissions (time, window, tag) by the light form, and the most by which a tag leads "outside" in
+        each window."""
+        run = scans.session(self.graph)
+        if run is None:
+            e = self.by_numpy(x)
+            return e.transpose(0, 2, 1), (e[:, 1:].max(axis=1) - e[:, 0]).max(axis=0)
+        return run.run(None, {"x": np.ascontiguousarray(x.T), "zero": np.zeros((len(x), self.h), np.float32)})
+
+    def by_numpy(self, x: np.ndarray) -> np.ndarray:
+        """Emissions (time, tag, window) without the runtime."""
         (n, steps), h = x.shape, self.h
         at, out = np.ascontiguousarray(x.T), np.empty((x.shape[1], 2 * h, x.shape[0]), np.float32)
         for side, (table, rec) in enumerate(self.quick):
@@ -251,14 +262,14 @@ class Tagger:
     def decode(self, x: np.ndarray) -> np.ndarray:
         """The likeliest tag sequences. Where no other tag comes near "outside", whatever the transitions
         add, the sequence is outside throughout and isn't searched."""
-        e = self.likelihoods(x)
+        e, lead = self.likelihoods(x)
         trans, steps = self.p["t"], x.shape[1]
         gain = 2 * max(0.0, float(trans.max() - trans[0, 0]))
-        some = np.flatnonzero((e[:, 1:].max(axis=1) - e[:, 0]).max(axis=0) + gain >= 0)
+        some = np.flatnonzero(lead + gain >= 0)
         out = np.zeros(x.shape, np.int8)
         if not len(some):
             return out
-        e = np.ascontiguousarray(e[:, :, some].transpose(2, 0, 1))
+        e = np.ascontiguousarray(e[:, some].transpose(1, 0, 2))
         best, came = e[:, 0], np.zeros((steps, len(some), N_TAGS), np.int8)
         for t in range(1, steps):
             s = best[:, :, None] + trans
@@ -355,7 +366,7 @@ def trained() -> Tagger:
     return _TRAINED[0]
 
 
-def tagged_spans(texts: list[str], tagger: Tagger, batch: int = 768) -> list[list[tuple[str, int, int]]]:
+def tagged_spans(texts: list[str], tagger: Tagger, batch: int = 512) -> list[list[tuple[str, int, int]]]:
     """Spans the tagger finds in each text, windows reconciled to one tagging."""
     spans: list[list[tuple[str, int, int]]] = [[] for _ in texts]
     coded = [classes(t) for t in texts]

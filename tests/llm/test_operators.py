@@ -456,3 +456,17 @@ def test_perspectives(spark):
             if r.trained:
                 assert text[r.mask_start : r.mask_end].endswith("<|end|>") and not text[r.mask_start : r.mask_end].startswith("<|ass")
     assert chat.rotate(df.limit(0)).count() == 0
+
+
+def test_the_tagger_runs_as_a_graph():
+    from domrank.llm import scans
+
+    x = np.random.default_rng(5).integers(0, pii.N_CLASSES, (7, 40))
+    whole = pii.Tagger(seed=2)
+    tagger = whole.light()
+    assert scans.session(tagger.graph) is not None
+    e, lead = tagger.likelihoods(x)
+    want = whole.emissions(x)[0]
+    assert np.abs(e.transpose(1, 0, 2) - want).max() < 1e-4
+    assert np.abs(tagger.by_numpy(x).transpose(2, 0, 1) - want).max() < 1e-4
+    assert np.abs(lead - (want[:, :, 1:].max(axis=2) - want[:, :, 0]).max(axis=1)).max() < 1e-4
