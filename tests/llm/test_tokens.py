@@ -16,3 +16,19 @@ def test_a_mark_after_a_word_is_tokenized_once():
     enc.model = Counted()
     assert enc.encode_batch([text]) == [want]
     assert not {",", "."} & set(asked)
+
+
+def test_a_pre_token_of_several_segments_goes_to_the_model_once():
+    for name, keeps in (("word_bpe_49k.json", False), ("byte_bpe_50k.json", True)):
+        enc = SegmentEncoder(public_path(name), keeps, 2)
+        asked, piece = [], enc.piece
+
+        def counted(text, glue=""):
+            asked.append(glue + text)
+            return piece(text, glue)
+
+        enc.piece = enc.inner.encode = counted
+        text = "an it.\nZorpel an.\nZorpel"
+        want = enc.whole(text)
+        assert enc.encode_batch([text]) == [want]
+        assert asked.count("Zorpel" if keeps else "zorpel") == 1
