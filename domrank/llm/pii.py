@@ -3,9 +3,10 @@
 The tagger is a bidirectional LSTM over character classes with CRF transitions, written and trained
 in numpy on labelled spans (``training_windows``) and run by the ONNX runtime (``scans.py``): the base
 kinds in more written forms, and secrets (keys, tokens, hashes of credentials), which no base pattern
-covers. It reads whole texts, every character of them: overlapping windows are decoded one by one, and each character takes its tag from
-the window in which it is farthest from an edge, which gives one tagging of the text. A decoded span is
-added if it overlaps no base span and passes its kind's own test (digit counts, checksum, ranges; for
+covers. It covers whole texts: overlapping windows are decoded one by one, and each character takes its tag from
+the window in which it is farthest from an edge, which gives one tagging of the text. Every test of a span asks for
+a digit or an at sign, so windows no such span can reach aren't decoded: the added spans are those of decoding all.
+A decoded span is added if it overlaps no base span and passes its kind's own test (digit counts, checksum, ranges; for
 a secret, the run of key characters it lies in must be long and hold letters and digits).
 
 Defined results: a null text is empty and has no span; base spans of one kind never overlap, spans
@@ -19,6 +20,8 @@ import hashlib
 import re
 from collections.abc import Iterator
 from functools import partial
+from itertools import groupby
+from operator import itemgetter
 
 import numpy as np
 import pyarrow as pa
@@ -366,43 +369,83 @@ def trained() -> Tagger:
     return _TRAINED[0]
 
 
-def tagged_spans(texts: list[str], tagger: Tagger, batch: int = 512) -> list[list[tuple[str, int, int]]]:
-    """Spans the tagger finds in each text, windows reconciled to one tagging."""
+def hopeful(text: str) -> list[tuple[int, int]]:
+    """Ranges of characters of which a span must hold one to pass its kind's test (``added_spans``): the
+    digits and at signs, and the key characters around a digit with what stands next to them."""
+    out, done = [], 0
+    for m in _SEED.finditer(text):
+        a, b = m.span()
+        if a < done:
+            continue
+        if text[a] != "@":
+            while a > done and text[a - 1] in _KEY:
+                a -= 1
+            while b < len(text) and text[b] in _KEY:
+                b += 1
+            done = b
+            a, b = max(0, a - 1), min(len(text), b + 1)
+        out.append((a, b))
+    return out
+
+
+def _windows(size: int) -> list[int]:
+    """Where the windows of a text begin."""
+    return [*range(0, size - WINDOW, STRIDE), size - WINDOW] if size > WINDOW else [0]
+
+
+def _owners(size: int) -> np.ndarray:
+    """For each character the number of the window in which it is farthest from an edge."""
+    owner, depth = np.zeros(size, np.int64), np.full(size, -1, np.int64)
+    for w, s in enumerate(_windows(size)):
+        n = min(WINDOW, size - s)
+        inside = np.minimum(np.arange(n) + (s == 0) * WINDOW, np.arange(n)[::-1] + (s + n == size) * WINDOW)
+        view = slice(s, s + n)
+        better = inside > depth[view]
+        owner[view][better] = w
+        depth[view] = np.maximum(depth[view], inside)
+    return owner
+
+
+def tagged_spans(texts: list[str], tagger: Tagger, batch: int = 512, every: bool = False) -> list[list[tuple[str, int, int]]]:
+    """Spans the tagger finds in each text, windows reconciled to one tagging.
+
+    Windows are decoded that own a hopeful character, and then, as long as there are any, those a span
+    runs into from a decoded one. A span with a hopeful character so is what it is if all are decoded
+    (``every``); others may be missing or cut, and fail their test either way. Windows of one length
+    share a batch, so what else is in it doesn't change what is read."""
+    coded, owners, marks = {}, {}, {}
+    jobs: set[tuple[int, int]] = set()
+    for i, t in enumerate(texts):
+        ranges = [(0, len(t))] if every and t else hopeful(t)
+        if ranges:
+            coded[i] = classes(t)
+            owner = owners[i] = _owners(len(t))
+            marks[i] = np.zeros(len(t), np.int8)
+            for a, b in ranges:
+                jobs |= {(i, w) for w in range(int(owner[a]), int(owner[b - 1]) + 1)}
+    done: set[tuple[int, int]] = set()
+    while jobs:
+        done |= jobs
+        placed = [(min(WINDOW, len(coded[i])), i, w, (w * STRIDE if w * STRIDE < len(coded[i]) - WINDOW else max(0, len(coded[i]) - WINDOW))) for i, w in jobs]
+        jobs = set()
+        for steps, group in groupby(sorted(placed), key=itemgetter(0)):
+            group = list(group)
+            for lo in range(0, len(group), batch):
+                part = group[lo : lo + batch]
+                tags = tagger.decode(np.stack([coded[i][s : s + steps] for _, i, _, s in part]))
+                for k in np.flatnonzero(tags.any(axis=1)).tolist():
+                    _, i, w, s = part[k]
+                    owner = owners[i]
+                    a, b = np.searchsorted(owner, [w, w + 1]).tolist()
+                    own = marks[i][a:b] = tags[k, a - s : b - s]
+                    if b > a and own[0] and a:
+                        jobs.add((i, int(owner[a - 1])))
+                    if b > a and own[-1] and b < len(owner):
+                        jobs.add((i, int(owner[b])))
+        jobs -= done
     spans: list[list[tuple[str, int, int]]] = [[] for _ in texts]
-    coded = [classes(t) for t in texts]
-    jobs = [(i, s) for i, c in enumerate(coded) for s in ([*range(0, max(1, len(c) - WINDOW), STRIDE), max(0, len(c) - WINDOW)] if len(c) > WINDOW else [0] if len(c) else [])]
-    jobs.sort(key=lambda j: min(WINDOW, len(coded[j[0]])))  # windows of like length share a batch
-    marked: dict[int, dict[int, np.ndarray]] = {}
-    for lo in range(0, len(jobs), batch):
-        part = jobs[lo : lo + batch]
-        steps = max(min(WINDOW, len(coded[i]) - s) for i, s in part)
-        x = np.zeros((len(part), steps), np.int64)
-        for k, (i, s) in enumerate(part):
-            c = coded[i][s : s + WINDOW]
-            x[k, : len(c)] = c
-        tags = tagger.decode(x)
-        for k in np.flatnonzero(tags.any(axis=1)).tolist():
-            marked.setdefault(part[k][0], {})[part[k][1]] = tags[k]
-    firsts: dict[int, list[int]] = {}
-    for i, s in jobs:
-        if i in marked:
-            firsts.setdefault(i, []).append(s)
-    marks = {}
-    for i, windows in firsts.items():
-        size = len(coded[i])
-        best, depth = np.zeros(size, np.int8), np.full(size, -1, np.int64)
-        for s in windows:
-            n = min(WINDOW, size - s)
-            inside = np.minimum(np.arange(n) + (s == 0) * WINDOW, np.arange(n)[::-1] + (s + n == size) * WINDOW)
-            view = slice(s, s + n)
-            better = inside > depth[view]
-            found = marked[i].get(s)
-            best[view] = np.where(better, 0 if found is None else found[:n], best[view])
-            depth[view] = np.maximum(depth[view], inside)
-        marks[i] = best
     for i, tags in marks.items():
-        starts = np.flatnonzero(tags % 2 == 1)
-        for at in starts.tolist():
+        for at in np.flatnonzero(tags % 2 == 1).tolist():
             t, end = int(tags[at]), at + 1
             while end < len(tags) and tags[end] == t + 1:
                 end += 1

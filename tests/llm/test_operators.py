@@ -296,6 +296,25 @@ def test_tagger_learns_and_its_gradient(spark):
     assert (pii.trained().decode(xs) == ys).mean() > 0.97
 
 
+def test_windows_left_out_change_no_span(spark, monkeypatch):
+    """Only windows a valid span can reach are decoded, with the spans of decoding all of them."""
+    tagger, rng, read = pii.trained(), random.Random(9), []
+    decode = type(tagger).decode
+    monkeypatch.setattr(pii.Tagger, "decode", lambda self, x: read.append(len(x)) or decode(self, x))
+    parts = ["some plain words, ", "token = ", "key: ", "a" * 90, "deadBEEF" * 9, "9f3b77c01d", "/", "@", "x.y@z-w.org ", "(555) 123-4567 ", "10.20.30.40", "4111.1111.1111.1111 ", "é", " ", "\n", "7"]
+    texts = ["".join(rng.choice(parts) for _ in range(rng.randint(0, 120))) for _ in range(150)]
+    texts += [" ".join(["words"] * n) + " token = '" + "abcdef" * m + "12'" for n in (1, 36, 40, 77) for m in (3, 30, 45, 90)]
+    texts += [r.text or "" for r in common.table(spark, "/root/testdata/sf0.01", "documents").collect()]
+    added = lambda ts, **how: [pii.added_spans(t, pii.base_spans(t), f) for t, f in zip(ts, pii.tagged_spans(ts, tagger, **how))]
+    whole, all_read = added(texts, every=True), sum(read)
+    read.clear()
+    assert added(texts) == whole and sum(map(len, whole)) > 100
+    assert sum(read) < all_read / 3
+    assert [added([t])[0] for t in texts[:40]] == whole[:40]  # whatever else shares a batch
+    read.clear()
+    assert added(["no digit here " * 1000, ""]) == [[], []] and not read
+
+
 def held_out(spark, query, column):
     rows = query(spark, "/root/testdata/sf0.01").join(spark.read.parquet("/root/testdata/sf0.01/labels.parquet"), "doc_id")
     return [(r.held_out, r.score, r[column], r.predicted) for r in rows.collect()]
