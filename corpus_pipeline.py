@@ -47,7 +47,8 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of texts whose five-word shingles have Jaccard 0.8 or more: that of
-    the smallest identifier."""
+    the smallest identifier. Texts meet by the segment popcounts of their fingerprints, and by bands of
+    minima where fingerprints of similar texts differ in more bits; the exact similarity decides."""
     plain, row = _numbered(docs)
     found = common.materialize(overlap.near_duplicates(plain, row), "groups")
     rank = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", row)

@@ -54,7 +54,11 @@ def shingles(text: str | None, shingle: int) -> np.ndarray:
 
 def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
     """64-bit fingerprint of a text's word shingles, as a signed integer."""
-    a = shingles(text, shingle)
+    return majority(shingles(text, shingle))
+
+
+def majority(a: np.ndarray) -> int:
+    """The bits set in over half of the hashes, as a signed integer; zero without any."""
     if not len(a):
         return 0
     on = np.zeros(64, np.int64)

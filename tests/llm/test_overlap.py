@@ -3,8 +3,10 @@
 import random
 from collections import Counter
 
+import numpy as np
+
 import corpus_pipeline as P
-from domrank.llm import common, overlap
+from domrank.llm import common, overlap, simhash
 
 
 def plain_first(rows):
@@ -47,6 +49,23 @@ def test_pair_beyond_four_bits_is_one_document(spark):
     assert [d for d, _ in rows(P.near_duplicate_stage(spark, docs, ""))] == [1]
 
 
+def test_sets_meet_by_segment_popcounts(spark, monkeypatch):
+    """The stage asks the segment-popcount grid, and near texts that meet only there are one document."""
+    rng = random.Random(3)
+    base = [f"w{rng.randrange(10**6)}" for _ in range(2000)]
+    data = [(0, " ".join(base)), (1, " ".join(f"c{i}" if i % 500 == 100 else w for i, w in enumerate(base))), (2, "another text of its own")]
+    data.append((3, "".join(f"{t} " for t in base[:1400])))  # Jaccard 0.7: not one
+    a, b = (simhash.majority(np.unique(simhash.shingles(data[i][1], 5))) for i in (0, 1))
+    assert 0 < ((a ^ b) % (1 << 64)).bit_count() <= simhash.RADIUS
+    asked, grid = [], simhash.links
+    monkeypatch.setattr(simhash, "links", lambda fps, *how: asked.append(fps.columns) or grid(fps, *how))
+    # Bands that no two sets share; this process's ``near_duplicates`` builds the meetings.
+    lone = overlap.F.explode(overlap.F.array(overlap.F.xxhash64("fp")))
+    monkeypatch.setattr(overlap.F, "explode", lambda c, explode=overlap.F.explode: lone if isinstance(c, str) else explode(c))
+    docs = spark.createDataFrame(data, "doc_id long, text string")
+    assert [d for d, _ in rows(P.near_duplicate_stage(spark, docs, ""))] == [0, 2, 3] and asked == [["fp"]]
+
+
 def test_members_that_only_meet_each_other(spark):
     """Chains and groups whose members are not near the smallest of their band."""
     rng = random.Random(7)
