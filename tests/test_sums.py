@@ -2,9 +2,12 @@
 
 import os
 import random
+import tracemalloc
+from types import SimpleNamespace
 
 import duckdb
 import numpy as np
+import pyarrow as pa
 import pytest
 
 import __spark_entry__ as entry
@@ -79,3 +82,26 @@ def test_searches_refine_many_candidates_by_sums(spark, monkeypatch):
     for run in (search.topk_scan, search.topk_descent, search.topk_grid):
         assert sorted(run(index, q, 4).collect()) == sorted(want), run.__name__
         assert sorted(run(index, fuzzy, 4).collect()) == sorted(want_fuzzy), run.__name__
+
+
+def test_a_bin_takes_little_memory_for_each_row():
+    """One large bin in five dimensions, as tasks hold them on large tables."""
+    n, rng = 20_000, np.random.default_rng(5)
+    layout = sums.Layout([np.arange(1, 6) - 0.5, np.zeros(0), np.arange(1, 4) - 0.5, np.zeros(0), np.zeros(0)], [np.ones(6, bool), np.zeros(1, bool), np.ones(4, bool), np.zeros(1, bool), np.zeros(1, bool)])
+    y = [rng.integers(0, 6, n).astype(float), rng.random(n), rng.integers(0, 4, n).astype(float), rng.random(n), rng.integers(0, 50, n).astype(float)]
+    t = pa.table({"query_id": np.zeros(n, np.int64), "object_id": np.arange(n), "p": np.ones(n), **{f"y{i}": v for i, v in enumerate(y, 1)}, "ask": np.ones(n, bool), "dim": np.ones(n, np.int32), "bin": np.zeros(n, np.int64)})
+    tracemalloc.start()
+    try:
+        list(sums._in_bins(iter(t.to_batches()), SimpleNamespace(value={0: layout}), 5))
+        peak = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    assert peak < 420 * n
+
+
+def test_packed_bins_are_whole(monkeypatch):
+    monkeypatch.setattr(sums, "TASK_ROWS", 5)
+    key = np.array([3, 1, 3, 3, 2, 3, 3, 3, 1, 9, 9, 8])
+    pieces = [list(x) for x in sums._packed(np.arange(100, 112), key)]
+    assert sorted(sum(pieces, [])) == list(range(100, 112))
+    assert [sorted(set(key[np.array(x) - 100])) for x in pieces] == [[1, 2], [3], [8, 9]]
